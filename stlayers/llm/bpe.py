@@ -2,7 +2,8 @@
 
 The vocabulary's normaliser and splitter never join characters across ASCII white space, so a text is the
 sequence of its white-space-separated chunks, and a chunk's tokens do not depend on its neighbours. Short
-chunks go to the tokenizers library once each (a bounded cache keeps their ids). A chunk over LONG characters
+chunks go to the tokenizers library once each (a bounded cache keeps their ids); plain Latin texts are cut into
+still smaller units, where the splitter cuts anyway. A chunk over LONG characters
 is split into its words by the library's own normaliser and splitter, and each long word is encoded by
 halves: leaves of at most LEAF symbols are merged directly, and at every join a window around it is
 re-encoded and grown until its first tokens are the left half's and its last tokens the right half's. Tokens
@@ -27,10 +28,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.shipping import ship_package
 from .common import table
 
-LONG, LEAF, CACHE, CACHED_CHARS = 2000, 1024, 200_000, 64
+LONG, LEAF, CACHE, CACHED_CHARS = 2000, 1024, 150_000, 32
 CHUNK = re.compile("[^ \t\n\r\x0b\x0c]+").findall
+# In texts of these characters alone (no apostrophes, no special tokens) the splitter cuts wherever letters, digits
+# and symbols meet, so that lower-case units, of which there are far fewer than chunks, can be kept instead.
+PLAIN = re.compile("[\t-\r -&(-~À-ÖØ-öø-ÿ]*").fullmatch
+UNIT = re.compile("[a-zß-öø-ÿ]+|[0-9]|[!-&(-/:-@\\[-`{-~]+").findall
 
 
 def default_tokenizer() -> str:
@@ -120,7 +126,9 @@ class Encoder:
         self.merges = Merges(path)
         self.long, self.leaf = long, leaf
         self.special = {t.content: i for i, t in self.tok.get_added_tokens_decoder().items()}
-        self.cache: dict[str, tuple[int, str, str]] = {}
+        self.young: dict[str, tuple[int, str, str]] = {}
+        self.old: dict[str, tuple[int, str, str]] = {}
+        self.names = [self.tok.id_to_token(i) for i in range(self.tok.get_vocab_size(True))]
 
     def long_chunk(self, chunk: str) -> list[int]:
         found: list[int] = []
@@ -134,32 +142,50 @@ class Encoder:
         return found
 
     def _entry(self, ids: list[int]) -> tuple[int, str, str]:
-        return len(ids), " ".join(map(str, ids)), self.tok.decode(ids, skip_special_tokens=False)
+        """Without a decoder, the library's decode joins the tokens by spaces."""
+        text = " ".join([self.names[i] for i in ids]) if self.tok.decoder is None else self.tok.decode(ids, skip_special_tokens=False)
+        return len(ids), " ".join(map(str, ids)), text
 
     def learn(self, chunks: set[str]) -> dict[str, tuple[int, str, str]]:
-        """Entries for the chunks of one batch; short ones stay in the cache."""
-        cache = self.cache
-        new = [c for c in chunks if c not in cache]
-        if len(cache) + len(new) > CACHE:
-            cache.clear()
-            new = list(chunks)
-        own: dict[str, tuple[int, str, str]] = {}
+        """Entries for the chunks of one batch. Short ones go to the younger of two generations of the cache; when it
+        is full it becomes the older one, and what is asked for again moves back."""
+        young, old = self.young, self.old
+        out: dict[str, tuple[int, str, str]] = {}
+        new = []
+        for c in chunks:
+            e = young.get(c) or old.get(c)
+            if e is None:
+                new.append(c)
+            else:
+                out[c] = young[c] = e
         short = [c for c in new if len(c) <= self.long]
         for at in range(0, len(short), 4096):
             part = short[at : at + 4096]
-            for c, e in zip(part, self.tok.encode_batch(part, add_special_tokens=False)):
-                (cache if len(c) <= CACHED_CHARS else own)[c] = self._entry(e.ids)
-        own.update((c, self._entry(self.long_chunk(c))) for c in new if len(c) > self.long)
-        return own
+            for c, e in zip(part, self.tok.encode_batch_fast(part, add_special_tokens=False)):
+                out[c] = self._entry(e.ids)
+                if len(c) <= CACHED_CHARS:
+                    young[c] = out[c]
+        out.update((c, self._entry(self.long_chunk(c))) for c in new if len(c) > self.long)
+        if len(young) > CACHE:
+            self.old, self.young = young, {}
+        return out
+
+    def split(self, text: str | None) -> list[str]:
+        if not text:
+            return []
+        if PLAIN(text) and "<|" not in text:
+            return UNIT(text.lower())
+        return CHUNK(text)
 
     def batch(self, texts: list[str | None]):
         """(number of tokens, ids as text, decoded text) for each text."""
-        split = [CHUNK(t) if t else [] for t in texts]
-        own = self.learn(set().union(*split)) if split else {}
-        cache = self.cache
+        split = [self.split(t) for t in texts]
+        get = self.learn(set().union(*split)).__getitem__ if split else None
         for chunks in split:
-            entries = [e for e in ((cache.get(c) or own[c]) for c in chunks) if e[0]]
-            yield sum(e[0] for e in entries), " ".join(e[1] for e in entries), " ".join(e[2] for e in entries)
+            n, ids, text = zip(*map(get, chunks)) if chunks else ((), (), ())
+            if 0 in n:
+                n, ids, text = zip(*[e for e in zip(n, ids, text) if e[0]] or [(0, "", "")])
+            yield sum(n), " ".join(ids), " ".join(text)
 
 
 @lru_cache(maxsize=2)
@@ -202,6 +228,7 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[
                 at += len(texts)
                 yield pa.record_batch([*part.columns[: len(keep)], n, *tail], names=[f.name for f in batch.schema][: len(keep)] + tail_names)
 
+    ship_package(docs.sparkSession)
     tail_names = ["n_tokens", "ids_sha256", "decoded_sha256"] if digests else ["n_tokens", "ids", "decoded"]
     rows = docs.select(*keep, F.col("text").alias("_bpe_text"))
     types = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[: len(keep)])
@@ -212,6 +239,7 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[
 def decode_ids(encoded: DataFrame, tokenizer: str | None = None) -> DataFrame:
     """encoded(doc_id, ids) back to (doc_id, decoded)."""
 
+    ship_package(encoded.sparkSession)
     def run(batches):
         enc = encoder(tokenizer or default_tokenizer())
         for batch in batches:

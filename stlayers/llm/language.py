@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions.shipping import ship_package
 from .common import hash_order, held_out, table
 
 BUCKETS = 1 << 15
@@ -89,6 +90,7 @@ def train(docs: DataFrame, per_language: int = TRAIN_PER_LANGUAGE) -> tuple[list
     share = F.element_at(F.create_map(*[F.lit(x) for k in languages for x in (k, min(1.0, per_language / sizes[k]))]), F.col("lang"))
     sample = rows.where(F.pmod(hash_order(F.col("doc_id"), 8), F.lit(1 << 30)) < share * (1 << 30)).select("lang", "text")
 
+    ship_package(docs.sparkSession)
     def counts(batches):
         total: dict[str, np.ndarray] = {}
         for batch in batches:
@@ -134,6 +136,7 @@ def score_texts(texts: list[str | None], languages: list[str], logs: np.ndarray)
 
 def identify(docs: DataFrame, languages: list[str], logs: np.ndarray) -> DataFrame:
     """(doc_id, held_out, lang_pred, score) for every row of docs."""
+    ship_package(docs.sparkSession)
     model = docs.sparkSession.sparkContext.broadcast((languages, logs))
 
     def run(batches):
