@@ -205,35 +205,42 @@ def _some(texts, chars: int = 1 << 22):
         yield texts[lo:]
 
 
-def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[str, ...] = ("doc_id",), digests: bool = False,
-                     long: int = LONG, leaf: int = LEAF) -> DataFrame:
-    """The columns in `keep`, then n_tokens and either ids and decoded, or the digests of both.
+def _digest(text: str) -> str:
+    return hashlib.sha256(text.encode()).hexdigest()
+
+
+#: What encode_documents can give: Spark type, Arrow type, and the value from (ids as text, decoded text).
+OUTPUTS = {
+    "ids": ("array<int>", pa.list_(pa.int32()), lambda ids, text: [int(x) for x in ids.split()]),
+    "decoded": ("string", pa.string(), lambda ids, text: text),
+    "ids_sha256": ("string", pa.string(), lambda ids, text: _digest(ids)),
+    "decoded_sha256": ("string", pa.string(), lambda ids, text: _digest(text)),
+}
+
+
+def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[str, ...] = ("doc_id",),
+                     outputs: tuple[str, ...] = ("ids", "decoded"), long: int = LONG, leaf: int = LEAF) -> DataFrame:
+    """The columns in `keep`, then n_tokens and `outputs`, for every row of docs.
 
     tokenizer: the vocabulary file, at the same path on every executor; None takes the installed public one.
     """
 
     def run(batches):
         enc = encoder(tokenizer or default_tokenizer(), long, leaf)
-        sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
         for batch in batches:
             at = 0
             for texts in _some(batch.column(len(keep)).to_pylist()):
                 got = list(enc.batch(texts))
-                n = pa.array([g[0] for g in got], pa.int64())
-                if digests:
-                    tail = [pa.array([sha(g[1]) for g in got], pa.string()), pa.array([sha(g[2]) for g in got], pa.string())]
-                else:
-                    tail = [pa.array([[int(x) for x in g[1].split()] for g in got], pa.list_(pa.int32())), pa.array([g[2] for g in got], pa.string())]
                 part = batch.slice(at, len(texts))
                 at += len(texts)
-                yield pa.record_batch([*part.columns[: len(keep)], n, *tail], names=[f.name for f in batch.schema][: len(keep)] + tail_names)
+                made = [pa.array([OUTPUTS[o][2](ids, text) for _, ids, text in got], OUTPUTS[o][1]) for o in outputs]
+                yield pa.record_batch([*part.columns[: len(keep)], pa.array([n for n, _, _ in got], pa.int64()), *made],
+                                      names=[*keep, "n_tokens", *outputs])
 
     ship_package(docs.sparkSession)
-    tail_names = ["n_tokens", "ids_sha256", "decoded_sha256"] if digests else ["n_tokens", "ids", "decoded"]
     rows = docs.select(*keep, F.col("text").alias("_bpe_text"))
-    types = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[: len(keep)])
-    tail = "n_tokens long, ids_sha256 string, decoded_sha256 string" if digests else "n_tokens long, ids array<int>, decoded string"
-    return rows.mapInArrow(run, f"{types}, {tail}")
+    types = [f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[: len(keep)]]
+    return rows.mapInArrow(run, ", ".join([*types, "n_tokens long", *(f"{o} {OUTPUTS[o][0]}" for o in outputs)]))
 
 
 def decode_ids(encoded: DataFrame, tokenizer: str | None = None) -> DataFrame:
@@ -250,7 +257,7 @@ def decode_ids(encoded: DataFrame, tokenizer: str | None = None) -> DataFrame:
 
 
 def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return encode_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), digests=True)
+    return encode_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), outputs=("ids_sha256", "decoded_sha256"))
 
 
 QUERIES = {"op9_bpe": op9_bpe}

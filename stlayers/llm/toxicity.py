@@ -131,8 +131,19 @@ def train(docs: DataFrame, labels: DataFrame, max_p: int = MAX_P, max_u: int = M
         chosen = np.array([0], dtype=np.int64)
     rows = _feature_rows(sample, chosen).collect()  # at most max_p + max_u short lists
     sides = {s: [np.array(r["features"], dtype=np.int64) for r in rows if r["side"] == s] for s in "PU"}
-    weights, bias, risks = fit_risk(sides["P"], sides["U"], len(chosen), prior)
-    return {"weights": dict(zip(chosen.tolist(), weights.tolist())), "bias": bias, "prior": prior, "risks": risks}
+    weights, _, risks = fit_risk(sides["P"], sides["U"], len(chosen), prior)
+    margins = np.array([weights[r].sum() for r in sides["U"]])
+    return {"weights": dict(zip(chosen.tolist(), weights.tolist())), "bias": prior_bias(margins, prior), "prior": prior, "risks": risks}
+
+
+def prior_bias(margins: np.ndarray, prior: float) -> float:
+    """The bias at which unlabelled text scores the class prior on average."""
+    low, high = -60.0, 60.0
+    for _ in range(60):
+        middle = (low + high) / 2
+        mean = (1 / (1 + np.exp(-np.clip(margins + middle, -40, 40)))).mean()
+        low, high = (middle, high) if mean < prior else (low, middle)
+    return low
 
 
 def score_udf(docs: DataFrame, model: dict | None) -> Column:
