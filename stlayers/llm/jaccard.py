@@ -1,11 +1,12 @@
 """N-gram Jaccard join by token-combination prefixes.
 
-A document is its set of word n-grams, as 64-bit hashes. Tokens share one order: rare classes first (classes come
-from a histogram of all tokens by hash range), then by hash. With o the overlap a link needs and l the number of
-tokens to share, two linked sets share at least l tokens within their first n - o + l: the extended prefix.
+A document is its set of word n-grams, as 64-bit hashes, ordered by hash. With o the overlap a link needs and l the
+number of tokens to share, two linked sets share at least l tokens within their first n - o + l: the extended
+prefix. Token classes are read off the index itself: how many separate groups of documents hold the token.
   1. Equal sets are one node. Prefix tokens are shuffled once; tokens of a single node are dropped, and so
      are nodes that share fewer tokens with anybody than a link would need.
-  2. Star round: in each token's bucket, nodes meet two centres only; verified links are joined to components.
+  2. Star round: in each token's bucket a node meets the least and the greatest node, and it is verified against the
+     CENTRES that it met most often; links are joined to components.
   3. What remains are buckets with several components. Those with few index the token alone. Those with many are
      the frequent class: a node enters it only with at least l frequent prefix tokens, and there indexes
      combinations of two of them. Pairs must still be able to share l tokens in all.
@@ -26,8 +27,8 @@ from pyspark.sql import functions as F
 from .common import ascii_lower, durable, table, words_of
 from .components import connected_components
 
-HISTOGRAM_BITS = 18
 FEW_COMPONENTS = 24
+CENTRES = 2
 
 
 def _distinct_grams(w: Column, k: int) -> Column:
@@ -61,18 +62,6 @@ def _least_need(percent: int, n: str) -> str:
     return _need(percent, _ceil(percent, n))
 
 
-def _class_sql(sets: DataFrame) -> str:
-    """SQL for the class of hash h: 1 where its hash range holds clearly more tokens than the mean, else 0."""
-    shift = 64 - HISTOGRAM_BITS
-    loads = sets.select(F.explode("hs").alias("h")).groupBy(F.shiftrightunsigned("h", shift).alias("b")).agg(F.count(F.lit(1)).alias("c"))
-    loads = durable(loads, "loads")
-    total = loads.agg(F.sum("c")).first()[0] or 0
-    limit = max(16.0, 1.5 * total / (1 << HISTOGRAM_BITS) + 50)
-    heavy = [r["b"] for r in loads.where(F.col("c") >= limit).select("b").collect()]  # under 2 / 3 of the histogram's ranges
-    listed = ", ".join(f"{b}L" for b in heavy) or "-1L"
-    return f"IF(shiftrightunsigned(h, {shift}) IN ({listed}), 1L, 0L)"
-
-
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Those of pairs(a, b) whose sets reach the threshold."""
     sa = sets.select(F.col("rep").alias("a"), F.col("hs").alias("ha"))
@@ -90,17 +79,17 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     named = members.where("doc_id is not null and n > 0")
     reps = durable(named.groupBy("k1", "n").agg(F.min("doc_id").alias("rep")), "reps")
 
-    ordered = f"sort_array(transform(hs, h -> ({_class_sql(sets)} << 62) | shiftrightunsigned(h, 2)))"
     length = f"IF(n > 1, CAST(n - {_ceil(percent, 'n')} + {_need(percent, 'n')} AS INT), 0)"
     known = sets.where("doc_id is not null").select(key.alias("k1"), F.size("hs").cast("long").alias("n"), "hs")
-    prefix = known.select("k1", "n", F.explode(F.expr(f"slice({ordered}, 1, {length})")).alias("sig"))
+    prefix = known.select("k1", "n", F.explode(F.expr(f"slice(sort_array(hs), 1, {length})")).alias("sig"))
     by_sig = Window.partitionBy("sig")
     once = prefix.repartition("sig").dropDuplicates(["sig", "k1", "n"])
     shared = durable(once.withColumn("x", F.min("k1").over(by_sig)).withColumn("y", F.max("k1").over(by_sig)).where("x <> y").select("sig", "k1", "n"), "shared")
     able = shared.groupBy("k1", "n").count().where(f"count >= {_least_need(percent, 'n')}").select("k1", "n")
     nodes = durable(able.join(reps, ["k1", "n"]), "nodes")
     rows = durable(shared.join(nodes, ["k1", "n"]).select("sig", "rep", "n"), "rows")
-    wanted = docs.join(nodes.select(F.col("rep").alias("doc_id"), F.col("n").alias("_jj_n"), F.col("k1").alias("_jj_k")), "doc_id")
+    # The node list grows with the corpus, so this join is never a broadcast.
+    wanted = docs.join(nodes.hint("merge").select(F.col("rep").alias("doc_id"), F.col("n").alias("_jj_n"), F.col("k1").alias("_jj_k")), "doc_id")
     held = durable(wanted.select(F.col("doc_id").alias("rep"), "_jj_k", shingles(F.col("text"), k).alias("hs")), "sets")
     held = held.where(F.xxhash64(F.sort_array("hs")) == F.col("_jj_k")).dropDuplicates(["rep"]).select("rep", "hs")
 
@@ -108,9 +97,10 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     ends = rows.withColumn("lo", F.min(centre).over(by_sig)).withColumn("hi", F.max(centre).over(by_sig))
     ends = ends.withColumn("c", F.explode(F.array_distinct(F.array("lo", "hi"))))
     close = f"100 * least(n, c.n) >= {percent} * greatest(n, c.n)"
-    star = ends.where(f"rep <> c.rep AND {close}").select(
-        F.least("rep", "c.rep").alias("a"), F.greatest("rep", "c.rep").alias("b"), F.least("n", "c.n").alias("m"))
-    star = star.groupBy("a", "b").agg(F.count(F.lit(1)).alias("r"), F.first("m").alias("m")).where("r >= least(2, m)").select("a", "b")
+    met = ends.where(f"rep <> c.rep AND {close}").groupBy("rep", F.col("c.rep").alias("centre")).agg(
+        F.count(F.lit(1)).alias("r"), F.min(F.least("n", "c.n")).alias("m")).where("r >= least(2, m)")
+    best = met.withColumn("at", F.row_number().over(Window.partitionBy("rep").orderBy(F.desc("r"), "centre"))).where(F.col("at") <= CENTRES)
+    star = best.select(F.least("rep", "centre").alias("a"), F.greatest("rep", "centre").alias("b")).distinct()
     links = durable(_verified(star, held, percent), "links")
     parts = durable(connected_components(links), "parts")
 
