@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import SPACE_CHARS, ascii_lower, lines_of, table
+from .common import SPACE_CHARS, ascii_lower, durable, lines_of, table
 
 
 def _keyed(docs: DataFrame, min_chars: int) -> DataFrame:
@@ -33,11 +33,11 @@ def _keyed(docs: DataFrame, min_chars: int) -> DataFrame:
 def _dropped(docs: DataFrame, min_docs: int, min_chars: int) -> DataFrame:
     """(doc, body, gone): the positions that each document loses."""
     keyed = _keyed(docs, min_chars)
-    shared = (
+    shared = durable(
         keyed.select("h1", "h2", "doc").distinct()
         .groupBy("h1", "h2").agg(F.count("doc").alias("n"), F.max("doc").alias("keeper"))
-        .where(F.col("n") >= min_docs).select("h1", "h2", "keeper")
-    )
+        .where(F.col("n") >= min_docs).select("h1", "h2", "keeper"), "lines"
+    )  # written down, so that both sides of the join are plain shuffles and a hot line can be split
     return (
         keyed.join(shared, ["h1", "h2"]).where(F.col("doc") != F.col("keeper"))
         .groupBy("doc", "body").agg(F.collect_set("pos").alias("gone"))
