@@ -64,6 +64,7 @@ def durable(df: DataFrame, label: str = "t") -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    spark._jvm.System.gc()  # Spark removes shuffle files whose plans are garbage; those of the finished step are
     out = spark.read.schema(df.schema).parquet(path)
     out._durable_path = path
     return out

@@ -24,7 +24,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, durable, table, words_of
+from .common import ascii_lower, discard, durable, table, words_of
 from .components import connected_components
 
 FEW_COMPONENTS = 24
@@ -88,6 +88,7 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     able = shared.groupBy("k1", "n").count().where(f"count >= {_least_need(percent, 'n')}").select("k1", "n")
     nodes = durable(able.join(reps, ["k1", "n"]), "nodes")
     rows = durable(shared.join(nodes, ["k1", "n"]).select("sig", "rep", "n"), "rows")
+    discard(shared)
     # The node list grows with the corpus, so this join is never a broadcast.
     wanted = docs.join(nodes.hint("merge").select(F.col("rep").alias("doc_id"), F.col("n").alias("_jj_n"), F.col("k1").alias("_jj_k")), "doc_id")
     held = durable(wanted.select(F.col("doc_id").alias("rep"), "_jj_k", shingles(F.col("text"), k).alias("hs")), "sets")
@@ -107,6 +108,7 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     placed = rows.join(parts.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("comp", F.coalesce("component", "rep"))
     ranked = placed.select("sig", "rep", "n", "comp", F.dense_rank().over(by_sig.orderBy("comp")).alias("rank"))
     mixed = durable(ranked.withColumn("comps", F.max("rank").over(by_sig)).where("comps > 1").select("sig", "rep", "n", "comp", "comps"), "mixed")
+    discard(rows)
     often = mixed.where(F.col("comps") > FEW_COMPONENTS).groupBy("rep", "n", "comp").agg(F.sort_array(F.collect_set("sig")).alias("fs"))
     often = durable(often.where(f"size(fs) >= {_least_need(percent, 'n')}"), "often")
     single = mixed.where(F.col("comps") <= FEW_COMPONENTS).join(often.select("rep", F.size("fs").alias("f0")), "rep", "left")

@@ -4,7 +4,7 @@ Only suffixes whose first DEPTH bytes repeat are of interest, so suffixes are no
 passes go from the most significant digit down, dropping what can no longer be equal to anything:
   1. First digit. Every window of DEPTH bytes is represented by its least GRAM-byte gram (by a fixed hash, leftmost
      among equals). Equal windows have equal representatives at equal offsets, so it serves as the leading digit
-     of the window; about one byte in sixteen is one. Grams found in a single document leave the sort here.
+     of the window; about one byte in twelve begins one. Grams found in a single document leave the sort here.
   2. Second digit. For each gram that stays, the run of windows that it represents travels once, as one string, and
      meets the runs of the same gram. Identical runs inside a task are settled on the spot.
   3. Last digit. Inside a gram's group the windows are sorted by all of their bytes (by a 64-bit hash of them, within
@@ -27,9 +27,9 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import durable, table
+from .common import discard, durable, table
 
-DEPTH, GRAM = 50, 20
+DEPTH, GRAM = 50, 28
 PIECE = 1 << 21
 HOT = 20_000
 SETTLED = 100_000
@@ -240,12 +240,14 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     runs = texts.join(stay, texts["doc_id"] == stay["doc"]).select("doc", "text", "hs", "hot").mapInArrow(
         _emit, "h long, doc long, start long, stop long, bytes binary")
     found = runs.repartition("h").sortWithinPartitions("h", "doc", "start").mapInArrow(_match, "doc long, start long, stop long")
-    return found.groupBy("doc").agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
+    spans = durable(found.groupBy("doc").agg(F.collect_list(F.struct("start", "stop")).alias("spans")), "spans")
+    discard(stay)
+    return spans
 
 
 def cut_repeats(docs: DataFrame, digests: bool = False) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans) and the kept bytes, or their digest, for every row."""
-    spans = durable(repeated_spans(docs), "spans")
+    spans = repeated_spans(docs)
     rows = docs.select("doc_id", "text").join(spans, F.col("doc_id") == spans["doc"], "left").select("doc_id", "text", "spans")
     last, kind = ("kept_sha256", "string") if digests else ("kept", "binary")
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", last]
