@@ -7,9 +7,10 @@ prefix. Token classes are read off the index itself: how many separate groups of
      are nodes that share fewer tokens with anybody than a link would need.
   2. Star round: in each token's bucket a node meets the least and the greatest node, and it is verified against the
      CENTRES that it met most often; links are joined to components.
-  3. What remains are buckets with several components. Those with few index the token alone. Those with many are
-     the frequent class: a node enters it only with at least l frequent prefix tokens, and there indexes
-     combinations of two of them. Pairs must still be able to share l tokens in all.
+  3. What remains are buckets with several components. Tokens of few components index alone, and a pair must be
+     able to share l tokens in all. Tokens of many are the frequent class: only nodes with at least l of them in
+     their prefix can link by them alone; those are ordered anew by exact frequency, extend their prefix by one
+     token and index combinations of two where tokens are frequent.
   4. Verification by exact set sizes; links of both rounds give the components.
 Pairs inside a component are never formed, so a group of n near copies costs n, not n squared, and every link
 between two components is found: the result is exact.
@@ -29,6 +30,7 @@ from .components import connected_components
 
 FEW_COMPONENTS = 24
 CENTRES = 2
+RARE = 64
 
 
 def _distinct_grams(w: Column, k: int) -> Column:
@@ -109,17 +111,13 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     ranked = placed.select("sig", "rep", "n", "comp", F.dense_rank().over(by_sig.orderBy("comp")).alias("rank"))
     mixed = durable(ranked.withColumn("comps", F.max("rank").over(by_sig)).where("comps > 1").select("sig", "rep", "n", "comp", "comps"), "mixed")
     discard(rows)
-    often = mixed.where(F.col("comps") > FEW_COMPONENTS).groupBy("rep", "n", "comp").agg(F.sort_array(F.collect_set("sig")).alias("fs"))
-    often = durable(often.where(f"size(fs) >= {_least_need(percent, 'n')}"), "often")
-    single = mixed.where(F.col("comps") <= FEW_COMPONENTS).join(often.select("rep", F.size("fs").alias("f0")), "rep", "left")
-    single = durable(single.select("sig", "rep", "n", "comp", F.coalesce("f0", F.lit(0)).alias("f")), "single")
-    cut = f"slice(fs, 1, CAST(size(fs) - {_least_need(percent, 'n')} + 2 AS INT))"
-    combos = often.withColumn("cs", F.expr(cut)).select(
-        "rep", "n", "comp", F.size("fs").alias("f"),
-        F.explode(F.expr("flatten(transform(cs, (x, i) -> transform(slice(cs, i + 2, size(cs)), y -> xxhash64(x, y))))")).alias("sig"))
+    loaded = durable(mixed.where(F.col("comps") > FEW_COMPONENTS).groupBy("rep", "n", "comp").agg(F.count(F.lit(1)).alias("f")), "loaded")
+    single = mixed.where(F.col("comps") <= FEW_COMPONENTS).join(loaded.select("rep", F.col("f").alias("f0")), "rep", "left")
+    single = single.select("sig", "rep", "n", "comp", F.coalesce("f0", F.lit(0)).alias("f"))
     few = _cross(single, percent).groupBy("a", "b").agg(F.count(F.lit(1)).alias("r"), F.first("fm").alias("fm"), F.first("m").alias("m"))
     few = few.where(f"r + fm >= {_need(percent, 'm')}").select("a", "b")
-    many = _cross(combos, percent).select("a", "b").distinct()
+    heavy = loaded.where(f"f >= {_least_need(percent, 'n')}").select("rep", "n", "comp", "f")
+    many = _cross(_combined(heavy.join(held, "rep"), percent), percent).select("a", "b").distinct()
     more = durable(_verified(few.union(many).distinct(), held, percent), "links")
     if more.limit(1).count():
         parts = durable(connected_components(links.union(more)), "parts")
@@ -129,12 +127,28 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     return found.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
 
 
+def _combined(nodes: DataFrame, percent: int) -> DataFrame:
+    """(sig, rep, n, comp, f): index entries of nodes(rep, n, comp, f, hs) whose shared tokens are all frequent.
+
+    Their whole sets are ordered anew, by exact frequency among them. In the prefix extended by one token two linked
+    sets share two: a rare one is indexed alone, frequent ones (held by over RARE nodes) in combinations of two.
+    """
+    tokens = nodes.select("rep", "n", "comp", "f", F.explode("hs").alias("h")).withColumn("df", F.count(F.lit(1)).over(Window.partitionBy("h")))
+    lists = tokens.groupBy("rep", "n", "comp", "f").agg(F.sort_array(F.collect_list(F.struct("df", "h"))).alias("all"))
+    lists = lists.withColumn("head", F.expr(f"slice(all, 1, CAST(n - {_ceil(percent, 'n')} + 2 AS INT))"))
+    rare = F.expr(f"transform(filter(head, x -> x.df > 1 AND x.df <= {RARE}), x -> x.h)")
+    often = F.expr(f"transform(filter(head, x -> x.df > {RARE}), x -> x.h)")
+    lists = lists.select("rep", "n", "comp", "f", rare.alias("rare"), often.alias("often"))
+    pairs = "flatten(transform(often, (x, i) -> transform(slice(often, i + 2, size(often)), y -> xxhash64(least(x, y), greatest(x, y)))))"
+    return lists.select("rep", "n", "comp", "f", F.explode(F.concat("rare", F.expr(pairs))).alias("sig"))
+
+
 def _cross(rows: DataFrame, percent: int) -> DataFrame:
-    """Pairs of one sig in different components whose sizes allow a link: (a, b, m: the lesser size, fm: the lesser f)."""
+    """Pairs of one sig (never by broadcast: exploded rows have no size estimate to trust) in different components whose sizes allow a link: (a, b, m: the lesser size, fm: the lesser f)."""
     x = rows.select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("f").alias("fa"))
     y = rows.select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("f").alias("fb"))
     ok = f"a < b AND ca <> cb AND 100 * least(na, nb) >= {percent} * greatest(na, nb)"
-    return x.join(y, "sig").where(ok).select("a", "b", F.least("na", "nb").alias("m"), F.least("fa", "fb").alias("fm"))
+    return x.join(y.hint("merge"), "sig").where(ok).select("a", "b", F.least("na", "nb").alias("m"), F.least("fa", "fb").alias("fm"))
 
 
 def keep_representatives(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
