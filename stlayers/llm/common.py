@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -64,12 +66,32 @@ def durable(df: DataFrame, label: str = "t") -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    spark._jvm.System.gc()  # Spark removes shuffle files whose plans are garbage; those of the finished step are
     out = spark.read.schema(df.schema).parquet(path)
     out._durable_path = path
     return out
 
 
+def release(spark: SparkSession) -> None:
+    """Frees the shuffle files of finished steps: Spark removes those whose plans the driver has collected as garbage."""
+    gc.collect()
+    spark._jsc.sc().listenerBus().waitUntilEmpty()
+    time.sleep(0.3)
+    spark._jvm.System.gc()
+    time.sleep(0.3)
+
+
+def pieces_of(texts: list, chars: int = 1 << 22):
+    """Runs of consecutive texts of about so many characters, so that a batch of long texts is not held in pieces at once."""
+    lo, size = 0, 0
+    for i, t in enumerate(texts):
+        size += len(t or "")
+        if size >= chars:
+            yield texts[lo : i + 1]
+            lo, size = i + 1, 0
+    if lo < len(texts):
+        yield texts[lo:]
+
+
 def discard(df: DataFrame) -> None:
     """Deletes a durable table that nothing reads any more."""
     path = getattr(df, "_durable_path", None)

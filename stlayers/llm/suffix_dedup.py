@@ -4,7 +4,8 @@ Only suffixes whose first DEPTH bytes repeat are of interest, so suffixes are no
 passes go from the most significant digit down, dropping what can no longer be equal to anything:
   1. First digit. Every window of DEPTH bytes is represented by its least GRAM-byte gram (by a fixed hash, leftmost
      among equals). Equal windows have equal representatives at equal offsets, so it serves as the leading digit
-     of the window; about one byte in twelve begins one. Grams found in a single document leave the sort here.
+     of the window; about one byte in sixteen begins one. Grams found in a single document leave the sort here.
+     A text that a smaller document has as well is settled here too: it goes as a whole.
   2. Second digit. For each gram that stays, the run of windows that it represents travels once, as one string, and
      meets the runs of the same gram. Identical runs inside a task are settled on the spot.
   3. Last digit. Inside a gram's group the windows are sorted by all of their bytes (by a 64-bit hash of them, within
@@ -27,9 +28,9 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import discard, durable, table
+from .common import discard, durable, release, table
 
-DEPTH, GRAM = 50, 28
+DEPTH, GRAM = 50, 20
 PIECE = 1 << 21
 HOT = 20_000
 SETTLED = 100_000
@@ -124,6 +125,13 @@ def _emit(batches):
         flat, lengths = batch.column(2).flatten().to_numpy(zero_copy_only=False), np.diff(batch.column(2).offsets.to_numpy())
         stay = _tagged(np.ascontiguousarray(flat), np.repeat(np.arange(len(docs)), lengths))
         hot = {x for x in batch.column(3).flatten().to_pylist()}
+        whole = batch.column(4).to_pylist()
+        if any(whole):  # a text that a smaller document has as well goes entirely, and settles nothing for others
+            gone = [(doc, len(b)) for doc, b, w in zip(docs.tolist(), blobs, whole) if w and len(b) >= DEPTH]
+            ids, ends = [d for d, _ in gone], [n for _, n in gone]
+            yield pa.record_batch([pa.array(ids, pa.int64()), pa.array(ids, pa.int64()), pa.array([0] * len(gone), pa.int64()), pa.array(ends, pa.int64()),
+                                   pa.array([None] * len(gone), pa.binary())], names=names)
+            blobs = [b"" if w else b for b, w in zip(blobs, whole)]
         for data, owner, shift, first, last, h in gram_runs(blobs):
             pick = np.flatnonzero(np.isin(_tagged(h, owner), stay))
             raw = data.tobytes()
@@ -236,12 +244,21 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     shared = grams.withColumn("x", F.min("doc").over(by_h)).withColumn("y", F.max("doc").over(by_h)).where("x <> y")
     shared = shared.withColumn("c", F.count(F.lit(1)).over(by_h))
     stay = shared.groupBy("doc").agg(F.collect_list("h").alias("hs"), F.collect_list(F.when(F.col("c") > HOT, F.col("h"))).alias("hot"))
+    texts_of = durable(texts.select("doc_id", F.xxhash64("text").alias("a"), F.xxhash64(F.lit(50), F.col("text")).alias("b")), "texts")
+    first = texts_of.groupBy("a", "b").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    copies = texts_of.join(first, ["a", "b"]).where("doc_id > least").select(F.col("doc_id").alias("doc"), F.lit(True).alias("whole")).distinct()
+    none = F.array().cast("array<bigint>")
+    stay = stay.join(copies, "doc", "left").withColumn("whole", F.coalesce("whole", F.lit(False)))
+    stay = stay.withColumn("hs", F.when(F.col("whole"), none).otherwise(F.col("hs"))).withColumn("hot", F.when(F.col("whole"), none).otherwise(F.col("hot")))
     stay = durable(stay, "grams")
-    runs = texts.join(stay, texts["doc_id"] == stay["doc"]).select("doc", "text", "hs", "hot").mapInArrow(
+    release(docs.sparkSession)
+    runs = texts.join(stay, texts["doc_id"] == stay["doc"]).select("doc", "text", "hs", "hot", "whole").mapInArrow(
         _emit, "h long, doc long, start long, stop long, bytes binary")
     found = runs.repartition("h").sortWithinPartitions("h", "doc", "start").mapInArrow(_match, "doc long, start long, stop long")
     spans = durable(found.groupBy("doc").agg(F.collect_list(F.struct("start", "stop")).alias("spans")), "spans")
-    discard(stay)
+    for t in (stay, texts_of):
+        discard(t)
+    release(docs.sparkSession)
     return spans
 
 
