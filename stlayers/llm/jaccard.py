@@ -6,7 +6,8 @@ prefix. Token classes are read off the index itself: how many separate groups of
   1. Equal sets are one node. Prefix tokens are shuffled once; tokens of a single node are dropped, and so
      are nodes that share fewer tokens with anybody than a link would need.
   2. Star round: in each token's bucket a node meets the least and the greatest node, and it is verified against the
-     CENTRES that it met most often; links are joined to components.
+     CENTRES that it met most often; links are joined to components. Where a token still has many components, its
+     nodes are verified against a few partners drawn by chance, for some rounds. Both only save work later.
   3. What remains are buckets with several components. Tokens of few components index alone, and a pair must be
      able to share l tokens in all. Tokens of many are the frequent class: only nodes with at least l of them in
      their prefix can link by them alone; those are ordered anew by exact frequency, extend their prefix by one
@@ -25,12 +26,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, discard, durable, table, words_of
+from .common import ascii_lower, discard, durable, release, table, words_of
 from .components import connected_components
 
 FEW_COMPONENTS = 24
 CENTRES = 2
 RARE = 64
+ROUNDS, CROWD, TRIES = 4, 8, 3
 
 
 def _distinct_grams(w: Column, k: int) -> Column:
@@ -91,6 +93,7 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     nodes = durable(able.join(reps, ["k1", "n"]), "nodes")
     rows = durable(shared.join(nodes, ["k1", "n"]).select("sig", "rep", "n"), "rows")
     discard(shared)
+    release(docs.sparkSession)
     # The node list grows with the corpus, so this join is never a broadcast.
     wanted = docs.join(nodes.hint("merge").select(F.col("rep").alias("doc_id"), F.col("n").alias("_jj_n"), F.col("k1").alias("_jj_k")), "doc_id")
     held = durable(wanted.select(F.col("doc_id").alias("rep"), "_jj_k", shingles(F.col("text"), k).alias("hs")), "sets")
@@ -107,9 +110,16 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     links = durable(_verified(star, held, percent), "links")
     parts = durable(connected_components(links), "parts")
 
-    placed = rows.join(parts.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("comp", F.coalesce("component", "rep"))
-    ranked = placed.select("sig", "rep", "n", "comp", F.dense_rank().over(by_sig.orderBy("comp")).alias("rank"))
-    mixed = durable(ranked.withColumn("comps", F.max("rank").over(by_sig)).where("comps > 1").select("sig", "rep", "n", "comp", "comps"), "mixed")
+    mixed = _mixed(rows, parts)
+    for number in range(ROUNDS):  # where many groups share a token, chance partners join most of them before pairs are formed
+        tries = _chance_pairs(mixed, percent, number)
+        new = durable(_verified(tries, held, percent), "links")
+        if not new.limit(1).count():
+            break
+        links = durable(links.union(new), "links")
+        parts = durable(connected_components(links), "parts")
+        discard(mixed)
+        mixed = _mixed(rows, parts)
     discard(rows)
     loaded = durable(mixed.where(F.col("comps") > FEW_COMPONENTS).groupBy("rep", "n", "comp").agg(F.count(F.lit(1)).alias("f")), "loaded")
     single = mixed.where(F.col("comps") <= FEW_COMPONENTS).join(loaded.select("rep", F.col("f").alias("f0")), "rep", "left")
@@ -143,6 +153,27 @@ def _combined(nodes: DataFrame, percent: int) -> DataFrame:
     return lists.select("rep", "n", "comp", "f", F.explode(F.concat("rare", F.expr(pairs))).alias("sig"))
 
 
+def _mixed(rows: DataFrame, parts: DataFrame) -> DataFrame:
+    """(sig, rep, n, comp, comps): the rows of tokens that several components hold, with their number."""
+    by_sig = Window.partitionBy("sig")
+    placed = rows.join(parts.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("comp", F.coalesce("component", "rep"))
+    ranked = placed.select("sig", "rep", "n", "comp", F.dense_rank().over(by_sig.orderBy("comp")).alias("rank"))
+    return durable(ranked.withColumn("comps", F.max("rank").over(by_sig)).where("comps > 1").select("sig", "rep", "n", "comp", "comps"), "mixed")
+
+
+def _chance_pairs(mixed: DataFrame, percent: int, number: int) -> DataFrame:
+    """For each node with tokens of more than CROWD components: TRIES nodes of other components, drawn anew in every round."""
+    by_sig = Window.partitionBy("sig")
+    drawn = F.struct(F.xxhash64(F.lit(number), F.col("sig"), F.col("rep")).alias("z"), "rep", "n", "comp")
+    crowd = mixed.where(F.col("comps") > CROWD)
+    met = crowd.withColumn("lo", F.min(drawn).over(by_sig)).withColumn("hi", F.max(drawn).over(by_sig))
+    met = met.withColumn("c", F.when(F.col("lo.comp") != F.col("comp"), F.col("lo")).otherwise(F.col("hi")))
+    met = met.where(f"c.comp <> comp AND 100 * least(n, c.n) >= {percent} * greatest(n, c.n)").select("rep", F.col("c.rep").alias("other")).distinct()
+    by = Window.partitionBy("rep").orderBy(F.xxhash64(F.lit(number), F.col("rep"), F.col("other")), "other")
+    some = met.withColumn("at", F.row_number().over(by)).where(F.col("at") <= TRIES)
+    return some.select(F.least("rep", "other").alias("a"), F.greatest("rep", "other").alias("b")).distinct()
+
+
 def _cross(rows: DataFrame, percent: int) -> DataFrame:
     """Pairs of one sig (never by broadcast: exploded rows have no size estimate to trust) in different components whose sizes allow a link: (a, b, m: the lesser size, fm: the lesser f)."""
     x = rows.select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("f").alias("fa"))
