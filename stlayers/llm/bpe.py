@@ -29,9 +29,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import table
+from .common import pieces_of, table
 
-LONG, LEAF, CACHE, CACHED_CHARS = 2000, 1024, 150_000, 32
+LONG, LEAF, CACHE, CACHED_CHARS = 2000, 1024, 90_000, 32
 CHUNK = re.compile("[^ \t\n\r\x0b\x0c]+").findall
 # In texts of these characters alone (no apostrophes, no special tokens) the splitter cuts wherever letters, digits
 # and symbols meet, so that lower-case units, of which there are far fewer than chunks, can be kept instead.
@@ -193,18 +193,6 @@ def encoder(path: str, long: int = LONG, leaf: int = LEAF) -> Encoder:
     return Encoder(path, long, leaf)
 
 
-def _some(texts, chars: int = 1 << 22):
-    """Runs of consecutive texts of about so many characters, so that a batch of long texts is not split all at once."""
-    lo, size = 0, 0
-    for i, t in enumerate(texts):
-        size += len(t or "")
-        if size >= chars:
-            yield texts[lo : i + 1]
-            lo, size = i + 1, 0
-    if lo < len(texts):
-        yield texts[lo:]
-
-
 def _digest(text: str) -> str:
     return hashlib.sha256(text.encode()).hexdigest()
 
@@ -229,7 +217,7 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[
         enc = encoder(tokenizer or default_tokenizer(), long, leaf)
         for batch in batches:
             at = 0
-            for texts in _some(batch.column(len(keep)).to_pylist()):
+            for texts in pieces_of(batch.column(len(keep)).to_pylist()):
                 got = list(enc.batch(texts))
                 part = batch.slice(at, len(texts))
                 at += len(texts)

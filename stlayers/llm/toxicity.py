@@ -20,11 +20,11 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import durable, hash_order, held_out, table
+from .common import durable, hash_order, held_out, pieces_of, table
 
 BUCKETS = 1 << 18
 PREFIXES = (4, 5, 6, 7, 8)
@@ -32,7 +32,7 @@ MAX_P, MAX_U, MAX_FEATURES = 4000, 16000, 20000
 MIN_P, MIN_Z = 4, 4.0
 THRESHOLD = 0.3
 WORDS = re.compile(r"\w+").findall
-CACHE = 300_000
+CACHE = 100_000
 
 
 def word_features(word: str) -> list[int]:
@@ -146,48 +146,53 @@ def prior_bias(margins: np.ndarray, prior: float) -> float:
     return low
 
 
-def score_udf(docs: DataFrame, model: dict | None) -> Column:
-    """A column expression that scores a text; the model travels as a broadcast of bounded size."""
+def score_texts(texts: list[str | None], model: dict | None, cache: dict) -> np.ndarray:
+    """P(toxic) of each text; cache holds weights of words and is bounded."""
+    if model is None:
+        return np.zeros(len(texts))
+    weights, out = model["weights"], []
+    for t in texts:
+        total = model["bias"]
+        for w in set(WORDS(t.lower())) if t else ():
+            got = cache.get(w)
+            if got is None:
+                if len(cache) >= CACHE:
+                    cache.clear()
+                got = cache[w] = sum(weights.get(f, 0.0) for f in set(word_features(w[:64])))
+            total += got
+        out.append(total)
+    return 1 / (1 + np.exp(-np.clip(np.array(out, dtype=float), -40, 40)))
+
+
+def _scored(docs: DataFrame, model: dict | None, finish, schema):
+    """docs through finish(batch, scores); the model travels as a broadcast of bounded size."""
     ship_package(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(model)
+    at = docs.columns.index("text")
 
-    @F.pandas_udf("double")
-    def score(texts):
-        model = sent.value
-        if model is None:
-            return texts.map(lambda _: 0.0).astype(float)
-        weights, cache, out = model["weights"], _CACHES.setdefault(id(model), {}), []
-        for t in texts:
-            total = model["bias"]
-            for w in set(WORDS(t.lower())) if t else ():
-                got = cache.get(w)
-                if got is None:
-                    if len(cache) >= CACHE:
-                        cache.clear()
-                    got = cache[w] = sum(weights.get(f, 0.0) for f in set(word_features(w[:64])))
-                total += got
-            out.append(total)
-        import pandas as pd
-
-        return pd.Series(1 / (1 + np.exp(-np.clip(np.array(out, dtype=float), -40, 40))))
-
-    return score
-
+    def run(batches):
+        cache: dict = {}
+        for batch in batches:
+            lo = 0
+            for texts in pieces_of(batch.column(at).to_pylist()):
+                yield finish(batch.slice(lo, len(texts)), score_texts(texts, sent.value, cache))
+                lo += len(texts)
 
-_CACHES: dict = {}
+    return docs.mapInArrow(run, schema)
 
 
 def score_toxicity(docs: DataFrame, model: dict | None) -> DataFrame:
     """(doc_id, held_out, score, predicted) for every row."""
-    score = score_udf(docs, model)
-    return docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), score(F.col("text")).alias("score")).withColumn(
-        "predicted", (F.col("score") >= THRESHOLD).cast("int"))
+    rows = docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "text")
+    out = _scored(rows, model, lambda b, s: pa.record_batch([b.column(0), b.column(1), pa.array(s)], names=["doc_id", "held_out", "score"]),
+                  "doc_id long, held_out boolean, score double")
+    return out.withColumn("predicted", (F.col("score") >= THRESHOLD).cast("int"))
 
 
 def reject_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """docs without the documents that the model, trained on them, rejects; columns as in docs."""
-    score = score_udf(docs, train(docs.select("doc_id", "text"), labels))
-    return docs.where(score(F.col("text")) < THRESHOLD)
+    model = train(docs.select("doc_id", "text"), labels)
+    return _scored(docs, model, lambda b, s: b.filter(pa.array(s < THRESHOLD)), docs.schema)
 
 
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
