@@ -50,3 +50,25 @@ def register_range_function(spark: SparkSession, view: str, name: str = "st_rang
         f"CREATE OR REPLACE TEMPORARY FUNCTION {name}(rx1 double, ry1 double, rx2 double, ry2 double, rt1 timestamp_ntz, rt2 timestamp_ntz) "
         f"RETURNS TABLE ({columns}) RETURN SELECT * FROM {view} WHERE x >= rx1 AND x <= rx2 AND y >= ry1 AND y <= ry2 AND t >= rt1 AND t < rt2"
     )
+
+
+def register_bucket_cover(spark: SparkSession, name: str = "bucket_cover") -> None:
+    """A Python table function, for cross-checks and lateral joins: the squares (bx, by) of side w that a rectangle meets."""
+    import math
+
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="bx: long, by: long")
+    class BucketCover:
+        def eval(self, x1: float, y1: float, x2: float, y2: float, w: float):
+            for bx in range(math.floor(x1 / w), math.floor(x2 / w) + 1):
+                for by in range(math.floor(y1 / w), math.floor(y2 / w) + 1):
+                    yield bx, by
+
+    spark.udtf.register(name, BucketCover)
+
+
+def register_mbr_agg(spark: SparkSession, view: str, name: str = "mbr_of") -> None:
+    """A table function with the bounding box of a view's points, made of native aggregates."""
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}() RETURNS TABLE (x1 double, y1 double, x2 double, y2 double, t1 timestamp_ntz, t2 timestamp_ntz) "
+              f"RETURN SELECT min(x), min(y), max(x), max(y), min(t), max(t) FROM {view}")
