@@ -75,9 +75,9 @@ def release(spark: SparkSession) -> None:
     """Frees the shuffle files of finished steps: Spark removes those whose plans the driver has collected as garbage."""
     gc.collect()
     spark._jsc.sc().listenerBus().waitUntilEmpty()
-    time.sleep(0.3)
-    spark._jvm.System.gc()
-    time.sleep(0.3)
+    for _ in range(3):  # the scheduler lets go of a finished job only after a moment
+        spark._jvm.System.gc()
+        time.sleep(0.5)
 
 
 def pieces_of(texts: list, chars: int = 1 << 22):
