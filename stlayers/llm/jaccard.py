@@ -2,16 +2,13 @@
 
 A document is its set of word n-grams, as 64-bit hashes, ordered by hash. With o the overlap a link needs and l the
 number of tokens to share, two linked sets share at least l tokens within their first n - o + l: the extended
-prefix. Token classes are read off the index itself: how many separate groups of documents hold the token.
+prefix.
   1. Equal sets are one node. Prefix tokens are shuffled once; tokens of a single node are dropped, and so
      are nodes that share fewer tokens with anybody than a link would need.
   2. Star round: in each token's bucket a node meets the least and the greatest node, and it is verified against the
-     CENTRES that it met most often; links are joined to components. Where a token still has many components, its
-     nodes are verified against a few partners drawn by chance, for some rounds. Both only save work later.
-  3. What remains are buckets with several components. Tokens of few components index alone, and a pair must be
-     able to share l tokens in all. Tokens of many are the frequent class: only nodes with at least l of them in
-     their prefix can link by them alone; those are ordered anew by exact frequency, extend their prefix by one
-     token and index combinations of two where tokens are frequent.
+     CENTRES that it met most often; links are joined to components. This only saves work later.
+  3. Nodes that share enough tokens with other components are ordered anew: token classes by exact frequency, rare
+     ones first. Their prefix is extended by one token; rare tokens index alone, frequent ones in combinations of two.
   4. Verification by exact set sizes; links of both rounds give the components.
 Pairs inside a component are never formed, so a group of n near copies costs n, not n squared, and every link
 between two components is found: the result is exact.
@@ -29,10 +26,8 @@ from pyspark.sql import functions as F
 from .common import ascii_lower, discard, durable, release, table, words_of
 from .components import connected_components
 
-FEW_COMPONENTS = 24
 CENTRES = 2
 RARE = 64
-ROUNDS, CROWD, TRIES = 4, 8, 3
 
 
 def _distinct_grams(w: Column, k: int) -> Column:
@@ -111,24 +106,11 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     parts = durable(connected_components(links), "parts")
 
     mixed = _mixed(rows, parts)
-    for number in range(ROUNDS):  # where many groups share a token, chance partners join most of them before pairs are formed
-        tries = _chance_pairs(mixed, percent, number)
-        new = durable(_verified(tries, held, percent), "links")
-        if not new.limit(1).count():
-            break
-        links = durable(links.union(new), "links")
-        parts = durable(connected_components(links), "parts")
-        discard(mixed)
-        mixed = _mixed(rows, parts)
+    open_ = durable(mixed.groupBy("rep", "n", "comp").count().where(f"count >= {_least_need(percent, 'n')}").select("rep", "n", "comp"), "open")
     discard(rows)
-    loaded = durable(mixed.where(F.col("comps") > FEW_COMPONENTS).groupBy("rep", "n", "comp").agg(F.count(F.lit(1)).alias("f")), "loaded")
-    single = mixed.where(F.col("comps") <= FEW_COMPONENTS).join(loaded.select("rep", F.col("f").alias("f0")), "rep", "left")
-    single = single.select("sig", "rep", "n", "comp", F.coalesce("f0", F.lit(0)).alias("f"))
-    few = _cross(single, percent).groupBy("a", "b").agg(F.count(F.lit(1)).alias("r"), F.first("fm").alias("fm"), F.first("m").alias("m"))
-    few = few.where(f"r + fm >= {_need(percent, 'm')}").select("a", "b")
-    heavy = loaded.where(f"f >= {_least_need(percent, 'n')}").select("rep", "n", "comp", "f")
-    many = _cross(_combined(heavy.join(held, "rep"), percent), percent).select("a", "b").distinct()
-    more = durable(_verified(few.union(many).distinct(), held, percent), "links")
+    again = durable(_cross(_combined(open_.join(held, "rep"), percent), percent).distinct(), "pairs")
+    release(docs.sparkSession)
+    more = durable(_verified(again, held, percent), "links")
     if more.limit(1).count():
         parts = durable(connected_components(links.union(more)), "parts")
 
@@ -138,48 +120,38 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
 
 
 def _combined(nodes: DataFrame, percent: int) -> DataFrame:
-    """(sig, rep, n, comp, f): index entries of nodes(rep, n, comp, f, hs) whose shared tokens are all frequent.
+    """(sig, rep, n, comp): index entries of nodes(rep, n, comp, hs).
 
-    Their whole sets are ordered anew, by exact frequency among them. In the prefix extended by one token two linked
-    sets share two: a rare one is indexed alone, frequent ones (held by over RARE nodes) in combinations of two.
+    Whole sets are ordered anew, rare tokens first, by exact frequency among these nodes. In the prefix extended by
+    one token two linked sets share two: a rare one is indexed alone, frequent ones (held by over RARE nodes) in
+    combinations of two. A copy whose changes made more tokens of its own than a link may miss indexes nothing.
     """
-    tokens = nodes.select("rep", "n", "comp", "f", F.explode("hs").alias("h")).withColumn("df", F.count(F.lit(1)).over(Window.partitionBy("h")))
-    lists = tokens.groupBy("rep", "n", "comp", "f").agg(F.sort_array(F.collect_list(F.struct("df", "h"))).alias("all"))
+    tokens = nodes.select("rep", "n", "comp", F.explode("hs").alias("h")).withColumn("df", F.count(F.lit(1)).over(Window.partitionBy("h")))
+    lists = tokens.groupBy("rep", "n", "comp").agg(F.sort_array(F.collect_list(F.struct("df", "h"))).alias("all"))
     lists = lists.withColumn("head", F.expr(f"slice(all, 1, CAST(n - {_ceil(percent, 'n')} + 2 AS INT))"))
     rare = F.expr(f"transform(filter(head, x -> x.df > 1 AND x.df <= {RARE}), x -> x.h)")
     often = F.expr(f"transform(filter(head, x -> x.df > {RARE}), x -> x.h)")
-    lists = lists.select("rep", "n", "comp", "f", rare.alias("rare"), often.alias("often"))
+    lists = lists.select("rep", "n", "comp", rare.alias("rare"), often.alias("often"))
     pairs = "flatten(transform(often, (x, i) -> transform(slice(often, i + 2, size(often)), y -> xxhash64(least(x, y), greatest(x, y)))))"
-    return lists.select("rep", "n", "comp", "f", F.explode(F.concat("rare", F.expr(pairs))).alias("sig"))
+    return lists.select("rep", "n", "comp", F.explode(F.concat("rare", F.expr(pairs))).alias("sig"))
 
 
 def _mixed(rows: DataFrame, parts: DataFrame) -> DataFrame:
-    """(sig, rep, n, comp, comps): the rows of tokens that several components hold, with their number."""
+    """(rep, n, comp): a row for each token of a node that another component holds too."""
     by_sig = Window.partitionBy("sig")
     placed = rows.join(parts.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("comp", F.coalesce("component", "rep"))
-    ranked = placed.select("sig", "rep", "n", "comp", F.dense_rank().over(by_sig.orderBy("comp")).alias("rank"))
-    return durable(ranked.withColumn("comps", F.max("rank").over(by_sig)).where("comps > 1").select("sig", "rep", "n", "comp", "comps"), "mixed")
-
-
-def _chance_pairs(mixed: DataFrame, percent: int, number: int) -> DataFrame:
-    """For each node with tokens of more than CROWD components: TRIES nodes of other components, drawn anew in every round."""
-    by_sig = Window.partitionBy("sig")
-    drawn = F.struct(F.xxhash64(F.lit(number), F.col("sig"), F.col("rep")).alias("z"), "rep", "n", "comp")
-    crowd = mixed.where(F.col("comps") > CROWD)
-    met = crowd.withColumn("lo", F.min(drawn).over(by_sig)).withColumn("hi", F.max(drawn).over(by_sig))
-    met = met.withColumn("c", F.when(F.col("lo.comp") != F.col("comp"), F.col("lo")).otherwise(F.col("hi")))
-    met = met.where(f"c.comp <> comp AND 100 * least(n, c.n) >= {percent} * greatest(n, c.n)").select("rep", F.col("c.rep").alias("other")).distinct()
-    by = Window.partitionBy("rep").orderBy(F.xxhash64(F.lit(number), F.col("rep"), F.col("other")), "other")
-    some = met.withColumn("at", F.row_number().over(by)).where(F.col("at") <= TRIES)
-    return some.select(F.least("rep", "other").alias("a"), F.greatest("rep", "other").alias("b")).distinct()
+    ends = placed.withColumn("lo", F.min("comp").over(by_sig)).withColumn("hi", F.max("comp").over(by_sig))
+    return ends.where("lo <> hi").select("rep", "n", "comp")
 
 
 def _cross(rows: DataFrame, percent: int) -> DataFrame:
-    """Pairs of one sig (never by broadcast: exploded rows have no size estimate to trust) in different components whose sizes allow a link: (a, b, m: the lesser size, fm: the lesser f)."""
-    x = rows.select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("f").alias("fa"))
-    y = rows.select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("f").alias("fb"))
+    """Pairs (a, b) of one sig in different components whose sizes allow a link.
+
+    Never by broadcast: exploded rows have no size estimate to trust."""
+    x = rows.select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
+    y = rows.select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
     ok = f"a < b AND ca <> cb AND 100 * least(na, nb) >= {percent} * greatest(na, nb)"
-    return x.join(y.hint("merge"), "sig").where(ok).select("a", "b", F.least("na", "nb").alias("m"), F.least("fa", "fb").alias("fm"))
+    return x.join(y.hint("merge"), "sig").where(ok).select("a", "b")
 
 
 def keep_representatives(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:

@@ -251,11 +251,9 @@ def brute_classes(texts, k, percent):
     return {i: (len(sets[i]), find(i)) for i in keys}
 
 
-@pytest.mark.parametrize("few,rare", [(24, 64), (1, 2)])
-def test_classes_equal_brute_force(spark, monkeypatch, few, rare):
-    monkeypatch.setattr(jaccard, "FEW_COMPONENTS", few)
+@pytest.mark.parametrize("rare", [64, 2])
+def test_classes_equal_brute_force(spark, monkeypatch, rare):
     monkeypatch.setattr(jaccard, "RARE", rare)
-    monkeypatch.setattr(jaccard, "CROWD", 1)
     rng = random.Random(8)
     vocabulary = [f"w{i}" for i in range(60)]
     passage = [rng.choice(vocabulary) for _ in range(25)]
