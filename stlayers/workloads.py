@@ -517,3 +517,63 @@ def level_costs(spark, sf):
         s = rq.plan_range(index, None, LEVELS, strategy).stats()
         rows.append((strategy, s["slices"], s["partitions"], s["rows"], float(s["mean_used"])))
     return spark.createDataFrame(rows, "strategy string, slices long, partitions long, rows_read long, mean_used double")
+
+
+# What users need around the methods.
+@query("trailing_hour_count", f"""SELECT id, count(*) OVER (PARTITION BY event_type ORDER BY epoch_us(t) RANGE BETWEEN {HOUR} PRECEDING AND CURRENT ROW) AS n FROM {C.EV_SQL}""")
+def trailing_hour_count(spark, sf):
+    from pyspark.sql import Window
+
+    from .functions.types import t_us
+
+    by = Window.partitionBy("event_type").orderBy("us").rangeBetween(-HOUR, 0)
+    return C.ev(spark, sf).withColumn("us", t_us()).select("id", F.count(F.lit(1)).over(by).alias("n"))
+
+
+@query("top_values_per_day", f"SELECT CAST(t AS DATE) AS day, id, x, rank FROM (SELECT *, row_number() OVER (PARTITION BY CAST(t AS DATE) ORDER BY x DESC, id) AS rank FROM {C.EV_SQL}) WHERE rank <= 3")
+def top_values_per_day(spark, sf):
+    from pyspark.sql import Window
+
+    day = F.to_date("t")
+    ranked = C.ev(spark, sf).withColumn("day", day).withColumn("rank", F.row_number().over(Window.partitionBy("day").orderBy(F.desc("x"), "id")))
+    return ranked.where("rank <= 3").select("day", "id", "x", F.col("rank").cast("long").alias("rank"))
+
+
+@query("pivot_types_per_day", "SELECT CAST(t AS DATE) AS day, " + ", ".join(f"count(*) FILTER (WHERE event_type = '{k}') AS {k}" for k in ("click", "error", "purchase", "signup", "view"))
+       + f" FROM {C.EV_SQL} GROUP BY 1")
+def pivot_types_per_day(spark, sf):
+    kinds = ["click", "error", "purchase", "signup", "view"]
+    return C.ev(spark, sf).groupBy(F.to_date("t").alias("day")).pivot("event_type", kinds).agg(F.count(F.lit(1))).na.fill(0, kinds)
+
+
+@query("grouping_sets_place", f"SELECT region, event_type, CAST(GROUPING(region, event_type) AS BIGINT) AS g, count(*) AS n FROM {C.EV_SQL} e JOIN {C.PLACES_SQL} p ON x >= x1 AND x < x2 AND y >= y1 AND y < y2 "
+       "GROUP BY GROUPING SETS ((region), (event_type), ())")
+def grouping_sets_place(spark, sf):
+    C.ev(spark, sf).createOrReplaceTempView("st_ev")
+    C.places(spark, sf).createOrReplaceTempView("st_places")
+    return spark.sql("SELECT region, event_type, grouping_id(region, event_type) AS g, count(*) AS n FROM st_ev JOIN st_places ON x >= x1 AND x < x2 AND y >= y1 AND y < y2 "
+                     "GROUP BY GROUPING SETS ((region), (event_type), ())")
+
+
+@query("objects_without_errors", f"SELECT DISTINCT oid FROM {C.EV_SQL} e WHERE {WEEK_SQL} AND NOT EXISTS (SELECT 1 FROM {C.EV_SQL} o WHERE o.oid = e.oid AND o.event_type = 'error' AND o.t >= TIMESTAMP '2024-01-10' AND o.t < TIMESTAMP '2024-01-17')")
+def objects_without_errors(spark, sf):
+    week = rq.range_query(index_of(spark, sf, "ev"), None, W["W1"][2])
+    return week.select("oid").distinct().join(week.where("event_type = 'error'").select("oid").distinct(), "oid", "left_anti")
+
+
+@query("levels_differ", "SELECT 'day' AS layer, CAST(0 AS BIGINT) AS n UNION ALL SELECT 'week', 0 UNION ALL SELECT 'month', 0")
+def levels_differ(spark, sf):
+    """Rows by which each level's answer differs from the heap's, as multisets."""
+    heap = baselines.heap_range(_heap(spark, sf, "ev"), *W["W1"][1:])
+    index = index_of(spark, sf, "ev")
+    out = None
+    for layer in index.layers:
+        mine = rq.range_query(index, *W["W1"][1:], strategy=f"level:{layer}")
+        n = mine.exceptAll(heap).union(heap.exceptAll(mine)).agg(F.lit(layer).alias("layer"), F.count(F.lit(1)).alias("n"))
+        out = n if out is None else out.union(n)
+    return out
+
+
+@query("trajectory_boxes", f"SELECT oid, day, x1, x2, y1, y2, t1, t2, n FROM {C.BOXES_SQL}")
+def trajectory_boxes(spark, sf):
+    return C.boxes(spark, sf)
