@@ -145,7 +145,7 @@ def _emit(batches):
                     text = raw[lo : hi + DEPTH]
                     least = seen.get(text)
                     if least is not None and least < doc:
-                        row = (key, doc, lo + move, hi + move + DEPTH, None)
+                        row = (doc, doc, lo + move, hi + move + DEPTH, None)  # needs no meeting, so it goes anywhere
                     else:
                         if len(seen) >= SETTLED:
                             seen.clear()
