@@ -5,7 +5,7 @@ number of tokens to share, two linked sets share at least l tokens within their
 prefix.
   1. Equal sets are one node. Prefix tokens are shuffled once; tokens of a single node are dropped, and so
      are nodes that share fewer tokens with anybody than a link would need.
-  2. Star round: in each token's bucket a node meets the least and the greatest node, and it is verified against the
+  2. Star round: in each token's bucket a node meets the least node and the one that shares the largest part of its tokens, and it is verified against the
      CENTRES that it met most often; links are joined to components. This only saves work later.
   3. Nodes that share enough tokens with other components are ordered anew: token classes by exact frequency, rare
      ones first. Their prefix is extended by one token; rare tokens index alone, frequent ones in combinations of two.
@@ -84,9 +84,9 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     by_sig = Window.partitionBy("sig")
     once = prefix.repartition("sig").dropDuplicates(["sig", "k1", "n"])
     shared = durable(once.withColumn("x", F.min("k1").over(by_sig)).withColumn("y", F.max("k1").over(by_sig)).where("x <> y").select("sig", "k1", "n"), "shared")
-    able = shared.groupBy("k1", "n").count().where(f"count >= {_least_need(percent, 'n')}").select("k1", "n")
+    able = shared.groupBy("k1", "n").count().where(f"count >= {_least_need(percent, 'n')}").select("k1", "n", F.expr("1000 * count div n").alias("q"))
     nodes = durable(able.join(reps, ["k1", "n"]), "nodes")
-    rows = durable(shared.join(nodes, ["k1", "n"]).select("sig", "rep", "n"), "rows")
+    rows = durable(shared.join(nodes, ["k1", "n"]).select("sig", "rep", "n", "q"), "rows")
     discard(shared)
     release(docs.sparkSession)
     # The node list grows with the corpus, so this join is never a broadcast.
@@ -94,9 +94,9 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     held = durable(wanted.select(F.col("doc_id").alias("rep"), "_jj_k", shingles(F.col("text"), k).alias("hs")), "sets")
     held = held.where(F.xxhash64(F.sort_array("hs")) == F.col("_jj_k")).dropDuplicates(["rep"]).select("rep", "hs")
 
-    centre = F.struct("rep", "n")
-    ends = rows.withColumn("lo", F.min(centre).over(by_sig)).withColumn("hi", F.max(centre).over(by_sig))
-    ends = ends.withColumn("c", F.explode(F.array_distinct(F.array("lo", "hi"))))
+    # The node with the largest share of tokens in common is the least changed copy; it links where edited ones do not.
+    ends = rows.withColumn("lo", F.min(F.struct("rep", "n")).over(by_sig)).withColumn("hi", F.max(F.struct("q", "rep", "n")).over(by_sig))
+    ends = ends.withColumn("c", F.explode(F.array_distinct(F.array("lo", F.struct("hi.rep", "hi.n")))))
     close = f"100 * least(n, c.n) >= {percent} * greatest(n, c.n)"
     met = ends.where(f"rep <> c.rep AND {close}").groupBy("rep", F.col("c.rep").alias("centre")).agg(
         F.count(F.lit(1)).alias("r"), F.min(F.least("n", "c.n")).alias("m")).where("r >= least(2, m)")
