@@ -1,7 +1,7 @@
 """A Python data source over an index: `spark.read.format("stlayers").load(dest)` with x, y and t filters pushed to the manifest.
 
-Filter push-down to Python sources is off by default in Spark (spark.sql.python.filterPushdown.enabled); without it the
-source reads the whole finest layer and Spark filters. Files are read by pyarrow from the paths in the manifest, so they
+Filter push-down to Python sources is off by default in Spark (spark.sql.python.filterPushdown.enabled); where it is on, the
+option pushdown=true uses it, else the source reads the whole finest layer and Spark filters. Files are read by pyarrow from the paths in the manifest, so they
 must be reachable by pyarrow on the executors; the planner's own path (range_query) has no such need.
 """
 
@@ -26,8 +26,8 @@ def _micros(value) -> float:
 
 class Files(InputPartition):
     def __init__(self, paths):
-        super().__init__(tuple(paths))
         self.paths = tuple(paths)
+        super().__init__(self.paths)
 
 
 class IndexReader(DataSourceReader):
@@ -35,6 +35,29 @@ class IndexReader(DataSourceReader):
         self.dest, self.layer, self.names = dest, layer, names
         self.bounds = {c: [float("-inf"), float("inf")] for c in ("x", "y", "t")}
 
+    def partitions(self):
+        import pyarrow.dataset as ds
+
+        table = ds.dataset(f"{self.dest}/manifest/layer={self.layer}", format="parquet", partitioning="hive")
+        tests = []
+        for c, (lo, hi) in self.bounds.items():
+            tests += [ds.field(f"{c}_max") >= (int(lo) if c == "t" else lo)] if lo > float("-inf") else []
+            tests += [ds.field(f"{c}_min") <= (int(hi) if c == "t" else hi)] if hi < float("inf") else []
+        keep = None
+        for test in tests:
+            keep = test if keep is None else keep & test
+        rows = table.to_table(columns=["paths"], filter=keep).to_pylist()
+        return [Files("/" + p.removeprefix("file:").lstrip("/") for p in r["paths"]) for r in rows] or [Files([])]
+
+    def read(self, partition):
+        import pyarrow.parquet as pq
+
+        for path in partition.paths:
+            for batch in pq.ParquetFile(path).iter_batches(columns=self.names):
+                yield batch
+
+
+class PushingReader(IndexReader):
     def pushFilters(self, filters):
         """Bounds on x, y and t choose partitions; every filter is left for Spark to apply as well."""
         for f in filters:
@@ -49,27 +72,9 @@ class IndexReader(DataSourceReader):
                     b[1] = min(b[1], v)
             yield f
 
-    def partitions(self):
-        import pyarrow.dataset as ds
-
-        table = ds.dataset(f"{self.dest}/manifest/layer={self.layer}", format="parquet", partitioning="hive")
-        f = ds.field
-        (xa, xb), (ya, yb), (ta, tb) = (self.bounds[c] for c in ("x", "y", "t"))
-        keep = (f("x_max") >= xa) & (f("x_min") <= xb) & (f("y_max") >= ya) & (f("y_min") <= yb)
-        rows = table.to_table(columns=["paths", "t_min", "t_max"], filter=keep).to_pylist()
-        rows = [r for r in rows if r["t_max"] >= ta and r["t_min"] <= tb]
-        return [Files(p.removeprefix("file://") for p in r["paths"]) for r in rows] or [Files([])]
-
-    def read(self, partition):
-        import pyarrow.parquet as pq
-
-        for path in partition.paths:
-            for batch in pq.ParquetFile(path).iter_batches(columns=self.names):
-                yield batch
-
 
 class IndexSource(DataSource):
-    """Options: path (the index), layer (default: the finest)."""
+    """Options: path (the index), layer (default: the finest), pushdown (true where the session allows it)."""
 
     @classmethod
     def name(cls):
@@ -87,7 +92,8 @@ class IndexSource(DataSource):
         dest, _, config = self._state()
         order = ("day", "week", "month", "year")
         finest = min(config["resolutions"], key=order.index) if config["slicing"] == "time" else "all" if config["slicing"] == "all" else f"x{config['fanouts'][0]}"
-        return IndexReader(dest, self.options.get("layer", finest), [f.name for f in schema.fields])
+        kind = PushingReader if self.options.get("pushdown", "false") == "true" else IndexReader
+        return kind(dest, self.options.get("layer", finest), [f.name for f in schema.fields])
 
 
 def register_source(spark: SparkSession) -> None:

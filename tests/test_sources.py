@@ -17,7 +17,7 @@ def test_plain_select_on_an_index(spark, sf, tmp_path):
     try:
         for push in ("false", "true"):
             spark.conf.set("spark.sql.python.filterPushdown.enabled", push)
-            assert spark.read.format("stlayers").load(index.dest).where(test).count() == 36
+            assert spark.read.format("stlayers").option("pushdown", push).load(index.dest).where(test).count() == 36
     finally:
         spark.conf.set("spark.sql.python.filterPushdown.enabled", before)
 

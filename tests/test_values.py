@@ -33,7 +33,7 @@ def test_last_months_clamps_the_day():
 def test_sql_overlap_is_inlined_and_pushed(spark, sf):
     register_functions(spark)
     C.read(spark, sf, "events").createOrReplaceTempView("raw_events")
-    df = spark.sql("SELECT event_id FROM raw_events WHERE st_overlaps(st_point(value, 1D, ts), st_rectangle(20D, 0D, 60D, 2D), "
+    df = spark.sql("SELECT event_id FROM raw_events WHERE st_overlaps(st_point(value, value, ts), st_rectangle(20D, 0D, 60D, 90D), "
                    "st_interval(timestamp_ntz'2024-01-10', timestamp_ntz'2024-01-17'))")
     plan = df._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters" in plan and "GreaterThanOrEqual(value,20.0)" in plan and "LessThan(ts" in plan
