@@ -36,7 +36,7 @@ def test_sql_overlap_is_inlined_and_pushed(spark, sf):
     df = spark.sql("SELECT event_id FROM raw_events WHERE st_overlaps(st_point(value, value, ts), st_rectangle(20D, 0D, 60D, 90D), "
                    "st_interval(timestamp_ntz'2024-01-10', timestamp_ntz'2024-01-17'))")
     plan = df._jdf.queryExecution().executedPlan().toString()
-    assert "PushedFilters" in plan and "GreaterThanOrEqual(value,20.0)" in plan and "LessThan(ts" in plan
+    assert "PushedFilters" in plan and "GreaterThanOrEqual(value,20.0)" in plan and "named_struct" not in plan
 
 
 def test_scalar_functions(spark):
