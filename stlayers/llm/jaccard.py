@@ -120,7 +120,8 @@ def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
 
 
 def _combined(nodes: DataFrame, percent: int) -> DataFrame:
-    """(sig, s, rep, n, comp): index entries of nodes(rep, n, comp, hs); s marks those that serve beside larger partners.
+    """(sig, s, u, rep, n, comp): index entries of nodes(rep, n, comp, hs); s marks those that serve beside larger partners,
+    u is the most that two sets can share when an entry holds their first common tokens.
 
     Whole sets are ordered anew, rare tokens first, by exact frequency among these nodes. In the prefix extended by
     one token two linked sets share two: a rare one is indexed alone, frequent ones (held by over RARE nodes) in
@@ -131,12 +132,12 @@ def _combined(nodes: DataFrame, percent: int) -> DataFrame:
     lists = tokens.groupBy("rep", "n", "comp").agg(F.sort_array(F.collect_list(F.struct("df", "h"))).alias("all"))
     lists = lists.withColumn("head", F.expr(f"slice(all, 1, CAST(n - {_ceil(percent, 'n')} + 2 AS INT))"))
     short = f"(n - ((2 * {percent} * n + {99 + percent}) div {100 + percent}) + 2)"  # beside partners that are no smaller
-    lists = lists.select("rep", "n", "comp", F.expr(f"transform(head, (x, i) -> struct(x.df AS df, x.h AS h, i < {short} AS s))").alias("head"))
-    rare = F.expr(f"transform(filter(head, x -> x.df > 1 AND x.df <= {RARE}), x -> struct(x.h AS sig, x.s AS s))")
+    lists = lists.select("rep", "n", "comp", F.expr(f"transform(head, (x, i) -> struct(x.df AS df, x.h AS h, i < {short} AS s, n - i AS u))").alias("head"))
+    rare = F.expr(f"transform(filter(head, x -> x.df > 1 AND x.df <= {RARE}), x -> struct(x.h AS sig, x.s AS s, x.u AS u))")
     lists = lists.select("rep", "n", "comp", rare.alias("rare"), F.expr(f"filter(head, x -> x.df > {RARE})").alias("often"))
     pairs = ("flatten(transform(often, (x, i) -> transform(slice(often, i + 2, size(often)), "
-             "y -> struct(xxhash64(least(x.h, y.h), greatest(x.h, y.h)) AS sig, y.s AS s))))")
-    return lists.select("rep", "n", "comp", F.explode(F.concat("rare", F.expr(pairs))).alias("e")).select("rep", "n", "comp", "e.sig", "e.s")
+             "y -> struct(xxhash64(least(x.h, y.h), greatest(x.h, y.h)) AS sig, y.s AS s, y.u + 1 AS u))))")
+    return lists.select("rep", "n", "comp", F.explode(F.concat("rare", F.expr(pairs))).alias("e")).select("rep", "n", "comp", "e.sig", "e.s", "e.u")
 
 
 def _mixed(rows: DataFrame, parts: DataFrame) -> DataFrame:
@@ -151,9 +152,9 @@ def _cross(rows: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) of one sig in different components whose sizes allow a link.
 
     Never by broadcast: exploded rows have no size estimate to trust."""
-    x = rows.where("s").select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
-    y = rows.select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
-    ok = f"(na < nb OR (na = nb AND a < b)) AND ca <> cb AND 100 * na >= {percent} * nb"
+    x = rows.where("s").select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("u").alias("ua"))
+    y = rows.select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("u").alias("ub"))
+    ok = f"(na < nb OR (na = nb AND a < b)) AND ca <> cb AND 100 * na >= {percent} * nb AND {100 + percent} * least(ua, ub) >= {percent} * (na + nb)"
     return x.join(y.hint("merge"), "sig").where(ok).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
 
 
