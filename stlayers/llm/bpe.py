@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from ..functions.shipping import ship_package
 from .common import pieces_of, table
 
-LONG, LEAF, CACHE, CACHED_CHARS = 2000, 1024, 90_000, 32
+LONG, LEAF, CACHE, CACHED_CHARS = 2000, 1024, 40_000, 32
 CHUNK = re.compile("[^ \t\n\r\x0b\x0c]+").findall
 # In texts of these characters alone (no apostrophes, no special tokens) the splitter cuts wherever letters, digits
 # and symbols meet, so that lower-case units, of which there are far fewer than chunks, can be kept instead.
@@ -217,7 +217,7 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[
         enc = encoder(tokenizer or default_tokenizer(), long, leaf)
         for batch in batches:
             at = 0
-            for texts in pieces_of(batch.column(len(keep)).to_pylist()):
+            for texts in pieces_of(batch.column(len(keep)).to_pylist(), 1 << 20):
                 got = list(enc.batch(texts))
                 part = batch.slice(at, len(texts))
                 at += len(texts)
