@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import uuid
 from collections.abc import Callable
 from functools import reduce
 
@@ -10,6 +11,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.types import Interval, Rect, overlaps, t_us
+from ..plans.config import derived_folder
 from ..plans.planner import touching
 from .index import StIndex
 from .range_query import execute, plan_range
@@ -63,25 +65,31 @@ def knn_join(r: DataFrame, s: DataFrame, k: int, dt: int | None = None, r_id: st
     """(r_id, s_id, d2, rank): for each r the k nearest of s, within dt microseconds where given.
 
     Rounds of a distance join; rows of r with k partners inside the radius are settled, the others go on with twice the
-    radius, until it spans both sides' extent.
+    radius, until it spans both sides' extent. Each round is written down, so that plans do not grow with the rounds.
     """
+    home = f"{derived_folder(r.sparkSession)}/knn-{uuid.uuid4().hex}"
+
+    def written(df: DataFrame, name: str) -> DataFrame:
+        df.write.parquet(f"{home}/{name}")
+        return df.sparkSession.read.schema(df.schema).parquet(f"{home}/{name}")
+
     ends = r.select("x", "y").union(s.select("x", "y")).agg(F.min("x").alias("a"), F.max("x").alias("b"), F.min("y").alias("c"), F.max("y").alias("d")).first()
     reach = 0.0 if ends["a"] is None else math.hypot(ends["b"] - ends["a"], ends["d"] - ends["c"])
-    todo, radius, out = r.select(F.col(r_id).alias("id"), "x", "y", "t"), start, []
-    right = s.select(F.col(s_id).alias("id"), "x", "y", "t")
-    for _ in range(rounds):
+    todo, radius, out = written(r.select(F.col(r_id).alias("id"), "x", "y", "t"), "left"), start, []
+    right = written(s.select(F.col(s_id).alias("id"), "x", "y", "t"), "right")
+    for turn in range(rounds):
         whole = radius >= reach
         pairs = st_join(todo, right, radius, dt).select(
             F.col("r_id").alias("r"), F.col("s_id").alias("s"),
             ((F.col("r_x") - F.col("s_x")) * (F.col("r_x") - F.col("s_x")) + (F.col("r_y") - F.col("s_y")) * (F.col("r_y") - F.col("s_y"))).alias("d2"))
         by = Window.partitionBy("r").orderBy("d2", "s")
         top = pairs.withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= k)
-        top = top.withColumn("have", F.count(F.lit(1)).over(Window.partitionBy("r"))).cache()
+        top = written(top.withColumn("have", F.count(F.lit(1)).over(Window.partitionBy("r"))), f"top-{turn}")
         done = top if whole else top.where(F.col("have") == k)
         out.append(done.select("r", "s", "d2", "rank"))
         if whole:
             break
-        todo = todo.join(done.select(F.col("r").alias("id")).distinct(), "id", "left_anti").cache()
+        todo = written(todo.join(done.select(F.col("r").alias("id")).distinct(), "id", "left_anti"), f"todo-{turn}")
         if todo.limit(1).count() == 0:
             break
         radius *= 2

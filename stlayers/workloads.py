@@ -309,6 +309,14 @@ def join_boxes(spark, sf):
     return sj.st_join_boxes(day, day, 50.0, DAY // 4).where("r_oid < s_oid").select("r_oid", "r_day", "s_oid", "s_day")
 
 
+@query("join_boxes_all", f"SELECT a.oid AS r_oid, a.day AS r_day, b.oid AS s_oid, b.day AS s_day FROM {C.BOXES_SQL} a, {C.BOXES_SQL} b "
+       "WHERE a.oid < b.oid AND a.x1 <= b.x2 AND b.x1 <= a.x2 AND a.y1 <= b.y2 AND b.y1 <= a.y2 AND a.t1 <= b.t2 AND b.t1 <= a.t2")
+def join_boxes_all(spark, sf):
+    """Every day's boxes; join_boxes is the same join of one day."""
+    boxes = C.boxes(spark, sf)
+    return sj.st_join_boxes(boxes, boxes, 50.0, DAY // 4).where("r_oid < s_oid").select("r_oid", "r_day", "s_oid", "s_day")
+
+
 @query("join_three_axes", "SELECT a.vec_id AS r_id, b.vec_id AS s_id FROM embeddings a, embeddings b WHERE a.vec_id < b.vec_id AND "
        + " + ".join(f"(CAST(a.embedding[{i}] AS DOUBLE) - CAST(b.embedding[{i}] AS DOUBLE)) * (CAST(a.embedding[{i}] AS DOUBLE) - CAST(b.embedding[{i}] AS DOUBLE))" for i in (1, 2, 3)) + " <= 0.05 * 0.05")
 def join_three_axes(spark, sf):
@@ -351,6 +359,15 @@ def knn_join_ev(spark, sf):
     return named_ops.knn_join(days.where("event_type = 'error'"), days.where("event_type = 'purchase'"), 3, start=4.0).select("r_id", "s_id", "d2")
 
 
+@query("knn_join_week_ev", f"""SELECT a.id AS r_id, b.id AS s_id, (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) AS d2
+ FROM {C.EV_SQL} a, {C.EV_SQL} b WHERE a.event_type = 'error' AND b.event_type = 'purchase' AND {WEEK_SQL.replace('t >', 'a.t >').replace('t <', 'a.t <')} AND {WEEK_SQL.replace('t >', 'b.t >').replace('t <', 'b.t <')}
+ QUALIFY row_number() OVER (PARTITION BY a.id ORDER BY d2, b.id) <= 3""")
+def knn_join_week_ev(spark, sf):
+    """The week of knn_ev and rnn_ev; knn_join_ev is the same join of two days."""
+    week = rq.range_query(index_of(spark, sf, "ev"), None, W["W1"][2])
+    return named_ops.knn_join(week.where("event_type = 'error'"), week.where("event_type = 'purchase'"), 3, start=4.0).select("r_id", "s_id", "d2")
+
+
 @query("rnn_ev", f"""WITH p AS (SELECT id, x, y, (x - 35.0::DOUBLE) * (x - 35.0::DOUBLE) + (y - 50.0::DOUBLE) * (y - 50.0::DOUBLE) AS d2 FROM {C.EV_SQL} WHERE {WEEK_SQL})
  SELECT id, d2 FROM p WHERE NOT EXISTS (SELECT 1 FROM p o WHERE o.id <> p.id AND (p.x - o.x) * (p.x - o.x) + (p.y - o.y) * (p.y - o.y) < p.d2)""")
 def rnn_ev(spark, sf):

@@ -154,3 +154,24 @@ def test_area_crossings(spark, tmp_path):
     stream = live.area_crossings(spark.readStream.schema(df.schema).parquet(str(tmp_path / "in")), Rect(4, 4, 6, 6))
     stream.writeStream.format("memory").queryName("crossings").outputMode("append").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start().awaitTermination()
     assert sorted((r["oid"], r["event"]) for r in spark.table("crossings").collect()) == [(1, "enter"), (1, "leave"), (2, "enter")]
+
+
+def test_registered_box_join_takes_every_day(spark, sf):
+    from stlayers import workloads
+
+    boxes = C.boxes(spark, sf).collect()
+    want = sorted((a.oid, a.day, b.oid, b.day) for a in boxes for b in boxes if a.oid < b.oid and a.x1 <= b.x2 and b.x1 <= a.x2
+                  and a.y1 <= b.y2 and b.y1 <= a.y2 and a.t1 <= b.t2 and b.t1 <= a.t2)
+    assert sorted(map(tuple, workloads.QUERIES["join_boxes_all"](spark, sf).collect())) == want
+    assert len({r[1] for r in want}) == 30
+
+
+def test_registered_neighbour_join_takes_the_week(spark, sf):
+    from stlayers import workloads
+
+    week = C.ev(spark, sf).where(Interval("2024-01-10", "2024-01-17").contains()).collect()
+    want = []
+    for a in (e for e in week if e.event_type == "error"):
+        near = sorted(((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y), b.id) for b in week if b.event_type == "purchase")
+        want += [(a.id, i, d2) for d2, i in near[:3]]
+    assert sorted(map(tuple, workloads.QUERIES["knn_join_week_ev"](spark, sf).collect())) == sorted(want)
