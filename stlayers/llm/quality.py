@@ -2,7 +2,9 @@
 
 Each document is measured once, in its own row; the measures (not the texts) are written down, failures are
 summed by host, a beta prior is fitted to the hosts' rates by moments, and a host whose shrunken rate passes
-the limit loses its documents. The host table joins back as an equi-join that AQE may broadcast or split.
+the limit loses its documents. In op10_quality_rules hosts of every size are judged, small ones by the prior alone;
+host_verdicts and quality_report have a parameter, min_docs, below which a host gets no verdict (20 unless given).
+The host table joins back as an equi-join that AQE may broadcast or split.
 
 Defined cases: null or empty text has no words and fails the word minimum; a null host gets no verdict; hosts
 whose rates do not vary give no prior and no verdict; repeated rows count as often as they appear; an empty
@@ -102,7 +104,7 @@ def url_host(url: Column) -> Column:
 
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", F.col("source").alias("_q_host"))
-    return quality_report(docs, F.col("_q_host")).select(
+    return quality_report(docs, F.col("_q_host"), min_docs=1).select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"
     )
 

@@ -370,6 +370,14 @@ def test_host_verdicts(spark):
     assert quality.quality_report(docs.limit(0), F.col("url")).count() == 0
 
 
+def test_small_hosts_are_judged_by_the_prior(spark, tmp_path):
+    good, bad = "clean words that do not repeat at all in this short text " + "and more", "spam " * 40
+    rows = [(i, good, "fine") for i in range(60)] + [(100 + i, bad if i % 20 else good, "bad") for i in range(60)] + [(200 + i, bad if i < 15 else good, "tail") for i in range(19)]
+    spark.createDataFrame(rows, "doc_id long, text string, source string").write.parquet(str(tmp_path / "documents.parquet"))
+    kept = {r["doc_id"] for r in quality.op10_quality_rules(spark, str(tmp_path)).where("kept").collect()}
+    assert kept == set(range(60))
+
+
 def test_hosts_of_addresses(spark):
     df = spark.createDataFrame([("https://A.Example/x?y",), (None,)], "url string")
     assert [r[0] for r in df.select(quality.url_host(F.col("url"))).collect()] == ["a.example", None]
