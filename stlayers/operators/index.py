@@ -1,6 +1,6 @@
 """The layered index: every layer holds all records, cut into time slices and each slice into cells.
 
-On disk:  <dest>/config.json, slices.json;  cells/layer=*/batch=*  (tiles);  data/layer=*/batch=*/slice_id=*/cell_id=*;
+On disk:  <dest>/config.json, slices.json, retained.json (where retention took slices);  cells/layer=*/batch=*  (tiles);  data/layer=*/batch=*/slice_id=*/cell_id=*;
 manifest/layer=*/batch=*  (one row per partition and batch);  rejects/batch=*.
 Files are written before the manifest rows that name them, and a batch that is written again replaces itself.
 """
@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from ..functions.types import t_us
 from ..plans.config import IndexConfig
 from ..plans.sampling import POINT_BYTES, block_budget, draw_sample, input_bytes, time_histogram
-from ..plans.slicing import FAR, Slice, calendar_id, calendar_span, merge_slices, slice_by_data, slice_id_of
+from ..plans.slicing import FAR, Slice, calendar_id, calendar_span, merge_slices, retained_from, slice_by_data, slice_id_of
 from ..plans.spatial import assign_cells, bulk_load
 from ..sources.loader import split_rejects
 
@@ -88,8 +88,18 @@ class StIndex:
             return next((s.lo, s.hi) for s in self.slices[layer] if s.slice_id == slice_id)
         return calendar_span(layer, slice_id)
 
+    def retained(self) -> dict[str, int]:
+        """Layers that retention has cut, and where each begins now."""
+        path = f"{self.dest}/retained.json"
+        return json.loads(read_text(self.spark, path)) if exists(self.spark, path) else {}
+
+    def holder(self, since: int = -FAR) -> str:
+        """The finest layer that holds everything from `since` on; failing that, the one that reaches back furthest."""
+        begins = self.retained()
+        return min(self.layers, key=lambda x: max(since, begins.get(x, -FAR)))
+
     def max_time(self) -> int:
-        return self.manifest.where(F.col("layer") == self.layers[0]).agg(F.max("t_max")).first()[0]
+        return self.manifest.where(F.col("layer") == self.holder()).agg(F.max("t_max")).first()[0]
 
     # Shorthands; the work is in the other modules.
     def filter_overlaps(self, rect=None, interval=None, **kw) -> DataFrame:
@@ -175,6 +185,7 @@ def build_index(df: DataFrame, dest: str, config: IndexConfig = IndexConfig(), t
     kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
     write_text(spark, f"{dest}/config.json", config.dumps())
     write_text(spark, f"{dest}/slices.json", json.dumps({"schema": kept, "slices": {k: [(s.slice_id, s.lo, s.hi, s.n_hat) for s in v] for k, v in slices.items()}}))
+    remove(spark, f"{dest}/retained.json")
     index = StIndex(spark, dest)
     for layer in config.layers:  # each layer is loaded anew from the sample, over its own slices
         tiles = bulk_load(sample.withColumn("slice_id", slice_column(layer, slices.get(layer))), config.spatial, row_share, config.max_depth)
@@ -259,7 +270,13 @@ def drop_layer(index: StIndex, layer: str) -> StIndex:
 
 
 def drop_slices(index: StIndex, layer: str, before: int) -> int:
-    """Retention: removes the slices of one layer that end by `before` (microseconds); returns how many partitions went."""
+    """Retention: removes the slices of one layer that end by `before` (microseconds); returns how many partitions went.
+
+    What the layer still holds is recorded first, so that queries take the rest from layers that hold it.
+    """
+    begins = index.retained()
+    begins[layer] = max(begins.get(layer, -FAR), retained_from(layer, index.slices.get(layer), before))
+    write_text(index.spark, f"{index.dest}/retained.json", json.dumps(begins))
     gone = [s for s in (r["slice_id"] for r in index.manifest.where(F.col("layer") == layer).select("slice_id").distinct().collect()) if index.span(layer, s)[1] <= before]
     batches = [r["batch"] for r in index.manifest.where(F.col("layer") == layer).select("batch").distinct().collect()]
     n = 0

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from ..functions.types import Interval, Rect, overlaps, t_us
 from ..plans.config import derived_folder
 from ..plans.planner import touching
+from ..plans.slicing import FAR
 from .index import StIndex
 from .range_query import execute, plan_range
 from .st_join import st_join
@@ -32,7 +33,7 @@ def knn(index: StIndex, x: float, y: float, k: int, interval: Interval | None =
     Cells in order of their least distance are read until they hold k hits; the k-th distance then bounds which other
     cells can matter, and one more read settles the answer. time_weight adds (weight * seconds from `at`) squared.
     """
-    layer = index.layers[0]
+    layer = index.holder(-FAR if interval is None else interval.half_open[0])
     dx, dy = F.col("x") - float(x), F.col("y") - float(y)
     d2 = dx * dx + dy * dy
     if time_weight:

@@ -16,9 +16,10 @@ from .index import StIndex
 def plan_range(index: StIndex, rect: Rect | None, interval: Interval | None, strategy: str = "greedy", **kw) -> CoverPlan:
     c = index.config
     layers = index.layers
-    only = (strategy.split(":", 1)[1],) if strategy.startswith("level:") else layers
-    found = candidates(index, rect, interval, only)
-    return cover(found, layers, interval, strategy, kw.get("tau", c.tau), kw.get("alpha", c.alpha), kw.get("beta", c.beta))
+    begins = index.retained()
+    only = (strategy.split(":", 1)[1],) if strategy.startswith("level:") and not begins else layers
+    found = [s for s in candidates(index, rect, interval, only) if s.lo >= begins.get(s.layer, -FAR)]
+    return cover(found, layers, interval, strategy, kw.get("tau", c.tau), kw.get("alpha", c.alpha), kw.get("beta", c.beta), begins)
 
 
 def plan_files(index: StIndex, plan: CoverPlan, rect: Rect | None, interval: Interval | None) -> dict[str, list[str]]:
@@ -66,7 +67,7 @@ def range_query(index: StIndex, rect: Rect | None = None, interval: Interval | N
 
 def range_query_pruned(index: StIndex, rect: Rect | None, interval: Interval | None, layer: str | None = None) -> DataFrame:
     """The same rows without a driver trip: the layer joins its filtered manifest, which prunes partitions at run time."""
-    layer = layer or index.layers[0]
+    layer = layer or index.holder(-FAR if interval is None else interval.half_open[0])
     met = touching(index.manifest.where(F.col("layer") == layer), rect, interval).select("slice_id", "cell_id", "batch").distinct()
     data = index.layer(layer)
     return data.join(met, ["slice_id", "cell_id", "batch"], "left_semi").where(overlaps("x", "y", "t", rect, interval)).drop("slice_id", "cell_id", "batch")
@@ -77,7 +78,7 @@ def range_query_batch(index: StIndex, queries: DataFrame, layer: str | None = No
 
     Queries meet partitions first, then records meet their partition's queries by an equi-join.
     """
-    layer = layer or index.layers[0]
+    layer = layer or index.holder()
     m = index.manifest.where(F.col("layer") == layer).select("slice_id", "cell_id", "batch", "x_min", "x_max", "y_min", "y_max", "t_min", "t_max")
     q = queries.select("query_id", "x1", "y1", "x2", "y2", "t1", "t2",
                        F.timestamp_diff("MICROSECOND", F.lit("1970-01-01").cast("timestamp_ntz"), "t1").alias("u1"),

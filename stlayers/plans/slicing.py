@@ -41,6 +41,18 @@ def calendar_span(unit: str, slice_id: int) -> tuple[int, int]:
     return micros(lo), micros(hi)
 
 
+def retained_from(unit: str, slices: list[Slice] | None, before: int) -> int:
+    """Where a layer begins once its slices that end by `before` are gone; -FAR where none ends by then."""
+    if slices is not None:
+        return max((s.hi for s in slices if s.hi <= before), default=-FAR)
+    from datetime import timedelta
+
+    day = moment(before).replace(hour=0, minute=0, second=0, microsecond=0)
+    if unit == "week":
+        return micros(day - timedelta(days=day.weekday()))
+    return micros(day.replace(day=1 if unit in ("month", "year") else day.day, month=1 if unit == "year" else day.month))
+
+
 def slice_by_time(histogram: DataFrame, every: str | None = None, n_slices: int | None = None) -> list[Slice]:
     """Equal spans: a calendar unit, or n equal parts from the first to the last instant (whose rims are open)."""
     if every:

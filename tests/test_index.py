@@ -157,6 +157,23 @@ def test_append_is_idempotent_and_equal_to_one_build(events, tmp_path):
     assert drop_slices(smaller, "week", WEEK.t1) > 0
 
 
+def test_dropped_slices_are_answered_by_other_layers(events, tmp_path):
+    from stlayers.operators import named_ops
+
+    config = IndexConfig(block_rows=200, sample_ratio=1.0, resolutions=("day", "week", "month"))
+    index = build_index(events, str(tmp_path / "i"), config)
+    spans = [(RECT, WEEK), (None, Interval("2024-01-03", "2024-01-25")), (RECT, None)]
+    want = [ids(events.where(overlaps("x", "y", "t", r, i))) for r, i in spans]
+    for layer, before in (("day", "2024-01-15"), ("week", "2024-01-12")):
+        assert drop_slices(index, layer, Interval(before, before).t1) > 0
+        for (rect, iv), rows in zip(spans, want):
+            for strategy in ("greedy", "optimal", "single", "level:day", "level:week", "level:month"):
+                assert ids(range_query(index, rect, iv, strategy)) == rows, (layer, strategy)
+            assert ids(range_query_pruned(index, rect, iv)) == rows
+            assert named_ops.agg_range(index, rect, iv).first()["n"] == len(rows)
+    assert len(named_ops.knn(index, 35, 50, 10_000, WEEK).collect()) == events.where(WEEK.contains()).count()
+
+
 def test_sample_repeats_and_honours_the_cap(events):
     a, b = draw_sample(events, 0.3), draw_sample(events.repartition(7), 0.3)
     assert a.exceptAll(b).count() == 0 and abs(a.count() - 300) < 4 * math.sqrt(300 * 0.7)
