@@ -30,6 +30,7 @@ from .common import durable, hash_order, table
 from .components import connected_components
 
 TRAIN, PER_LIST, MAX_LISTS = 20_000, 1500, 1024
+MAX_DIMS = 64
 SUBSPACES, CODEWORDS = 8, 32
 BLOCK, QUERIES_AT_ONCE = 4096, 256
 
@@ -146,7 +147,9 @@ def near_copies(vectors: DataFrame, cosine: float = 0.93) -> DataFrame:
     reps = rows.where("usable").groupBy("h1", "h2").agg(
         F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("many"), F.first("label").alias("label"), F.first("embedding").alias("vec"))
     reps = durable(reps.withColumn("dim", F.size("vec")), "reps")
-    dims = {r["dim"]: r["n"] for r in reps.groupBy("dim").agg(F.count(F.lit(1)).alias("n")).limit(64).collect()}
+    dims = {r["dim"]: r["n"] for r in reps.groupBy("dim").agg(F.count(F.lit(1)).alias("n")).limit(MAX_DIMS + 1).collect()}
+    if len(dims) > MAX_DIMS:
+        raise ValueError(f"vectors of more than {MAX_DIMS} different lengths")
     links = None
     for dim, n in sorted(dims.items()):  # one length, in any sound table
         found = _links(reps.where(F.col("dim") == dim).select("rep", "many", "label", "vec"), n, cosine)

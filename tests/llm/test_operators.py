@@ -159,6 +159,12 @@ def test_embedding_links_equal_brute_force(spark, monkeypatch):
     assert embedding_dedup.near_copies(df.limit(0)).count() == 0
 
 
+def test_too_many_vector_lengths_are_an_error(spark):
+    df = spark.createDataFrame([(n, [1.0] * n, 1) for n in range(1, 66)], "vec_id long, embedding array<float>, label int")
+    with pytest.raises(ValueError, match="lengths"):
+        embedding_dedup.near_copies(df)
+
+
 # Toxicity
 
 
