@@ -70,7 +70,12 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """(doc_id, n_shingles, component_id) for every row of docs(doc_id, text)."""
+    """(doc_id, n_shingles, component_id) for every row of docs(doc_id, text).
+
+    percent must be over 50: only then do two different sets that link share two tokens, on which the index rests.
+    """
+    if percent <= 50:
+        raise ValueError(f"percent must be over 50, not {percent}")
     docs = docs.select("doc_id", "text")
     sets = shingle_sets(docs, k)
     key = F.xxhash64(F.sort_array("hs"))

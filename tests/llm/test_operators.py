@@ -278,6 +278,12 @@ def test_classes_equal_brute_force(spark, monkeypatch, rare):
     assert got == brute_classes(rows, 4, 85)
 
 
+def test_links_on_one_token_are_refused(make):
+    for run in (jaccard.jaccard_classes, jaccard.keep_representatives):
+        with pytest.raises(ValueError, match="percent"):
+            run(make(["a", "a b"]), 1, 50)
+
+
 def test_representatives(make):
     docs = make(ODD)
     left = jaccard.keep_representatives(docs)
