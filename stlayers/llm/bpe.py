@@ -12,7 +12,7 @@ Leaves of one word are independent of each other; documents are the unit that ta
 
 Defined cases: null or empty text has no tokens and decodes to the empty string; special tokens spelled in a
 text are matched as the library matches them; repeated rows give repeated results; an empty table gives an
-empty result; other columns are not read (encode_documents passes them through in `keep`).
+empty result; other columns are not read (encode_documents passes them through in `keep`, whatever their names).
 """
 
 from __future__ import annotations
@@ -23,15 +23,19 @@ import json
 import os
 import re
 from functools import lru_cache
+from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import pieces_of, table
+from .common import table, text_pieces
 
-LONG, LEAF, CACHE, CACHED_CHARS = 2000, 1024, 40_000, 32
+LONG, LEAF = 2000, 1024
+CACHE_BYTES, ENTRY_BYTES = 64 << 20, 360  # of one generation of the cache; of an entry beside its characters
+TOGETHER, CUT = 256, "\n"  # units encoded as one text; what is put behind a word's last token to cut there
 CHUNK = re.compile("[^ \t\n\r\x0b\x0c]+").findall
 # In texts of these characters alone (no apostrophes, no special tokens) the splitter cuts wherever letters, digits
 # and symbols meet, so that lower-case units, of which there are far fewer than chunks, can be kept instead.
@@ -116,7 +120,7 @@ class Merges:
 
 
 class Encoder:
-    def __init__(self, path: str, long: int = LONG, leaf: int = LEAF):
+    def __init__(self, path: str, long: int = LONG, leaf: int = LEAF, cache_bytes: int = CACHE_BYTES):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one task, one core
         from tokenizers import Tokenizer
 
@@ -124,11 +128,15 @@ class Encoder:
         self.tok.no_truncation()
         self.tok.no_padding()
         self.merges = Merges(path)
-        self.long, self.leaf = long, leaf
+        self.long, self.leaf, self.cache_bytes = long, leaf, cache_bytes
         self.special = {t.content: i for i, t in self.tok.get_added_tokens_decoder().items()}
-        self.young: dict[str, tuple[int, str, str]] = {}
-        self.old: dict[str, tuple[int, str, str]] = {}
+        self.young: tuple[dict[str, str], dict[str, str]] = {}, {}  # ids as text and decoded text by chunk
+        self.old: tuple[dict[str, str], dict[str, str]] = {}, {}
+        self.young_bytes = 0
         self.names = [self.tok.id_to_token(i) for i in range(self.tok.get_vocab_size(True))]
+        end = self.merges.end
+        mark = [CUT if end and name.endswith(end) else "" for name in self.names]
+        self.marked = [f"{i}{m}" for i, m in enumerate(mark)], [f"{name}{m}" for name, m in zip(self.names, mark)]
 
     def long_chunk(self, chunk: str) -> list[int]:
         found: list[int] = []
@@ -141,92 +149,116 @@ class Encoder:
                     found += self.merges.encode(word, self.leaf)
         return found
 
-    def _entry(self, ids: list[int]) -> tuple[int, str, str]:
-        """Without a decoder, the library's decode joins the tokens by spaces."""
+    def _entry(self, ids: list[int]) -> tuple[str, str]:
+        """The ids as text, and the decoded text. Without a decoder, the library's decode joins the tokens by spaces."""
         text = " ".join([self.names[i] for i in ids]) if self.tok.decoder is None else self.tok.decode(ids, skip_special_tokens=False)
-        return len(ids), " ".join(map(str, ids)), text
-
-    def learn(self, chunks: set[str]) -> dict[str, tuple[int, str, str]]:
-        """Entries for the chunks of one batch. Short ones go to the younger of two generations of the cache; when it
-        is full it becomes the older one, and what is asked for again moves back."""
-        young, old = self.young, self.old
-        out: dict[str, tuple[int, str, str]] = {}
-        new = []
-        for c in chunks:
-            e = young.get(c) or old.get(c)
-            if e is None:
-                new.append(c)
-            else:
-                out[c] = young[c] = e
+        return " ".join(map(str, ids)), text
+
+    def _units(self, units: list[str]) -> bool:
+        """Learns units, which are one word of the splitter each: many are encoded as one text and the results are cut at
+        the tokens that end a word. False if that can't be."""
+        if not self.merges.end or self.tok.decoder is not None:
+            return False
+        for at in range(0, len(units), 16 * TOGETHER):
+            part = units[at : at + 16 * TOGETHER]
+            got = self.tok.encode_batch_fast([" ".join(part[i : i + TOGETHER]) for i in range(0, len(part), TOGETHER)], add_special_tokens=False)
+            ids = list(chain.from_iterable(e.ids for e in got))
+            for kept, names in zip(self.young, self.marked):
+                joined = " ".join([names[i] for i in ids])
+                cut = joined.removesuffix(CUT).split(CUT + " ")
+                if len(cut) != len(part):
+                    return False
+                kept.update(zip(part, cut))
+                self.young_bytes += len(joined)
+        return True
+
+    def learn(self, chunks: set[str], units: bool) -> None:
+        """Puts all chunks into the younger of two generations of the cache; when it is full it becomes the older one, and
+        what is asked for again moves back."""
+        new = chunks - self.young[0].keys()
+        self.young_bytes += sum(map(len, new)) + ENTRY_BYTES * len(new)
+        back = new & self.old[0].keys()
+        for young, old in zip(self.young, self.old):
+            moved = [old[c] for c in back]
+            young.update(zip(back, moved))
+            self.young_bytes += sum(map(len, moved))
+        new = list(new - back)
         short = [c for c in new if len(c) <= self.long]
-        for at in range(0, len(short), 4096):
-            part = short[at : at + 4096]
-            for c, e in zip(part, self.tok.encode_batch_fast(part, add_special_tokens=False)):
-                out[c] = self._entry(e.ids)
-                if len(c) <= CACHED_CHARS:
-                    young[c] = out[c]
-        out.update((c, self._entry(self.long_chunk(c))) for c in new if len(c) > self.long)
-        if len(young) > CACHE:
-            self.old, self.young = young, {}
-        return out
-
-    def split(self, text: str | None) -> list[str]:
-        if not text:
-            return []
-        if PLAIN(text) and "<|" not in text:
-            return UNIT(text.lower())
-        return CHUNK(text)
+        if not (units and self._units(short)):
+            for at in range(0, len(short), 4096):
+                part = short[at : at + 4096]
+                for c, e in zip(part, self.tok.encode_batch_fast(part, add_special_tokens=False)):
+                    self._keep(c, self._entry(e.ids))
+        for c in new:
+            if len(c) > self.long:
+                self._keep(c, self._entry(self.long_chunk(c)))
+
+    def _keep(self, chunk: str, entry: tuple[str, str]) -> None:
+        for young, x in zip(self.young, entry):
+            young[chunk] = x
+            self.young_bytes += len(x)
 
     def batch(self, texts: list[str | None]):
         """(number of tokens, ids as text, decoded text) for each text."""
-        split = [self.split(t) for t in texts]
-        get = self.learn(set().union(*split)).__getitem__ if split else None
-        for chunks in split:
-            n, ids, text = zip(*map(get, chunks)) if chunks else ((), (), ())
-            if 0 in n:
-                n, ids, text = zip(*[e for e in zip(n, ids, text) if e[0]] or [(0, "", "")])
-            yield sum(n), " ".join(ids), " ".join(text)
+        plain = [bool(t) and PLAIN(t) is not None and "<|" not in t for t in texts]
+        split = [UNIT(t.lower()) if p else CHUNK(t) if t else [] for t, p in zip(texts, plain)]
+        for kind in (True, False):
+            self.learn(set().union(*[s for s, p in zip(split, plain) if p == kind]), kind)
+        ids_of, text_of = (young.__getitem__ for young in self.young)
+        if self.young_bytes > self.cache_bytes:
+            self.old, self.young, self.young_bytes = self.young, ({}, {}), 0
+        for chunks, p in zip(split, plain):
+            ids, text = map(ids_of, chunks), map(text_of, chunks)
+            if not p:  # the normaliser empties some chunks
+                ids, text = filter(None, ids), filter(None, text)
+            ids = " ".join(ids)
+            yield ids.count(" ") + 1 if ids else 0, ids, " ".join(text)
 
 
 @lru_cache(maxsize=2)
-def encoder(path: str, long: int = LONG, leaf: int = LEAF) -> Encoder:
-    return Encoder(path, long, leaf)
+def encoder(path: str, long: int = LONG, leaf: int = LEAF, cache_bytes: int = CACHE_BYTES) -> Encoder:
+    return Encoder(path, long, leaf, cache_bytes)
 
 
-def _digest(text: str) -> str:
-    return hashlib.sha256(text.encode()).hexdigest()
+def _digests(texts: list[str]) -> pa.Array:
+    return pa.array([hashlib.sha256(t.encode()).hexdigest() for t in texts], pa.string())
 
 
-#: What encode_documents can give: Spark type, Arrow type, and the value from (ids as text, decoded text).
+def _id_lists(texts: list[str]) -> pa.Array:
+    flat = np.fromstring(" ".join(texts), dtype=np.int32, sep=" ")
+    ends = np.cumsum([0, *(t.count(" ") + 1 if t else 0 for t in texts)]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))
+
+
+#: What encode_documents can give: Spark type, and the column from all rows' (ids as text, decoded text).
 OUTPUTS = {
-    "ids": ("array<int>", pa.list_(pa.int32()), lambda ids, text: [int(x) for x in ids.split()]),
-    "decoded": ("string", pa.string(), lambda ids, text: text),
-    "ids_sha256": ("string", pa.string(), lambda ids, text: _digest(ids)),
-    "decoded_sha256": ("string", pa.string(), lambda ids, text: _digest(text)),
+    "ids": ("array<int>", lambda ids, texts: _id_lists(ids)),
+    "decoded": ("string", lambda ids, texts: pa.array(texts, pa.string())),
+    "ids_sha256": ("string", lambda ids, texts: _digests(ids)),
+    "decoded_sha256": ("string", lambda ids, texts: _digests(texts)),
 }
 
 
 def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[str, ...] = ("doc_id",),
-                     outputs: tuple[str, ...] = ("ids", "decoded"), long: int = LONG, leaf: int = LEAF) -> DataFrame:
+                     outputs: tuple[str, ...] = ("ids", "decoded"), long: int = LONG, leaf: int = LEAF,
+                     cache_bytes: int = CACHE_BYTES) -> DataFrame:
     """The columns in `keep`, then n_tokens and `outputs`, for every row of docs.
 
     tokenizer: the vocabulary file, at the same path on every executor; None takes the installed public one.
+    cache_bytes: about the memory of one of the two generations of a worker's cache.
     """
 
     def run(batches):
-        enc = encoder(tokenizer or default_tokenizer(), long, leaf)
+        enc = encoder(tokenizer or default_tokenizer(), long, leaf, cache_bytes)
         for batch in batches:
-            at = 0
-            for texts in pieces_of(batch.column(len(keep)).to_pylist(), 1 << 20):
-                got = list(enc.batch(texts))
-                part = batch.slice(at, len(texts))
-                at += len(texts)
-                made = [pa.array([OUTPUTS[o][2](ids, text) for _, ids, text in got], OUTPUTS[o][1]) for o in outputs]
-                yield pa.record_batch([*part.columns[: len(keep)], pa.array([n for n, _, _ in got], pa.int64()), *made],
-                                      names=[*keep, "n_tokens", *outputs])
+            for at, texts in text_pieces(batch.column(len(keep)), 1 << 20):
+                n, ids, decoded = zip(*enc.batch(texts))
+                made = [OUTPUTS[o][1](ids, decoded) for o in outputs]
+                yield pa.RecordBatch.from_arrays([*batch.slice(at, len(texts)).columns[: len(keep)], pa.array(n, pa.int64()), *made],
+                                                 names=[*keep, "n_tokens", *outputs])
 
     ship_package(docs.sparkSession)
-    rows = docs.select(*keep, F.col("text").alias("_bpe_text"))
+    rows = docs.select(*[F.col(f"`{c}`") for c in keep], F.col("text").alias("_bpe_text"))
     types = [f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[: len(keep)]]
     return rows.mapInArrow(run, ", ".join([*types, "n_tokens long", *(f"{o} {OUTPUTS[o][0]}" for o in outputs)]))
 

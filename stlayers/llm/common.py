@@ -7,6 +7,8 @@ import tempfile
 import time
 import uuid
 
+import numpy as np
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -80,16 +82,15 @@ def release(spark: SparkSession) -> None:
         time.sleep(0.5)
 
 
-def pieces_of(texts: list, chars: int = 1 << 22):
-    """Runs of consecutive texts of about so many characters, so that a batch of long texts is not held in pieces at once."""
-    lo, size = 0, 0
-    for i, t in enumerate(texts):
-        size += len(t or "")
-        if size >= chars:
-            yield texts[lo : i + 1]
-            lo, size = i + 1, 0
-    if lo < len(texts):
-        yield texts[lo:]
+def text_pieces(column, size: int = 1 << 22):
+    """(first row, texts) for runs of consecutive rows of an Arrow text column, of about `size` bytes each: a batch of long
+    texts is never held as Python strings at once."""
+    ends = np.concatenate([[0], np.cumsum(pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False), dtype=np.int64)])
+    lo, n = 0, len(column)
+    while lo < n:
+        hi = min(n, max(lo + 1, int(np.searchsorted(ends, ends[lo] + size, side="right")) - 1))
+        yield lo, column.slice(lo, hi - lo).to_pylist()
+        lo = hi
 
 
 def discard(df: DataFrame) -> None:

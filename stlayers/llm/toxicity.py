@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import durable, hash_order, held_out, pieces_of, table
+from .common import durable, hash_order, held_out, table, text_pieces
 
 BUCKETS = 1 << 18
 PREFIXES = (4, 5, 6, 7, 8)
@@ -173,10 +173,8 @@ def _scored(docs: DataFrame, model: dict | None, finish, schema):
     def run(batches):
         cache: dict = {}
         for batch in batches:
-            lo = 0
-            for texts in pieces_of(batch.column(at).to_pylist()):
+            for lo, texts in text_pieces(batch.column(at)):
                 yield finish(batch.slice(lo, len(texts)), score_texts(texts, sent.value, cache))
-                lo += len(texts)
 
     return docs.mapInArrow(run, schema)
 
