@@ -1,164 +1,411 @@
 """N-gram Jaccard join by token-combination prefixes.
 
-A document is its set of word n-grams, as 64-bit hashes, ordered by hash. With o the overlap a link needs and l the
-number of tokens to share, two linked sets share at least l tokens within their first n - o + l: the extended
-prefix.
-  1. Equal sets are one node. Prefix tokens are shuffled once; tokens of a single node are dropped, and so
-     are nodes that share fewer tokens with anybody than a link would need.
-  2. Star round: in each token's bucket a node meets the least node and the one that shares the largest part of its tokens, and it is verified against the
-     CENTRES that it met most often; links are joined to components. This only saves work later.
-  3. Nodes that share enough tokens with other components are ordered anew: token classes by exact frequency, rare
-     ones first. Their prefix is extended by one token; rare tokens index alone, frequent ones in combinations of two.
+A document is its set of word n-grams, as 64-bit hashes in order. With o the overlap a link needs and l a number of
+tokens, two linked sets share at least l tokens within their first n - o + l in any common order: the extended prefix.
+  1. Equal sets are one node. Each node's prefix in hash order is dealt by token; a node that shares fewer tokens with
+     other nodes there than a link would need leaves, which most do.
+  2. Star round, on FEW shared tokens of each node: it meets the least node and the one that shares the largest part of
+     its tokens, and is verified against the CENTRES met most often; links give components. This only saves work later.
+  3. Whole sets of what is left are dealt by token; tokens of a single component count as own, and a node whose other
+     tokens are too few for a link leaves. The rest are ordered by exact frequency, rare ones first. Rare tokens of the
+     prefix index alone. Frequent ones fall into classes by hash and index in combinations of two within a class; the
+     prefix is longer by the number of classes, so that two linked sets share two tokens of some class. Classes grow with
+     the set, so that its combinations grow in proportion to its length.
   4. Verification by exact set sizes; links of both rounds give the components.
-Pairs inside a component are never formed, so a group of n near copies costs n, not n squared, and every link
-between two components is found: the result is exact.
+Pairs inside a component are never formed, and every link between two components is found: the result is exact.
 
-Defined cases: null or empty text has no tokens and links with nothing; texts with fewer words than n are one
-token; a null doc_id has no component; rows that repeat a doc_id are taken for themselves and share its class;
-an empty table gives an empty result; other columns pass through keep_representatives untouched.
+Tokens travel packed: numpy arrays of one bucket of hash values in one row. Buckets grow in number with the tokens, so
+that each holds about BUCKET of them. A token that a batch of nodes holds often is settled in that batch and sends no
+more than SEEN rows to its bucket, so a hot token is nobody's bucket.
+
+Defined cases: null or empty text has no tokens and links with nothing; texts with fewer words than n are one token; a
+null doc_id has no component; rows that repeat a doc_id are taken for themselves and share its class; an empty table
+gives an empty result; other columns pass through keep_representatives untouched, whatever their names.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+import hashlib
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, discard, durable, release, table, words_of
+from ..functions.shipping import ship_package
+from .common import discard, durable, table, text_pieces
 from .components import connected_components
 
-CENTRES = 2
+CENTRES, FEW = 2, 8
 RARE = 64
-
-
-def _distinct_grams(w: Column, k: int) -> Column:
-    grams = F.transform(F.sequence(F.lit(0), F.size(w) - k), lambda i: F.xxhash64(*[F.get(w, i + j) for j in range(k)]))
-    return F.when(F.size(w) == 0, F.array().cast("array<bigint>")).when(F.size(w) < k, F.array(F.xxhash64(w))).otherwise(F.array_distinct(grams))
-
-
-def shingles(text: Column, k: int) -> Column:
-    """The distinct k-word hashes of a text. The words are bound once, as a lambda's argument, so that no rewrite
-    of the plan can put the splitting of the text inside the loop over its windows."""
-    return F.get(F.transform(F.array(words_of(ascii_lower(text))), lambda w: _distinct_grams(w, k)), 0)
-
-
-def shingle_sets(docs: DataFrame, k: int) -> DataFrame:
-    """(doc_id, hs): the distinct shingle hashes of each text."""
-    return docs.select("doc_id", shingles(F.col("text"), k).alias("hs"))
-
-
-def _ceil(percent: int, n: str) -> str:
-    return f"(({percent} * {n} + 99) div 100)"
-
-
-def _need(percent: int, n: str) -> str:
-    """Overlap that a set of n tokens needs, and l for it."""
-    o = _ceil(percent, n)
-    return f"least({o}, greatest(3L, {n} div 20L))"
-
-
-def _least_need(percent: int, n: str) -> str:
-    """l of the smallest set that may link with one of n tokens."""
-    return _need(percent, _ceil(percent, n))
+FLUSH, BUCKET, SEEN = 1 << 20, 1 << 18, 16
+CLASS = 32  # set sizes for each doubling of the classes of frequent tokens
+CHUNK = 1 << 22
+LONG_WORD = 1 << 12
+
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+_BLANK = np.zeros(256, dtype=bool)
+_BLANK[[9, 10, 11, 12, 13, 32]] = True
+_MASK = np.array([(1 << (8 * i)) - 1 for i in range(9)], dtype=np.uint64)
+_A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9)
+
+
+def _mix(h: np.ndarray) -> np.ndarray:
+    h = h ^ (h >> np.uint64(31))
+    h = h * _B
+    return h ^ (h >> np.uint64(29))
+
+
+def word_hashes(blobs: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """The hashes of the lower-cased words of all texts, and the number of words of each."""
+    data = _LOWER[np.frombuffer(b"".join(blobs) + b" " * 9, dtype=np.uint8)]
+    size = np.array([len(b) for b in blobs], dtype=np.int64)
+    stop = np.cumsum(size)
+    start = stop - size
+    blank = _BLANK[data]
+    first, last = ~blank, ~blank
+    first[1:] &= blank[:-1]
+    last[:-1] &= blank[1:]
+    some = size > 0
+    first[start[some]] |= ~blank[start[some]]
+    last[stop[some] - 1] |= ~blank[stop[some] - 1]
+    at = np.flatnonzero(first)
+    n = np.flatnonzero(last) + 1 - at
+    eight = np.ndarray(shape=(len(data) - 7,), dtype="<u8", buffer=data.data, strides=(1,))
+    h = _mix((eight[at] & _MASK[np.minimum(n, 8)]) + n.astype(np.uint64) * _B)
+    left, k = np.flatnonzero((n > 8) & (n <= LONG_WORD)), 8
+    while len(left):
+        h[left] = _mix(h[left] * _A + (eight[at[left] + k] & _MASK[np.minimum(n[left] - k, 8)]))
+        k += 8
+        left = left[n[left] > k]
+    for i in np.flatnonzero(n > LONG_WORD).tolist():
+        h[i] = int.from_bytes(hashlib.blake2b(data[at[i] : at[i] + n[i]].tobytes(), digest_size=8).digest(), "little")
+    return h, np.searchsorted(at, stop) - np.searchsorted(at, start)
+
+
+def _cut_at_blanks(blob: bytes, size: int):
+    """Parts of about `size` bytes, cut between words."""
+    lo = 0
+    while lo < len(blob):
+        hi = lo + size
+        while hi < len(blob) and not _BLANK[blob[hi]]:
+            hi += 1
+        yield blob[lo:hi]
+        lo = hi
+
+
+def gram_sets(texts: list[str | None], k: int) -> list[np.ndarray]:
+    """The distinct hashes of each text's k-word windows, in order, as signed numbers."""
+    blobs = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
+    if len(blobs) == 1 and len(blobs[0]) > 2 * CHUNK:
+        h = np.concatenate([word_hashes([part])[0] for part in _cut_at_blanks(blobs[0], CHUNK)])
+        count = np.array([len(h)])
+    else:
+        h, count = word_hashes(blobs)
+    grams = np.zeros(max(0, len(h) - k + 1), dtype=np.uint64)
+    for j in range(k):
+        grams = _mix(grams + h[j : j + len(grams)] * _A)
+    out = []
+    for n, at in zip(count.tolist(), (np.cumsum(count) - count).tolist()):
+        if n >= k:
+            x = np.sort(grams[at : at + n - k + 1].view(np.int64))
+            out.append(x[np.append(True, x[1:] != x[:-1])])
+        else:  # the few words there are, as one token
+            whole = hashlib.blake2b(h[at : at + n].tobytes(), digest_size=8, person=b"few words").digest()
+            out.append(np.frombuffer(whole, dtype=np.int64)[: 1 if n else 0])
+    return out
+
+
+def _key(grams: np.ndarray) -> tuple[int, int]:
+    digest = hashlib.blake2b(grams.tobytes(), digest_size=16).digest()
+    return int.from_bytes(digest[:8], "little", signed=True), int.from_bytes(digest[8:], "little", signed=True)
+
+
+def _ceil(percent: int, n: int) -> int:
+    return (percent * n + 99) // 100
+
+
+def _shared(percent: int, n: int) -> int:
+    """l for the prefix of n tokens in hash order."""
+    return min(_ceil(percent, n), max(3, n // 10))
+
+
+def _sketches(docs: DataFrame, k: int, percent: int) -> DataFrame:
+    """(doc_id, t, n, k1, k2, prefix) for each row: the set's size and key, and its prefix in hash order."""
+
+    def run(batches):
+        for batch in batches:
+            for at, texts in text_pieces(batch.column(2), CHUNK):
+                sets = gram_sets(texts, k)
+                keys = [_key(s) for s in sets]
+                heads = [s[: len(s) - _ceil(percent, len(s)) + _shared(percent, len(s))].tobytes() if len(s) > 1 else b"" for s in sets]
+                part = batch.slice(at, len(texts))
+                yield pa.RecordBatch.from_arrays(
+                    [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array([a for a, _ in keys], pa.int64()),
+                     pa.array([b for _, b in keys], pa.int64()), pa.array(heads, pa.binary())], names=["doc_id", "t", "n", "k1", "k2", "prefix"])
+
+    return docs.select("doc_id", "t", "text").mapInArrow(run, "doc_id long, t long, n long, k1 long, k2 long, prefix binary")
+
+
+def _whole_sets(docs: DataFrame, k: int) -> DataFrame:
+    """(rep, n, hs) from (doc_id, k1, k2, text), for the rows whose set has that key."""
+
+    def run(batches):
+        for batch in batches:
+            for at, texts in text_pieces(batch.column(3), CHUNK):
+                part = batch.slice(at, len(texts))
+                sets = gram_sets(texts, k)
+                keys = zip(part.column(1).to_pylist(), part.column(2).to_pylist())
+                same = np.flatnonzero([_key(s) == key for s, key in zip(sets, keys)])
+                sets = [sets[i] for i in same]
+                sizes = np.array([len(s) for s in sets], dtype=np.int64)
+                flat = np.concatenate([np.zeros(0, np.int64), *sets])
+                lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(sizes)).astype(np.int32)), pa.array(flat))
+                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(same)), pa.array(sizes), lists], names=["rep", "n", "hs"])
+
+    found = docs.select("doc_id", "k1", "k2", "text").mapInArrow(run, "rep long, n long, hs array<bigint>")
+    return found.groupBy("rep", "n").agg(F.first("hs").alias("hs"))
+
+
+# Packed tokens: rows (bucket, known, blob); a blob is the int64 columns sig, rep, who of its entries, one after the other.
+
+_DEALT = "bucket long, known boolean, blob binary"
+
+
+def _packed(bucket: np.ndarray, known: bool, columns: tuple[np.ndarray, ...]):
+    if len(bucket):
+        order = np.argsort(bucket, kind="stable")
+        bucket, columns = bucket[order], np.stack([c[order] for c in columns])
+        cuts = np.append(np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])), len(bucket))
+        blobs = [columns[:, a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:])]
+        yield pa.RecordBatch.from_arrays([pa.array(bucket[cuts[:-1]], pa.int64()), pa.array([known] * len(blobs)), pa.array(blobs, pa.binary())],
+                                         names=["bucket", "known", "blob"])
+
+
+def _bucket(x: np.ndarray, buckets: int) -> np.ndarray:
+    return (_mix(x.view(np.uint64) * _A) % np.uint64(buckets)).astype(np.int64)
+
+
+def _asked(sig: np.ndarray, rep: np.ndarray, who: np.ndarray, buckets: int):
+    """Entries of one batch of nodes. Where a token's entries differ in who, the answer is known; two of them still go to
+    the token's bucket, where other batches ask. Of entries that agree, SEEN go there and the others count as known."""
+    order = np.lexsort((who, sig))
+    sig, rep, who = sig[order], rep[order], who[order]
+    head = np.append(True, sig[1:] != sig[:-1])
+    starts = np.flatnonzero(head)
+    sizes = np.diff(np.append(starts, len(sig)))
+    group = np.cumsum(head) - 1
+    mixed = (who[starts] != who[starts + sizes - 1])[group]
+    place = np.arange(len(sig)) - starts[group]
+    ask = np.where(mixed, (place == 0) | (place == sizes[group] - 1), place < SEEN)
+    yield from _packed(_bucket(sig[ask], buckets), False, (sig[ask], rep[ask], who[ask]))
+    yield from _packed(_bucket(rep[~ask], buckets), True, (sig[~ask], rep[~ask], who[~ask]))
+
+
+def _buckets_of(batches):
+    """All that came for one bucket after the other: arrays [3, entries] of the asked and of the known."""
+    now, parts = None, ([], [])
+    for batch in batches:
+        for bucket, known, blob in zip(*(c.to_pylist() for c in batch.columns)):
+            if bucket != now and now is not None:
+                yield [np.concatenate([np.zeros((3, 0), np.int64), *p], axis=1) for p in parts]
+                parts = ([], [])
+            now = bucket
+            parts[known].append(np.frombuffer(blob, dtype=np.int64).reshape(3, -1))
+    if now is not None:
+        yield [np.concatenate([np.zeros((3, 0), np.int64), *p], axis=1) for p in parts]
+
+
+def shared_tokens(nodes: DataFrame, buckets: int) -> DataFrame:
+    """(rep, hs) from nodes(rep, who, tokens as binary or array): each node's tokens that nodes of another who hold as well.
+    Of a token that very many nodes of one who hold, some may be returned although no other who holds it."""
+
+    def ask(batches):
+        held, size = [], 0
+        for batch in batches:
+            for rep, who, tokens in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+                flat = np.frombuffer(tokens.as_py(), dtype=np.int64) if pa.types.is_binary(tokens.type) else tokens.values.to_numpy()
+                held.append((rep, who, flat))
+                size += len(flat)
+                if size >= FLUSH:
+                    yield from flush(held)
+                    held, size = [], 0
+        if held:
+            yield from flush(held)
+
+    def flush(held):
+        sizes = [len(x) for _, _, x in held]
+        each = [np.repeat(np.array([x[i] for x in held], dtype=np.int64), sizes) for i in (0, 1)]
+        yield from _asked(np.concatenate([x for _, _, x in held]), *each, buckets)
+
+    def answer(batches):
+        for asked, known in _buckets_of(batches):
+            sig, rep, who = asked
+            order = np.argsort(sig, kind="stable")
+            sig, rep, who = sig[order], rep[order], who[order]
+            if len(sig):
+                starts = np.flatnonzero(np.append(True, sig[1:] != sig[:-1]))
+                mixed = np.minimum.reduceat(who, starts) != np.maximum.reduceat(who, starts)
+                keep = np.repeat(mixed, np.diff(np.append(starts, len(sig))))
+                sig, rep, who = sig[keep], rep[keep], who[keep]
+            sig, rep, who = (np.concatenate(pair) for pair in zip((sig, rep, who), known))
+            yield from _packed(_bucket(rep, buckets), False, (sig, rep, who))
+
+    def regroup(batches):
+        for (sig, rep, _), _ in _buckets_of(batches):
+            order = np.lexsort((sig, rep))
+            sig, rep = sig[order], rep[order]
+            starts = np.flatnonzero(np.append(True, rep[1:] != rep[:-1])[: len(rep)])
+            lists = pa.ListArray.from_arrays(pa.array(np.append(starts, len(rep)).astype(np.int32)), pa.array(sig))
+            yield pa.RecordBatch.from_arrays([pa.array(rep[starts]), lists], names=["rep", "hs"])
+
+    deal = lambda df: df.repartition("bucket").sortWithinPartitions("bucket")
+    answered = deal(nodes.mapInArrow(ask, _DEALT)).mapInArrow(answer, _DEALT)
+    return deal(answered).mapInArrow(regroup, "rep long, hs array<bigint>")
+
+
+def _count_buckets(tokens: int | None) -> int:
+    return max(1, -(-(tokens or 0) // BUCKET))
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Those of pairs(a, b) whose sets reach the threshold."""
     sa = sets.select(F.col("rep").alias("a"), F.col("hs").alias("ha"))
     sb = sets.select(F.col("rep").alias("b"), F.col("hs").alias("hb"))
-    both = pairs.join(sa, "a").join(sb, "b").select("a", "b", F.size(F.array_intersect("ha", "hb")).alias("i"), (F.size("ha") + F.size("hb")).alias("s"))
+    both = pairs.join(sa.hint("merge"), "a").join(sb.hint("merge"), "b")
+    both = both.select("a", "b", F.size(F.array_intersect("ha", "hb")).alias("i"), (F.size("ha") + F.size("hb")).alias("s"))
     return both.where(100 * F.col("i") >= percent * (F.col("s") - F.col("i"))).select("a", "b")
 
 
-def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """(doc_id, n_shingles, component_id) for every row of docs(doc_id, text).
+def _star(able: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of each node of able(rep, n, q, few) with its centres."""
+    rows = able.select("rep", "n", "q", F.explode("few").alias("sig"))
+    ends = rows.groupBy("sig").agg(F.min(F.struct("rep", "n")).alias("lo"), F.max(F.struct("q", "rep", "n")).alias("hi"))
+    met = rows.join(ends.hint("merge"), "sig").withColumn("c", F.explode(F.array_distinct(F.array("lo", F.struct("hi.rep", "hi.n")))))
+    close = f"100 * least(n, c.n) >= {percent} * greatest(n, c.n)"
+    met = met.where(f"rep <> c.rep AND {close}").groupBy("rep", F.col("c.rep").alias("centre")).agg(F.count(F.lit(1)).alias("r"))
+    best = met.withColumn("at", F.row_number().over(Window.partitionBy("rep").orderBy(F.desc("r"), "centre"))).where(F.col("at") <= CENTRES)
+    return best.select(F.least("rep", "centre").alias("a"), F.greatest("rep", "centre").alias("b")).distinct()
+
+
+def _sketched(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, t, n, component_id) for every row of docs, t being a hash of its text.
 
     percent must be over 50: only then do two different sets that link share two tokens, on which the index rests.
     """
     if percent <= 50:
         raise ValueError(f"percent must be over 50, not {percent}")
-    docs = docs.select("doc_id", "text")
-    sets = shingle_sets(docs, k)
-    key = F.xxhash64(F.sort_array("hs"))
-    members = durable(sets.select("doc_id", F.when(F.size("hs") > 0, key).alias("k1"), F.size("hs").cast("long").alias("n")), "members")
+    ship_package(docs.sparkSession)
+    docs = docs.select("doc_id", F.xxhash64("text").alias("t"), "text")
+    members = durable(_sketches(docs, k, percent), "sketches")
     named = members.where("doc_id is not null and n > 0")
-    reps = durable(named.groupBy("k1", "n").agg(F.min("doc_id").alias("rep")), "reps")
-
-    length = f"IF(n > 1, CAST(n - {_ceil(percent, 'n')} + {_need(percent, 'n')} AS INT), 0)"
-    known = sets.where("doc_id is not null").select(key.alias("k1"), F.size("hs").cast("long").alias("n"), "hs")
-    prefix = known.select("k1", "n", F.explode(F.expr(f"slice(sort_array(hs), 1, {length})")).alias("sig"))
-    by_sig = Window.partitionBy("sig")
-    once = prefix.repartition("sig").dropDuplicates(["sig", "k1", "n"])
-    shared = durable(once.withColumn("x", F.min("k1").over(by_sig)).withColumn("y", F.max("k1").over(by_sig)).where("x <> y").select("sig", "k1", "n"), "shared")
-    able = shared.groupBy("k1", "n").count().where(f"count >= {_least_need(percent, 'n')}").select("k1", "n", F.expr("1000 * count div n").alias("q"))
-    nodes = durable(able.join(reps, ["k1", "n"]), "nodes")
-    rows = durable(shared.join(nodes, ["k1", "n"]).select("sig", "rep", "n", "q"), "rows")
-    discard(shared)
-    release(docs.sparkSession)
+    nodes = durable(named.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.first("prefix").alias("prefix")), "nodes")
+    slim = nodes.select("k1", "k2", "n", "rep")
+
+    tokens = nodes.agg(F.sum(F.octet_length("prefix") / 8).cast("long")).first()[0]
+    met = shared_tokens(nodes.where("n > 1").select("rep", F.col("rep").alias("who"), "prefix"), _count_buckets(tokens))
+    met = met.select("rep", F.size("hs").alias("m"), F.slice("hs", 1, FEW).alias("few"))
+    least = f"(({percent} * n + 99) div 100)"  # the smallest partner of a set of n tokens
+    able = met.join(slim, "rep").where(f"m >= least(({percent} * {least} + 99) div 100, greatest(3L, {least} div 10L))")
+    able = durable(able.select("rep", "n", "k1", "k2", F.expr("1000L * m div n").alias("q"), "few"), "able")
     # The node list grows with the corpus, so this join is never a broadcast.
-    wanted = docs.join(nodes.hint("merge").select(F.col("rep").alias("doc_id"), F.col("n").alias("_jj_n"), F.col("k1").alias("_jj_k")), "doc_id")
-    held = durable(wanted.select(F.col("doc_id").alias("rep"), "_jj_k", shingles(F.col("text"), k).alias("hs")), "sets")
-    held = held.where(F.xxhash64(F.sort_array("hs")) == F.col("_jj_k")).dropDuplicates(["rep"]).select("rep", "hs")
+    wanted = docs.join(able.hint("merge").select(F.col("rep").alias("doc_id"), "k1", "k2"), "doc_id")
+    held = durable(_whole_sets(wanted, k), "sets")
 
-    # The node with the largest share of tokens in common is the least changed copy; it links where edited ones do not.
-    ends = rows.withColumn("lo", F.min(F.struct("rep", "n")).over(by_sig)).withColumn("hi", F.max(F.struct("q", "rep", "n")).over(by_sig))
-    ends = ends.withColumn("c", F.explode(F.array_distinct(F.array("lo", F.struct("hi.rep", "hi.n")))))
-    close = f"100 * least(n, c.n) >= {percent} * greatest(n, c.n)"
-    met = ends.where(f"rep <> c.rep AND {close}").groupBy("rep", F.col("c.rep").alias("centre")).agg(
-        F.count(F.lit(1)).alias("r"), F.min(F.least("n", "c.n")).alias("m")).where("r >= least(2, m)")
-    best = met.withColumn("at", F.row_number().over(Window.partitionBy("rep").orderBy(F.desc("r"), "centre"))).where(F.col("at") <= CENTRES)
-    star = best.select(F.least("rep", "centre").alias("a"), F.greatest("rep", "centre").alias("b")).distinct()
-    links = durable(_verified(star, held, percent), "links")
+    links = durable(_verified(_star(able, percent), held, percent), "links")
     parts = durable(connected_components(links), "parts")
-
-    mixed = _mixed(rows, parts)
-    open_ = durable(mixed.groupBy("rep", "n", "comp").count().where(f"count >= {_least_need(percent, 'n')}").select("rep", "n", "comp"), "open")
-    discard(rows)
-    again = durable(_cross(_combined(open_.join(held, "rep"), percent), percent).distinct(), "pairs")
-    release(docs.sparkSession)
+    placed = held.join(parts.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("who", F.coalesce("component", "rep"))
+    tokens = held.agg(F.sum("n")).first()[0]
+    mixed = shared_tokens(placed.select("rep", "who", "hs"), _count_buckets(tokens))
+    open_ = mixed.join(placed.select("rep", "n", "who"), "rep").where(f"size(hs) >= {least}")
+    open_ = durable(open_.select("rep", "n", F.col("who").alias("comp"), "hs"), "open")
+    again = durable(_cross(_index(open_, percent), percent).distinct(), "pairs")
     more = durable(_verified(again, held, percent), "links")
     if more.limit(1).count():
-        parts = durable(connected_components(links.union(more)), "parts")
+        found = durable(connected_components(links.union(more)), "parts")
+    else:
+        found = parts
+
+    classes = durable(slim.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("k1", "k2", "n", F.coalesce("component", "rep").alias("component_id")), "classes")
+    for t in (nodes, able, held, links, open_, again, more):
+        discard(t)
+    out = members.drop("prefix").join(classes, ["k1", "k2", "n"], "left")
+    return out.select("doc_id", "t", "n", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
+
+
+def jaccard_classes(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
+    """(doc_id, n_shingles, component_id) for every row of docs(doc_id, text)."""
+    return _sketched(docs, k, percent).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
+
 
-    classes = durable(reps.join(parts.withColumnRenamed("node", "rep"), "rep", "left").select("k1", "n", F.coalesce("component", "rep").alias("component_id")), "classes")
-    found = members.join(classes, ["k1", "n"], "left")
-    return found.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
+def _level(n: int) -> int:
+    """The frequent tokens of two linked sets, the smaller one of n tokens, fall into 2 ** level classes."""
+    return max(1, n // CLASS).bit_length() - 1
 
 
-def _combined(nodes: DataFrame, percent: int) -> DataFrame:
-    """(sig, s, u, rep, n, comp): index entries of nodes(rep, n, comp, hs); s marks those that serve beside larger partners,
-    u is the most that two sets can share when an entry holds their first common tokens.
+def index_entries(n: int, df: np.ndarray, hs: np.ndarray, percent: int):
+    """(sig, s, u) of a node of n tokens whose tokens hs, df nodes hold each, are not its own.
 
-    Whole sets are ordered anew, rare tokens first, by exact frequency among these nodes. In the prefix extended by
-    one token two linked sets share two: a rare one is indexed alone, frequent ones (held by over RARE nodes) in
-    combinations of two. The smaller set of a pair needs a larger overlap for its size, so a shorter prefix of it
-    serves. A copy whose changes made more tokens of its own than a link may miss indexes nothing.
+    s: the entry serves beside partners that are no smaller, whose larger overlap makes the prefix shorter. u: the most
+    that two sets can share when the entry holds their first common token, or the first two common ones of a class.
     """
-    tokens = nodes.select("rep", "n", "comp", F.explode("hs").alias("h")).withColumn("df", F.count(F.lit(1)).over(Window.partitionBy("h")))
-    lists = tokens.groupBy("rep", "n", "comp").agg(F.sort_array(F.collect_list(F.struct("df", "h"))).alias("all"))
-    lists = lists.withColumn("head", F.expr(f"slice(all, 1, CAST(n - {_ceil(percent, 'n')} + 2 AS INT))"))
-    short = f"(n - ((2 * {percent} * n + {99 + percent}) div {100 + percent}) + 2)"  # beside partners that are no smaller
-    lists = lists.select("rep", "n", "comp", F.expr(f"transform(head, (x, i) -> struct(x.df AS df, x.h AS h, i < {short} AS s, n - i AS u))").alias("head"))
-    rare = F.expr(f"transform(filter(head, x -> x.df > 1 AND x.df <= {RARE}), x -> struct(x.h AS sig, x.s AS s, x.u AS u))")
-    lists = lists.select("rep", "n", "comp", rare.alias("rare"), F.expr(f"filter(head, x -> x.df > {RARE})").alias("often"))
-    pairs = ("flatten(transform(often, (x, i) -> transform(slice(often, i + 2, size(often)), "
-             "y -> struct(xxhash64(least(x.h, y.h), greatest(x.h, y.h)) AS sig, y.s AS s, y.u + 1 AS u))))")
-    return lists.select("rep", "n", "comp", F.explode(F.concat("rare", F.expr(pairs))).alias("e")).select("rep", "n", "comp", "e.sig", "e.s", "e.u")
-
-
-def _mixed(rows: DataFrame, parts: DataFrame) -> DataFrame:
-    """(rep, n, comp): a row for each token of a node that another component holds too."""
-    by_sig = Window.partitionBy("sig")
-    placed = rows.join(parts.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("comp", F.coalesce("component", "rep"))
-    ends = placed.withColumn("lo", F.min("comp").over(by_sig)).withColumn("hi", F.max("comp").over(by_sig))
-    return ends.where("lo <> hi").select("rep", "n", "comp")
+    order = np.lexsort((hs, df))
+    df, hs = df[order], hs[order]
+    m = len(hs)
+    out: dict[tuple[int, bool], int] = {}
+    needs = {True: -(-2 * percent * n // (100 + percent)), False: _ceil(percent, n)}
+    own = _level(n)
+    for level in {own, _level(_ceil(percent, n))}:  # of the smaller set of a pair
+        classes = 1 << level
+        for s, need in needs.items():
+            if s and level != own:
+                continue
+            size = min(m, m - need + classes + 1)
+            if size <= 0:
+                continue
+            single = int(np.searchsorted(df[:size], RARE, side="right"))
+            for i in np.flatnonzero(df[:single] > 1).tolist():
+                out[int(hs[i]), s] = m - i
+            kind = hs[single:size].view(np.uint64) >> np.uint64(17) & np.uint64(classes - 1)
+            for c in np.unique(kind).tolist():
+                mine = np.flatnonzero(kind == c) + single
+                x, y = np.triu_indices(len(mine), 1)
+                low, high = np.minimum(hs[mine[x]], hs[mine[y]]), np.maximum(hs[mine[x]], hs[mine[y]])
+                sig = _mix(_mix(low.view(np.uint64) * _A + np.uint64(level)) + high.view(np.uint64) * _B).view(np.int64)
+                for g, at in zip(sig.tolist(), mine[y].tolist()):
+                    out[g, s] = max(out.get((g, s), 0), m - at + classes)
+    return [(sig, s, u) for (sig, s), u in out.items()]
+
+
+def _index(nodes: DataFrame, percent: int) -> DataFrame:
+    """(sig, s, u, rep, n, comp): the index entries of nodes(rep, n, comp, hs)."""
+    rows = nodes.select("rep", "n", "comp", F.explode("hs").alias("h"))
+    counts = durable(rows.groupBy("h").agg(F.count(F.lit(1)).alias("df")), "frequency")
+    lists = rows.join(counts.hint("merge"), "h").groupBy("rep", "n", "comp").agg(F.collect_list("df").alias("dfs"), F.collect_list("h").alias("hs"))
+
+    def run(batches):
+        for batch in batches:
+            for i, (rep, n, comp) in enumerate(zip(*(batch.column(c).to_pylist() for c in range(3)))):
+                df, hs = (batch.column(c)[i].values.to_numpy() for c in (3, 4))
+                found = index_entries(n, df, hs, percent)
+                if found:
+                    sig, s, u = zip(*found)
+                    fixed = [pa.array(np.full(len(sig), x), pa.int64()) for x in (rep, n, comp)]
+                    yield pa.RecordBatch.from_arrays([pa.array(sig, pa.int64()), pa.array(s), pa.array(u, pa.int64()), *fixed], names=["sig", "s", "u", "rep", "n", "comp"])
+
+    return lists.mapInArrow(run, "sig long, s boolean, u long, rep long, n long, comp long")
 
 
 def _cross(rows: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) of one sig in different components whose sizes allow a link.
 
     Never by broadcast: exploded rows have no size estimate to trust."""
+    rows = durable(rows, "entries")
+    ends = rows.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("sig")
+    rows = durable(rows.join(ends.hint("merge"), "sig"), "entries")  # written down, so that a hot sig can be split below
     x = rows.where("s").select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("u").alias("ua"))
-    y = rows.select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("u").alias("ub"))
+    y = rows.where("not s").select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("u").alias("ub"))
     ok = f"(na < nb OR (na = nb AND a < b)) AND ca <> cb AND 100 * na >= {percent} * nb AND {100 + percent} * least(ua, ub) >= {percent} * (na + nb)"
     return x.join(y.hint("merge"), "sig").where(ok).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
 
@@ -166,10 +413,12 @@ def _cross(rows: DataFrame, percent: int) -> DataFrame:
 def keep_representatives(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """docs with one document (the least doc_id) of each group of near copies; columns as in docs.
 
-    Rows without a doc_id are in no group and stay.
+    Rows without a doc_id are in no group and stay; so do equal rows of the document that stays. Rows go by doc_id and
+    text, so that of a doc_id with two texts the one that is a copy goes.
     """
-    stay = jaccard_classes(docs, k, percent).where("doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(durable(stay, "copies"), "doc_id", "left_anti").select(*docs.columns)
+    stay = durable(_sketched(docs, k, percent).where("doc_id <> component_id").select("doc_id", "t").distinct(), "copies")
+    gone = (docs["doc_id"] == stay["doc_id"]) & (F.xxhash64(docs["text"]) == stay["t"])
+    return docs.join(stay, gone, "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
