@@ -11,7 +11,9 @@ tokens, two linked sets share at least l tokens within their first n - o + l in
      prefix index alone. Frequent ones fall into classes by hash and index in combinations of two within a class; the
      prefix is longer by the number of classes, so that two linked sets share two tokens of some class. Classes grow with
      the set, so that its combinations grow in proportion to its length.
-  4. Verification by exact set sizes; links of both rounds give the components.
+  4. Verification by exact set sizes; links of both rounds give the components. A pair with a common centre is verified
+     only if its counts beside that centre, known from step 2, allow a link: copies that keep their distance from a group's
+     centre do not meet all of the group.
 Pairs inside a component are never formed, and every link between two components is found: the result is exact.
 
 Tokens travel packed: numpy arrays of one bucket of hash values in one row. Buckets grow in number with the tokens, so
@@ -38,7 +40,7 @@ from .components import connected_components
 
 CENTRES, FEW = 2, 8
 RARE = 64
-FLUSH, BUCKET, SEEN = 1 << 20, 1 << 18, 16
+FLUSH, BUCKET, SEEN = 1 << 20, 1 << 17, 16
 CLASS = 32  # set sizes for each doubling of the classes of frequent tokens
 CHUNK = 1 << 22
 LONG_WORD = 1 << 12
@@ -269,24 +271,39 @@ def _count_buckets(tokens: int | None) -> int:
     return max(1, -(-(tokens or 0) // BUCKET))
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Those of pairs(a, b) whose sets reach the threshold."""
+def _compared(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """(a, b, i, s): for each of pairs(a, b) the tokens both sets hold, and the sum of their sizes."""
     sa = sets.select(F.col("rep").alias("a"), F.col("hs").alias("ha"))
     sb = sets.select(F.col("rep").alias("b"), F.col("hs").alias("hb"))
     both = pairs.join(sa.hint("merge"), "a").join(sb.hint("merge"), "b")
-    both = both.select("a", "b", F.size(F.array_intersect("ha", "hb")).alias("i"), (F.size("ha") + F.size("hb")).alias("s"))
-    return both.where(100 * F.col("i") >= percent * (F.col("s") - F.col("i"))).select("a", "b")
+    return both.select("a", "b", F.size(F.array_intersect("ha", "hb")).cast("long").alias("i"), (F.size("ha") + F.size("hb")).alias("s"))
+
+
+def _linked(compared: DataFrame, percent: int) -> DataFrame:
+    return compared.where(100 * F.col("i") >= percent * (F.col("s") - F.col("i"))).select("a", "b")
 
 
 def _star(able: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) of each node of able(rep, n, q, few) with its centres."""
+    """Pairs (a, b): each node a of able(rep, n, q, few) with its centres b."""
     rows = able.select("rep", "n", "q", F.explode("few").alias("sig"))
     ends = rows.groupBy("sig").agg(F.min(F.struct("rep", "n")).alias("lo"), F.max(F.struct("q", "rep", "n")).alias("hi"))
     met = rows.join(ends.hint("merge"), "sig").withColumn("c", F.explode(F.array_distinct(F.array("lo", F.struct("hi.rep", "hi.n")))))
     close = f"100 * least(n, c.n) >= {percent} * greatest(n, c.n)"
     met = met.where(f"rep <> c.rep AND {close}").groupBy("rep", F.col("c.rep").alias("centre")).agg(F.count(F.lit(1)).alias("r"))
     best = met.withColumn("at", F.row_number().over(Window.partitionBy("rep").orderBy(F.desc("r"), "centre"))).where(F.col("at") <= CENTRES)
-    return best.select(F.least("rep", "centre").alias("a"), F.greatest("rep", "centre").alias("b")).distinct()
+    return best.select(F.col("rep").alias("a"), F.col("centre").alias("b"))
+
+
+def _references(open_: DataFrame, stars: DataFrame, sets: DataFrame) -> DataFrame:
+    """open_ with refs, an array of (c, i, e): for each centre c of a node, and for a centre itself, how many tokens they
+    share, and how many of hs, the tokens that other components hold as well, c lacks. Of two nodes with a common centre
+    the shared tokens are at most the lesser i and, outside the centre, the lesser e."""
+    own = stars.select(F.col("b").alias("rep")).distinct().join(open_.select("rep", "n").hint("merge"), "rep")
+    refs = stars.select(F.col("a").alias("rep"), F.col("b").alias("c"), "i").union(own.select("rep", F.col("rep").alias("c"), F.col("n").alias("i")))
+    held = sets.select(F.col("rep").alias("c"), F.col("hs").alias("hc"))
+    met = refs.join(open_.select("rep", "hs").hint("merge"), "rep").join(held.hint("merge"), "c")
+    met = met.select("rep", F.struct("c", "i", F.size(F.array_except("hs", "hc")).cast("long").alias("e")).alias("ref"))
+    return open_.join(met.groupBy("rep").agg(F.collect_list("ref").alias("refs")), "rep", "left")
 
 
 def _sketched(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFrame]:
@@ -313,22 +330,23 @@ def _sketched(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFra
     wanted = docs.join(able.hint("merge").select(F.col("rep").alias("doc_id"), "k1", "k2"), "doc_id")
     held = durable(_whole_sets(wanted, k), "sets")
 
-    links = durable(_verified(_star(able, percent), held, percent), "links")
+    stars = durable(_compared(_star(able, percent), held), "stars")
+    links = _linked(stars, percent)
     parts = durable(connected_components(links), "parts")
     placed = held.join(parts.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("who", F.coalesce("component", "rep"))
     tokens = held.agg(F.sum("n")).first()[0]
     mixed = shared_tokens(placed.select("rep", "who", "hs"), _count_buckets(tokens))
     open_ = mixed.join(placed.select("rep", "n", "who"), "rep").where(f"size(hs) >= {least}")
     open_ = durable(open_.select("rep", "n", F.col("who").alias("comp"), "hs"), "open")
-    again = durable(_cross(_index(open_, percent), percent).distinct(), "pairs")
-    more = durable(_verified(again, held, percent), "links")
+    again = durable(_cross(_index(_references(open_, stars, held), percent), percent).distinct(), "pairs")
+    more = durable(_linked(_compared(again, held), percent), "links")
     if more.limit(1).count():
         found = durable(connected_components(links.union(more)), "parts")
     else:
         found = parts
 
     classes = durable(slim.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("k1", "k2", "n", F.coalesce("component", "rep").alias("component_id")), "classes")
-    for t in (nodes, able, held, links, open_, again, more):
+    for t in (nodes, able, held, stars, open_, again, more):
         discard(t)
     out = members.drop("prefix").join(classes, ["k1", "k2", "n"], "left")
     return out.select("doc_id", "t", "n", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
@@ -378,35 +396,42 @@ def index_entries(n: int, df: np.ndarray, hs: np.ndarray, percent: int):
     return [(sig, s, u) for (sig, s), u in out.items()]
 
 
+REFS = "array<struct<c:bigint,i:bigint,e:bigint>>"
+
+
 def _index(nodes: DataFrame, percent: int) -> DataFrame:
-    """(sig, s, u, rep, n, comp): the index entries of nodes(rep, n, comp, hs)."""
-    rows = nodes.select("rep", "n", "comp", F.explode("hs").alias("h"))
+    """(sig, s, u, rep, n, comp, refs): the index entries of nodes(rep, n, comp, hs, refs)."""
+    rows = nodes.select("rep", F.explode("hs").alias("h"))
     counts = durable(rows.groupBy("h").agg(F.count(F.lit(1)).alias("df")), "frequency")
-    lists = rows.join(counts.hint("merge"), "h").groupBy("rep", "n", "comp").agg(F.collect_list("df").alias("dfs"), F.collect_list("h").alias("hs"))
+    lists = rows.join(counts.hint("merge"), "h").groupBy("rep").agg(F.collect_list("df").alias("dfs"), F.collect_list("h").alias("hs"))
+    lists = nodes.select("rep", "n", "comp", "refs").join(lists.hint("merge"), "rep").select("rep", "n", "comp", "refs", "dfs", "hs")
 
     def run(batches):
         for batch in batches:
-            for i, (rep, n, comp) in enumerate(zip(*(batch.column(c).to_pylist() for c in range(3)))):
-                df, hs = (batch.column(c)[i].values.to_numpy() for c in (3, 4))
+            for i, n in enumerate(batch.column(1).to_pylist()):
+                df, hs = (batch.column(c)[i].values.to_numpy() for c in (4, 5))
                 found = index_entries(n, df, hs, percent)
                 if found:
                     sig, s, u = zip(*found)
-                    fixed = [pa.array(np.full(len(sig), x), pa.int64()) for x in (rep, n, comp)]
-                    yield pa.RecordBatch.from_arrays([pa.array(sig, pa.int64()), pa.array(s), pa.array(u, pa.int64()), *fixed], names=["sig", "s", "u", "rep", "n", "comp"])
+                    same = [batch.column(c).take(pa.array([i] * len(sig))) for c in range(4)]
+                    yield pa.RecordBatch.from_arrays([pa.array(sig, pa.int64()), pa.array(s), pa.array(u, pa.int64()), *same],
+                                                     names=["sig", "s", "u", "rep", "n", "comp", "refs"])
 
-    return lists.mapInArrow(run, "sig long, s boolean, u long, rep long, n long, comp long")
+    return lists.mapInArrow(run, f"sig long, s boolean, u long, rep long, n long, comp long, refs {REFS}")
 
 
 def _cross(rows: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) of one sig in different components whose sizes allow a link.
+    """Pairs (a, b) of one sig in different components whose sizes and references allow a link.
 
     Never by broadcast: exploded rows have no size estimate to trust."""
     rows = durable(rows, "entries")
     ends = rows.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("sig")
     rows = durable(rows.join(ends.hint("merge"), "sig"), "entries")  # written down, so that a hot sig can be split below
-    x = rows.where("s").select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("u").alias("ua"))
-    y = rows.where("not s").select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("u").alias("ub"))
-    ok = f"(na < nb OR (na = nb AND a < b)) AND ca <> cb AND 100 * na >= {percent} * nb AND {100 + percent} * least(ua, ub) >= {percent} * (na + nb)"
+    x = rows.where("s").select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("u").alias("ua"), F.col("refs").alias("ra"))
+    y = rows.where("not s").select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("u").alias("ub"), F.col("refs").alias("rb"))
+    enough = lambda most: f"{100 + percent} * ({most}) >= {percent} * (na + nb)"
+    refs = f"forall(coalesce(ra, array()), p -> forall(coalesce(rb, array()), q -> p.c <> q.c OR {enough('least(p.i, q.i) + least(p.e, q.e)')}))"
+    ok = f"(na < nb OR (na = nb AND a < b)) AND ca <> cb AND 100 * na >= {percent} * nb AND {enough('least(ua, ub)')} AND {refs}"
     return x.join(y.hint("merge"), "sig").where(ok).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
 
 
