@@ -63,11 +63,15 @@ def shared_dir(spark: SparkSession) -> str:
     return current.rstrip("/")
 
 
-def durable(df: DataFrame, label: str = "t") -> DataFrame:
-    """Writes df to the shared folder and reads it back: cuts lineage, survives lost executors, is computed once."""
+def durable(df: DataFrame, label: str = "t", files: int | None = None) -> DataFrame:
+    """Writes df to the shared folder and reads it back: cuts lineage, survives lost executors, is computed once.
+
+    files: at most so many tasks compute and write it, for tables of known modest size; small files cost more than they
+    hold. It must grow with the table.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    (df.coalesce(files) if files else df).write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._durable_path = path
     return out

@@ -44,6 +44,7 @@ FLUSH, BUCKET, SEEN = 1 << 20, 1 << 17, 16
 CLASS = 32  # set sizes for each doubling of the classes of frequent tokens
 CHUNK = 1 << 22
 LONG_WORD = 1 << 12
+FEW_ROWS = 100_000
 
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
@@ -316,8 +317,10 @@ def _sketched(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFra
     ship_package(docs.sparkSession)
     docs = docs.select("doc_id", F.xxhash64("text").alias("t"), "text")
     members = durable(_sketches(docs, k, percent), "sketches")
+    rows = members.count()
+    few, many = max(2, rows // FEW_ROWS), max(12, 12 * rows // FEW_ROWS)  # tasks for slim tables, and for those with sets
     named = members.where("doc_id is not null and n > 0")
-    nodes = durable(named.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.first("prefix").alias("prefix")), "nodes")
+    nodes = durable(named.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.first("prefix").alias("prefix")), "nodes", many)
     slim = nodes.select("k1", "k2", "n", "rep")
 
     tokens = nodes.agg(F.sum(F.octet_length("prefix") / 8).cast("long")).first()[0]
@@ -325,27 +328,27 @@ def _sketched(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFra
     met = met.select("rep", F.size("hs").alias("m"), F.slice("hs", 1, FEW).alias("few"))
     least = f"(({percent} * n + 99) div 100)"  # the smallest partner of a set of n tokens
     able = met.join(slim, "rep").where(f"m >= least(({percent} * {least} + 99) div 100, greatest(3L, {least} div 10L))")
-    able = durable(able.select("rep", "n", "k1", "k2", F.expr("1000L * m div n").alias("q"), "few"), "able")
+    able = durable(able.select("rep", "n", "k1", "k2", F.expr("1000L * m div n").alias("q"), "few"), "able", few)
     # The node list grows with the corpus, so this join is never a broadcast.
     wanted = docs.join(able.hint("merge").select(F.col("rep").alias("doc_id"), "k1", "k2"), "doc_id")
-    held = durable(_whole_sets(wanted, k), "sets")
+    held = durable(_whole_sets(wanted, k), "sets", many)
 
-    stars = durable(_compared(_star(able, percent), held), "stars")
+    stars = durable(_compared(_star(able, percent), held), "stars", many)
     links = _linked(stars, percent)
-    parts = durable(connected_components(links), "parts")
+    parts = durable(connected_components(links), "parts", few)
     placed = held.join(parts.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("who", F.coalesce("component", "rep"))
     tokens = held.agg(F.sum("n")).first()[0]
     mixed = shared_tokens(placed.select("rep", "who", "hs"), _count_buckets(tokens))
     open_ = mixed.join(placed.select("rep", "n", "who"), "rep").where(f"size(hs) >= {least}")
-    open_ = durable(open_.select("rep", "n", F.col("who").alias("comp"), "hs"), "open")
-    again = durable(_cross(_index(_references(open_, stars, held), percent), percent).distinct(), "pairs")
-    more = durable(_linked(_compared(again, held), percent), "links")
+    open_ = durable(open_.select("rep", "n", F.col("who").alias("comp"), "hs"), "open", many)
+    again = durable(_cross(_index(_references(open_, stars, held), percent, many), percent, many).distinct(), "pairs", many)
+    more = durable(_linked(_compared(again, held), percent), "links", many)
     if more.limit(1).count():
-        found = durable(connected_components(links.union(more)), "parts")
+        found = durable(connected_components(links.union(more)), "parts", few)
     else:
         found = parts
 
-    classes = durable(slim.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("k1", "k2", "n", F.coalesce("component", "rep").alias("component_id")), "classes")
+    classes = durable(slim.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("k1", "k2", "n", F.coalesce("component", "rep").alias("component_id")), "classes", few)
     for t in (nodes, able, held, stars, open_, again, more):
         discard(t)
     out = members.drop("prefix").join(classes, ["k1", "k2", "n"], "left")
@@ -399,10 +402,10 @@ def index_entries(n: int, df: np.ndarray, hs: np.ndarray, percent: int):
 REFS = "array<struct<c:bigint,i:bigint,e:bigint>>"
 
 
-def _index(nodes: DataFrame, percent: int) -> DataFrame:
+def _index(nodes: DataFrame, percent: int, files: int) -> DataFrame:
     """(sig, s, u, rep, n, comp, refs): the index entries of nodes(rep, n, comp, hs, refs)."""
     rows = nodes.select("rep", F.explode("hs").alias("h"))
-    counts = durable(rows.groupBy("h").agg(F.count(F.lit(1)).alias("df")), "frequency")
+    counts = durable(rows.groupBy("h").agg(F.count(F.lit(1)).alias("df")), "frequency", files)
     lists = rows.join(counts.hint("merge"), "h").groupBy("rep").agg(F.collect_list("df").alias("dfs"), F.collect_list("h").alias("hs"))
     lists = nodes.select("rep", "n", "comp", "refs").join(lists.hint("merge"), "rep").select("rep", "n", "comp", "refs", "dfs", "hs")
 
@@ -420,13 +423,13 @@ def _index(nodes: DataFrame, percent: int) -> DataFrame:
     return lists.mapInArrow(run, f"sig long, s boolean, u long, rep long, n long, comp long, refs {REFS}")
 
 
-def _cross(rows: DataFrame, percent: int) -> DataFrame:
+def _cross(rows: DataFrame, percent: int, files: int) -> DataFrame:
     """Pairs (a, b) of one sig in different components whose sizes and references allow a link.
 
     Never by broadcast: exploded rows have no size estimate to trust."""
-    rows = durable(rows, "entries")
+    rows = durable(rows, "entries", files)
     ends = rows.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("sig")
-    rows = durable(rows.join(ends.hint("merge"), "sig"), "entries")  # written down, so that a hot sig can be split below
+    rows = durable(rows.join(ends.hint("merge"), "sig"), "entries", files)  # written down, so that a hot sig can be split below
     x = rows.where("s").select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("u").alias("ua"), F.col("refs").alias("ra"))
     y = rows.where("not s").select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("u").alias("ub"), F.col("refs").alias("rb"))
     enough = lambda most: f"{100 + percent} * ({most}) >= {percent} * (na + nb)"

@@ -306,8 +306,9 @@ def test_components(spark):
         if b is not None and a != b:
             p, q = find(a), find(b)
             parent[max(p, q)] = min(p, q)
-    got = {r["node"]: r["component"] for r in components.connected_components(spark.createDataFrame(links, "a long, b long")).collect()}
-    assert got == {i: find(i) for i in list(parent)}
+    for part in (components.PART, 40):
+        got = {r["node"]: r["component"] for r in components.connected_components(spark.createDataFrame(links, "a long, b long").repartition(9), part=part).collect()}
+        assert got == {i: find(i) for i in list(parent)}
 
 
 # Language
