@@ -1,14 +1,18 @@
 """The layered index: every layer holds all records, cut into time slices and each slice into cells.
 
-On disk:  <dest>/config.json, slices.json, retained.json (where retention took slices);  cells/layer=*/batch=*  (tiles);  data/layer=*/batch=*/slice_id=*/cell_id=*;
-manifest/layer=*/batch=*  (one row per partition and batch);  rejects/batch=*.
-Files are written before the manifest rows that name them, and a batch that is written again replaces itself.
+On disk:  versions/<number>.json  (the state: parameters, slices, live parts);  cells/layer=*/set=*  (tiles);
+data/layer=*/batch=*/part=*/slice_id=*/cell_id=*;  manifest/layer=*/batch=*/part=*  (one row per partition);  rejects/batch=*/part=*.
+Every write goes to folders of its own, then one new state names them: readers see all of a change or nothing of it, and
+a writer that fell behind another is refused. Folders that no state names are removed afterwards; a crash leaves at most
+such folders. Compaction numbers its batches downwards from -1, a caller's batches begin with 1.
 """
 
 from __future__ import annotations
 
 import json
 import time
+import uuid
+from collections import OrderedDict
 from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
@@ -23,6 +27,8 @@ from ..sources.loader import split_rejects
 
 MANIFEST = ("slice_id long, cell_id int, n_rows long, n_bytes long, x_min double, x_max double, y_min double, y_max double, "
             "t_min long, t_max long, v_sum double, v_min double, v_max double, paths array<string>, layer string, batch long")
+CACHED_PARTITIONS, CACHED_VERSIONS = 100_000, 16
+_CACHE: OrderedDict = OrderedDict()
 
 
 def _fs(spark: SparkSession, path: str):
@@ -30,20 +36,13 @@ def _fs(spark: SparkSession, path: str):
     return target.getFileSystem(spark._jsc.hadoopConfiguration()), target
 
 
-def write_text(spark: SparkSession, path: str, text: str) -> None:
-    fs, target = _fs(spark, path)
-    out = fs.create(target, True)
-    out.write(bytearray(text.encode()))
-    out.close()
-
-
 def read_text(spark: SparkSession, path: str) -> str:
-    return "\n".join(r["value"] for r in spark.read.text(path, wholetext=True).collect())
-
-
-def exists(spark: SparkSession, path: str) -> bool:
     fs, target = _fs(spark, path)
-    return fs.exists(target)
+    stream = fs.open(target)
+    try:
+        return spark._jvm.org.apache.commons.io.IOUtils.toString(stream, "UTF-8")
+    finally:
+        stream.close()
 
 
 def remove(spark: SparkSession, path: str) -> None:
@@ -51,37 +50,117 @@ def remove(spark: SparkSession, path: str) -> None:
     fs.delete(target, True)
 
 
+def latest_version(spark: SparkSession, dest: str) -> int | None:
+    """The number of the newest state; None where there is no index."""
+    fs, target = _fs(spark, f"{dest}/versions")
+    if not fs.exists(target):
+        return None
+    names = [f.getPath().getName() for f in fs.listStatus(target)]
+    return max((int(n[:-5]) for n in names if n.endswith(".json") and n[:-5].isdigit()), default=None)
+
+
+def exists(spark: SparkSession, dest: str) -> bool:
+    return latest_version(spark, dest) is not None
+
+
+def _publish(spark: SparkSession, dest: str, state: dict, after: int) -> int:
+    """Writes the state that follows version `after`; of two writers one is refused."""
+    fs, final = _fs(spark, f"{dest}/versions/{after + 1:08d}.json")
+    _, draft = _fs(spark, f"{dest}/versions/{uuid.uuid4().hex}.draft")
+    out = fs.create(draft, False)
+    out.write(bytearray(json.dumps(state).encode()))
+    out.close()
+    if fs.exists(final) or not fs.rename(draft, final):
+        fs.delete(draft, False)
+        raise RuntimeError(f"version {after + 1} of {dest} was written by another writer")
+    return after + 1
+
+
 class StIndex:
-    """A handle on an index; holds nothing but its place and parameters."""
+    """A handle on one version of an index. What planning needs of small manifests is kept per version and process."""
 
-    def __init__(self, spark: SparkSession, dest: str):
+    def __init__(self, spark: SparkSession, dest: str, version: int | None = None):
         self.spark, self.dest = spark, dest.rstrip("/")
-        self.config = IndexConfig.loads(read_text(spark, f"{self.dest}/config.json"))
-        state = json.loads(read_text(spark, f"{self.dest}/slices.json"))
-        self.slices = {k: [Slice(k, *s) for s in v] for k, v in state["slices"].items()}
-        self.columns = state["schema"]
+        self._open(latest_version(spark, self.dest) if version is None else version)
+
+    def _open(self, version: int | None) -> None:
+        if version is None:
+            raise FileNotFoundError(f"no index at {self.dest}")
+        self.version = version
+        self.state = json.loads(read_text(self.spark, f"{self.dest}/versions/{version:08d}.json"))
+        self.config = IndexConfig.loads(json.dumps(self.state["config"]))
+        self.slices = {k: [Slice(k, *s) for s in v] for k, v in self.state["slices"].items()}
+        self.columns = self.state["schema"]
+
+    def _change(self, **parts) -> None:
+        """Publishes a state that differs in `parts`, and opens it."""
+        self._open(_publish(self.spark, self.dest, {**self.state, **parts}, self.version))
+
+    def _kept(self, name: str, make):
+        key = (self.spark.sparkContext.applicationId, id(self.spark), self.dest, self.state["id"], self.version)
+        if key not in _CACHE:
+            _CACHE[key] = {}
+            while len(_CACHE) > CACHED_VERSIONS:
+                _CACHE.popitem(last=False)
+        _CACHE.move_to_end(key)
+        if name not in _CACHE[key]:
+            _CACHE[key][name] = make()
+        return _CACHE[key][name]
 
     @property
     def layers(self) -> tuple[str, ...]:
         return self.config.layers
 
+    def parts(self, layer: str | None = None) -> list[dict]:
+        return [p for p in self.state["parts"] if layer is None or p["layer"] == layer]
+
+    def home(self, part: dict, kind: str) -> str:
+        return f"{self.dest}/{kind}/layer={part['layer']}/batch={part['batch']}/part={part['part']}"
+
+    @staticmethod
+    def _live(parts: list[dict]):
+        """A test for the rows of parts that no later change took out."""
+        test = F.lit(True)
+        for p in parts:
+            if p["without"]:
+                test = test & ~((F.col("layer") == p["layer"]) & (F.col("batch") == p["batch"]) & F.col("slice_id").isin(p["without"]))
+        return test
+
     @property
     def manifest(self) -> DataFrame:
-        return self.spark.read.schema(MANIFEST).parquet(f"{self.dest}/manifest")
+        parts = self.parts()
+        if not parts:
+            return self.spark.createDataFrame([], MANIFEST)
+        return self.spark.read.schema(MANIFEST).parquet(*[self.home(p, "manifest") for p in parts]).where(self._live(parts))
+
+    def partitions(self) -> list | None:
+        """The manifest's rows on the driver, read once for each version; None where there are more than CACHED_PARTITIONS."""
+        if sum(p["partitions"] for p in self.parts()) > CACHED_PARTITIONS:
+            return None
+        return self._kept("partitions", lambda: self.manifest.collect())
 
     def cells(self, layer: str) -> DataFrame:
-        return self.spark.read.parquet(f"{self.dest}/cells").where(F.col("layer") == layer)
+        return self.spark.read.parquet(f"{self.dest}/cells/layer={layer}/set={self.state['cells'][layer]}").withColumn("layer", F.lit(layer))
 
     def layer(self, name: str) -> DataFrame:
         """All records, as one layer holds them, with slice_id, cell_id and batch: plain data for any program."""
-        return self.spark.read.schema(f"{self.columns}, slice_id long, cell_id int, batch long").parquet(f"{self.dest}/data/layer={name}")
+        def make():
+            parts, schema = self.parts(name), f"{self.columns}, slice_id long, cell_id int, batch long"
+            if not parts:
+                return self.spark.createDataFrame([], schema)
+            reader = self.spark.read.schema(schema).option("basePath", f"{self.dest}/data/layer={name}")
+            rows = reader.parquet(*[self.home(p, "data") for p in parts]).withColumn("layer", F.lit(name))
+            return rows.where(self._live(parts)).drop("part", "layer")
+
+        return self._kept(f"layer {name}", make)
 
     def files(self, paths: list[str]) -> DataFrame:
+        """The records in files that the manifest names."""
         reader = self.spark.read.schema(self.columns)
-        return reader.parquet(*paths) if paths else self.spark.createDataFrame([], self.columns)
+        return reader.parquet(*[f"{self.dest}/{p}" for p in paths]) if paths else self.spark.createDataFrame([], self.columns)
 
     def rejects(self) -> DataFrame:
-        return self.spark.read.schema(self.columns).parquet(f"{self.dest}/rejects")
+        return self.spark.read.schema(self.columns).parquet(*[f"{self.dest}/{p}" for p in self.state["rejects"].values()])
 
     def span(self, layer: str, slice_id: int) -> tuple[int, int]:
         if layer in self.slices:
@@ -90,8 +169,7 @@ class StIndex:
 
     def retained(self) -> dict[str, int]:
         """Layers that retention has cut, and where each begins now."""
-        path = f"{self.dest}/retained.json"
-        return json.loads(read_text(self.spark, path)) if exists(self.spark, path) else {}
+        return self.state["retained"]
 
     def holder(self, since: int = -FAR) -> str:
         """The finest layer that holds everything from `since` on; failing that, the one that reaches back furthest."""
@@ -99,6 +177,9 @@ class StIndex:
         return min(self.layers, key=lambda x: max(since, begins.get(x, -FAR)))
 
     def max_time(self) -> int:
+        rows = self.partitions()
+        if rows is not None:
+            return max((r["t_max"] for r in rows if r["layer"] == self.holder()), default=None)
         return self.manifest.where(F.col("layer") == self.holder()).agg(F.max("t_max")).first()[0]
 
     # Shorthands; the work is in the other modules.
@@ -127,38 +208,61 @@ def plan_slices(config: IndexConfig, histogram: DataFrame, blocks: int) -> dict[
     return {f"x{f}": merge_slices(base, f, f"x{f}") for f in config.fanouts}
 
 
-def _write_layer(index: StIndex, points: DataFrame, layer: str, batch: int) -> None:
-    """One layer of one batch: assign, shuffle by partition, sort, write, then list what was written."""
-    spark, dest, config = index.spark, index.dest, index.config
-    placed = assign_cells(points.withColumn("slice_id", slice_column(layer, index.slices.get(layer))), index.cells(layer).select("slice_id", "cell_id", "x_lo", "x_hi", "y_lo", "y_hi"))
-    home = f"{dest}/data/layer={layer}/batch={batch}"
-    placed.repartition("slice_id", "cell_id").sortWithinPartitions("slice_id", "cell_id", "t", "x", "y").write.mode("overwrite").partitionBy("slice_id", "cell_id").parquet(home)
-    list_partitions(index, layer, batch)
+def _write_part(index: StIndex, placed: DataFrame, layer: str, batch: int) -> dict:
+    """Writes placed rows (slice_id, cell_id, columns) as a part of a layer, and lists it; returns the part's record.
+
+    Rows are dealt by partition under a rebalance, so that a cell that outgrew a task is split and small ones share one.
+    """
+    part = {"layer": layer, "batch": batch, "part": f"p{uuid.uuid4().hex}", "without": []}
+    dealt = placed.hint("rebalance", "slice_id", "cell_id")
+    dealt.sortWithinPartitions("slice_id", "cell_id", "t", "x", "y").write.partitionBy("slice_id", "cell_id").parquet(index.home(part, "data"))
+    return {**part, "partitions": _list_part(index, part)}
 
 
-def list_partitions(index: StIndex, layer: str, batch: int) -> None:
-    """Manifest rows of one layer and batch, measured on its files."""
-    home = f"{index.dest}/data/layer={layer}/batch={batch}"
-    written = index.spark.read.schema(f"{index.columns}, slice_id long, cell_id int").parquet(home)
+def _list_part(index: StIndex, part: dict) -> int:
+    """Manifest rows of one part, measured on its files; returns their number."""
+    written = index.spark.read.schema(f"{index.columns}, slice_id long, cell_id int").parquet(index.home(part, "data"))
     value = F.col(index.config.value or "x").cast("double")
-    rows = written.groupBy("slice_id", "cell_id", F.col("_metadata.file_path").alias("path"), F.col("_metadata.file_size").alias("size")).agg(
+    rows = written.groupBy("slice_id", "cell_id", F.col("_metadata.file_name").alias("file"), F.col("_metadata.file_size").alias("size")).agg(
         F.count(F.lit(1)).alias("n"), F.min("x").alias("xa"), F.max("x").alias("xb"), F.min("y").alias("ya"), F.max("y").alias("yb"),
         F.min(t_us()).alias("ta"), F.max(t_us()).alias("tb"), F.sum(value).alias("vs"), F.min(value).alias("va"), F.max(value).alias("vb"))
+    home = index.home(part, "data").removeprefix(f"{index.dest}/")
+    path = F.concat(F.lit(f"{home}/slice_id="), "slice_id", F.lit("/cell_id="), "cell_id", F.lit("/"), "file")
     parts = rows.groupBy("slice_id", "cell_id").agg(
         F.sum("n").alias("n_rows"), F.sum("size").alias("n_bytes"), F.min("xa").alias("x_min"), F.max("xb").alias("x_max"), F.min("ya").alias("y_min"),
         F.max("yb").alias("y_max"), F.min("ta").alias("t_min"), F.max("tb").alias("t_max"), F.sum("vs").alias("v_sum"), F.min("va").alias("v_min"),
-        F.max("vb").alias("v_max"), F.collect_list("path").alias("paths"))
-    parts.repartition(1 if parts.limit(100_001).count() <= 100_000 else 32, "slice_id").sortWithinPartitions("slice_id", "cell_id").write.mode("overwrite").parquet(
-        f"{index.dest}/manifest/layer={layer}/batch={batch}")
+        F.max("vb").alias("v_max"), F.sort_array(F.collect_list(path)).alias("paths"), F.lit(part["layer"]).alias("layer"),
+        F.lit(part["batch"]).cast("long").alias("batch"))
+    # Rebalanced, so that a manifest is as many files as its size asks for.
+    parts.hint("rebalance").sortWithinPartitions("slice_id", "cell_id").write.parquet(index.home(part, "manifest"))
+    return index.spark.read.schema(MANIFEST).parquet(index.home(part, "manifest")).count()
+
+
+def _placed(index: StIndex, points: DataFrame, layer: str) -> DataFrame:
+    cells = index.cells(layer).select("slice_id", "cell_id", "x_lo", "x_hi", "y_lo", "y_hi")
+    return assign_cells(points.withColumn("slice_id", slice_column(layer, index.slices.get(layer))), cells)
+
+
+def _write_cells(index: StIndex, tiles: DataFrame, layer: str) -> str:
+    name = f"c{uuid.uuid4().hex}"
+    tiles.coalesce(1).write.parquet(f"{index.dest}/cells/layer={layer}/set={name}")
+    return name
+
+
+def _write_rejects(index: StIndex, rejects: DataFrame, batch: int) -> str:
+    path = f"rejects/batch={batch}/part=p{uuid.uuid4().hex}"
+    rejects.write.parquet(f"{index.dest}/{path}")
+    return path
 
 
 def build_index(df: DataFrame, dest: str, config: IndexConfig = IndexConfig(), timings: dict | None = None) -> StIndex:
     """Samples, bulk-loads every layer, then scans df once per layer to write its partitions.
 
-    df has x, y, t and any other columns but slice_id, cell_id, layer and batch. Points without a finite place or
-    a time are kept apart as rejects. An empty df gives an index without partitions.
+    The finest layer's tiles rest on a sample of df. Each coarser layer merges slices and draws a new sample of what it
+    merges. df has x, y, t and any other columns but slice_id, cell_id, layer, batch and part. Points without a finite
+    place or a time are kept apart as rejects. An empty df gives an index without partitions. What is at dest goes.
     """
-    clash = {"slice_id", "cell_id", "layer", "batch"} & set(df.columns)
+    clash = {"slice_id", "cell_id", "layer", "batch", "part"} & set(df.columns)
     if clash:
         raise ValueError(f"columns {sorted(clash)} are the index's own")
     spark = df.sparkSession
@@ -177,23 +281,25 @@ def build_index(df: DataFrame, dest: str, config: IndexConfig = IndexConfig(), t
     size = total if config.block_rows else input_bytes(df)
     blocks = block_budget(size, block)
     row_share = max(1.0, total / blocks)
-    finest = config.layers[0]
-    by = calendar_id(finest) if config.slicing == "time" else None
+    by = calendar_id(config.layers[0]) if config.slicing == "time" else None
     sample = draw_sample(points, config.sample_ratio, config.sample_cap, config.seed, total, config.per_slice_min, by).cache()
     slices = plan_slices(config, time_histogram(sample, size / max(1, total)), blocks)
     lap("sample")
+    for old in ("versions", "data", "manifest", "cells", "rejects"):
+        remove(spark, f"{dest}/{old}")
     kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
-    write_text(spark, f"{dest}/config.json", config.dumps())
-    write_text(spark, f"{dest}/slices.json", json.dumps({"schema": kept, "slices": {k: [(s.slice_id, s.lo, s.hi, s.n_hat) for s in v] for k, v in slices.items()}}))
-    remove(spark, f"{dest}/retained.json")
+    state = {"id": uuid.uuid4().hex, "config": json.loads(config.dumps()), "schema": kept, "cells": {}, "parts": [], "rejects": {}, "retained": {},
+             "slices": {k: [(s.slice_id, s.lo, s.hi, s.n_hat) for s in v] for k, v in slices.items()}}
+    _publish(spark, dest, state, 0)
     index = StIndex(spark, dest)
-    for layer in config.layers:  # each layer is loaded anew from the sample, over its own slices
-        tiles = bulk_load(sample.withColumn("slice_id", slice_column(layer, slices.get(layer))), config.spatial, row_share, config.max_depth)
-        tiles.coalesce(1).write.mode("overwrite").parquet(f"{dest}/cells/layer={layer}/batch=0")
+    for rank, layer in enumerate(config.layers):
+        drawn = sample if rank == 0 else draw_sample(points, config.sample_ratio, config.sample_cap, config.seed + rank, total)
+        tiles = bulk_load(drawn.withColumn("slice_id", slice_column(layer, slices.get(layer))), config.spatial, row_share, config.max_depth)
+        index.state["cells"][layer] = _write_cells(index, tiles, layer)
     lap("bulk_load")
-    rejects.write.mode("overwrite").parquet(f"{dest}/rejects/batch=0")
-    for layer in config.layers:
-        _write_layer(index, points, layer, 0)
+    held = _write_rejects(index, rejects, 0)
+    parts = [_write_part(index, _placed(index, points, layer), layer, 0) for layer in config.layers]
+    index._change(parts=parts, rejects={"0": held})
     lap("scan")
     sample.unpersist()
     return index
@@ -206,51 +312,70 @@ def open_index(spark: SparkSession, dest: str) -> StIndex:
 def append_batch(index: StIndex, df: DataFrame, batch: int) -> StIndex:
     """Folds new records into every layer, under the bounds there are; slices that are new have one cell until compaction.
 
-    batch is the caller's number (1 or more); writing the same batch again replaces it, so a retry changes nothing.
+    batch is the caller's number (1 or more); writing the same batch again replaces it, so a retry changes nothing. Once
+    a compaction or retention has taken slices out of a batch, it can't be written again.
     """
     if batch < 1:
-        raise ValueError("batch 0 is the build itself")
-    points, rejects = split_rejects(df.select(*[F.col(c) for c in df.columns]))
-    rejects.write.mode("overwrite").parquet(f"{index.dest}/rejects/batch={batch}")
-    for layer in index.layers:
-        _write_layer(index, points, layer, batch)
+        raise ValueError("batches of a caller begin with 1")
+    old = [p for p in index.parts() if p["batch"] == batch]
+    if any(p["without"] for p in old):
+        raise ValueError(f"batch {batch} has been compacted or cut since it was written")
+    points, rejects = split_rejects(df.select(*[F.col(f"`{c}`") for c in df.columns]))
+    held = _write_rejects(index, rejects, batch)
+    new = [_write_part(index, _placed(index, points, layer), layer, batch) for layer in index.layers]
+    gone = index.state["rejects"].get(str(batch))
+    index._change(parts=[p for p in index.parts() if p["batch"] != batch] + new, rejects={**index.state["rejects"], str(batch): held})
+    for p in old:
+        for kind in ("data", "manifest"):
+            remove(index.spark, index.home(p, kind))
+    if gone:
+        remove(index.spark, f"{index.dest}/{gone}")
     return index
 
 
+def _taken_out(index: StIndex, layer: str, slices: list[int]) -> list[dict]:
+    """All parts, with those of the layer lacking `slices`; parts that batches of compaction held alone stay listed."""
+    return [{**p, "without": sorted({*p["without"], *slices})} if p["layer"] == layer else p for p in index.parts()]
+
+
+def _sweep_out(index: StIndex, before: list[dict], layer: str, slices: list[int]) -> None:
+    """Removes the files of slices that no state names any more."""
+    for p in before:
+        if p["layer"] == layer:
+            for s in slices:
+                remove(index.spark, f"{index.home(p, 'data')}/slice_id={s}")
+
+
 def compact(index: StIndex, layer: str, factor: float = 2.0, block_rows: int | None = None) -> list[int]:
     """Loads slices anew in which a cell has outgrown `factor` blocks; returns their ids.
 
-    All batches of such a slice move into a new batch; the layer's other slices keep their files.
+    Tiles rest on a sample of the slices' rows within the sample's cap. All batches of such a slice move into a batch of
+    compaction's own; the layer's other slices keep their files.
     """
     block = block_rows or index.config.block_rows
     if block is None:
         raise ValueError("compaction by bytes needs block_rows")
-    parts = index.manifest.where(F.col("layer") == layer)
-    heavy = [r["slice_id"] for r in parts.groupBy("slice_id", "cell_id").agg(F.sum("n_rows").alias("n")).where(F.col("n") > factor * block)
-             .select("slice_id").distinct().orderBy("slice_id").collect()]
+    spark, config = index.spark, index.config
+    sizes = index.manifest.where(F.col("layer") == layer).groupBy("slice_id", "cell_id").agg(F.sum("n_rows").alias("n"))
+    rows = sizes.groupBy("slice_id").agg(F.sum("n").alias("n"), F.max("n").alias("most")).where(F.col("most") > factor * block).orderBy("slice_id").collect()
+    heavy = [r["slice_id"] for r in rows]  # a slice is a unit of the calendar or a share of the blocks
     if not heavy:
         return []
-    spark = index.spark
-    batches = [r["batch"] for r in parts.select("batch").distinct().orderBy("batch").collect()]
-    fresh = max(batches) + 1
+    total = sum(r["n"] for r in rows)
     moved = index.layer(layer).where(F.col("slice_id").isin(heavy))
-    columns = [c for c in moved.columns if c not in ("slice_id", "cell_id", "batch")]
-    tiles = bulk_load(moved.select("slice_id", "x", "y", F.lit(1.0).alias("w")), index.config.spatial, block, index.config.max_depth)
+    columns = [F.col(f"`{c}`") for c in moved.columns if c not in ("slice_id", "cell_id", "batch")]
+    ratio = min(1.0, config.sample_cap / (POINT_BYTES * total))
+    drawn = draw_sample(moved.select(*columns), ratio, config.sample_cap, config.seed, total)
+    tiles = bulk_load(drawn.withColumn("slice_id", slice_column(layer, index.slices.get(layer))), config.spatial, block, config.max_depth)
     old = index.cells(layer).where(~F.col("slice_id").isin(heavy)).select(*tiles.columns)
-    staged = f"{index.dest}/staged-{fresh}"
-    old.unionByName(tiles).coalesce(1).write.mode("overwrite").parquet(staged)
-    all_cells = spark.read.parquet(staged)
-    placed = assign_cells(moved.select(*columns, "slice_id"), all_cells)
-    home = f"{index.dest}/data/layer={layer}/batch={fresh}"
-    placed.repartition("slice_id", "cell_id").sortWithinPartitions("slice_id", "cell_id", "t", "x", "y").write.mode("overwrite").partitionBy("slice_id", "cell_id").parquet(home)
-    rest = {b: index.manifest.where((F.col("layer") == layer) & (F.col("batch") == b) & ~F.col("slice_id").isin(heavy)).drop("layer", "batch").collect() for b in batches}
-    list_partitions(index, layer, fresh)
-    for b in batches:  # the old batches forget the slices that moved
-        spark.createDataFrame(rest[b], MANIFEST.rsplit(", layer", 1)[0]).coalesce(1).write.mode("overwrite").parquet(f"{index.dest}/manifest/layer={layer}/batch={b}")
-        for s in heavy:
-            remove(spark, f"{index.dest}/data/layer={layer}/batch={b}/slice_id={s}")
-    all_cells.write.mode("overwrite").parquet(f"{index.dest}/cells/layer={layer}/batch=0")
-    remove(spark, staged)
+    cells = _write_cells(index, old.unionByName(tiles), layer)
+    all_cells = spark.read.parquet(f"{index.dest}/cells/layer={layer}/set={cells}")
+    fresh = min(0, *(p["batch"] for p in index.parts())) - 1
+    new = _write_part(index, assign_cells(moved.select(*columns, "slice_id"), all_cells), layer, fresh)
+    before, was = index.parts(), index.state["cells"][layer]
+    index._change(parts=_taken_out(index, layer, heavy) + [new], cells={**index.state["cells"], layer: cells})
+    _sweep_out(index, before, layer, heavy)
+    remove(spark, f"{index.dest}/cells/layer={layer}/set={was}")
     return heavy
 
 
@@ -263,31 +388,25 @@ def drop_layer(index: StIndex, layer: str) -> StIndex:
         config = replace(index.config, fanouts=tuple(int(x[1:]) for x in left))
     else:
         config = replace(index.config, resolutions=left)
-    write_text(index.spark, f"{index.dest}/config.json", config.dumps())
-    for part in ("manifest", "data", "cells"):
-        remove(index.spark, f"{index.dest}/{part}/layer={layer}")
-    return StIndex(index.spark, index.dest)
+    index._change(config=json.loads(config.dumps()), parts=[p for p in index.parts() if p["layer"] != layer])
+    for kind in ("manifest", "data", "cells"):
+        remove(index.spark, f"{index.dest}/{kind}/layer={layer}")
+    return index
 
 
 def drop_slices(index: StIndex, layer: str, before: int) -> int:
     """Retention: removes the slices of one layer that end by `before` (microseconds); returns how many partitions went.
 
-    What the layer still holds is recorded first, so that queries take the rest from layers that hold it.
+    What the layer still holds is part of the same state, so that queries take the rest from layers that hold it.
     """
-    begins = index.retained()
+    begins = dict(index.retained())
     begins[layer] = max(begins.get(layer, -FAR), retained_from(layer, index.slices.get(layer), before))
-    write_text(index.spark, f"{index.dest}/retained.json", json.dumps(begins))
-    gone = [s for s in (r["slice_id"] for r in index.manifest.where(F.col("layer") == layer).select("slice_id").distinct().collect()) if index.span(layer, s)[1] <= before]
-    batches = [r["batch"] for r in index.manifest.where(F.col("layer") == layer).select("batch").distinct().collect()]
-    n = 0
-    for b in batches:
-        mine = (F.col("layer") == layer) & (F.col("batch") == b)
-        n += index.manifest.where(mine & F.col("slice_id").isin(gone)).count()
-        rest = index.manifest.where(mine & ~F.col("slice_id").isin(gone)).drop("layer", "batch").collect()
-        index.spark.createDataFrame(rest, MANIFEST.rsplit(", layer", 1)[0]).coalesce(1).write.mode("overwrite").parquet(f"{index.dest}/manifest/layer={layer}/batch={b}")
-        for s in gone:
-            remove(index.spark, f"{index.dest}/data/layer={layer}/batch={b}/slice_id={s}")
-    return n
+    counts = index.manifest.where(F.col("layer") == layer).groupBy("slice_id").agg(F.count(F.lit(1)).alias("n")).collect()
+    gone = [r["slice_id"] for r in counts if index.span(layer, r["slice_id"])[1] <= before]
+    parts = index.parts()
+    index._change(retained=begins, parts=_taken_out(index, layer, gone))
+    _sweep_out(index, parts, layer, gone)
+    return sum(r["n"] for r in counts if r["slice_id"] in set(gone))
 
 
 def row_bytes(df: DataFrame) -> int:

@@ -126,7 +126,7 @@ def agg_range(index: StIndex, rect: Rect | None, interval: Interval | None, valu
     """One row (n, v_sum, v_min, v_max) over a box. Partitions wholly inside answer from the manifest; the rim is scanned."""
     value = value or index.config.value or "x"
     plan = plan_range(index, rect, interval, strategy)
-    inner, rim_paths = [], {}
+    inner, rim = [], {}
     stored = value == (index.config.value or "x")
     for layer in plan.layers():
         windows = plan.windows(layer)
@@ -137,11 +137,11 @@ def agg_range(index: StIndex, rect: Rect | None, interval: Interval | None, valu
             inside = inside & (F.col("x_min") >= rect.x1) & (F.col("x_max") <= rect.x2) & (F.col("y_min") >= rect.y1) & (F.col("y_max") <= rect.y2)
         inside = inside & F.lit(stored)
         inner.append(met.where(inside).select(F.col("n_rows").alias("n"), "v_sum", "v_min", "v_max"))
-        rim_paths[layer] = [r["p"] for r in met.where(~inside).select(F.explode("paths").alias("p")).collect()]
-    from .range_query import _claimed
+        rim[layer] = met.where(~inside).collect()
+    from .range_query import _claimed, read_parts
 
-    for layer, paths in rim_paths.items():
-        rows = index.files(paths).where(overlaps("x", "y", "t", rect, interval))
+    for layer, parts in rim.items():
+        rows = read_parts(index, layer, parts).where(overlaps("x", "y", "t", rect, interval))
         if len(plan.layers()) > 1:
             rows = rows.where(_claimed(plan.windows(layer)))
         v = F.col(value).cast("double")

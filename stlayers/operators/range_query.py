@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.types import Interval, Rect, ntz, overlaps
-from ..plans.planner import CoverPlan, candidates, cover, touching
+from ..plans.planner import CoverPlan, candidates, cover, meets, touching
 from ..plans.slicing import FAR
 from .index import StIndex
 
@@ -22,16 +22,39 @@ def plan_range(index: StIndex, rect: Rect | None, interval: Interval | None, str
     return cover(found, layers, interval, strategy, kw.get("tau", c.tau), kw.get("alpha", c.alpha), kw.get("beta", c.beta), begins)
 
 
-def plan_files(index: StIndex, plan: CoverPlan, rect: Rect | None, interval: Interval | None) -> dict[str, list[str]]:
-    """Files per layer of the plan's partitions: survivors only ever reach the driver."""
-    out = {}
-    for layer in plan.layers():
-        ids = [c.slice.slice_id for c in plan.chosen if c.slice.layer == layer]
-        met = touching(index.manifest.where((F.col("layer") == layer) & F.col("slice_id").isin(ids)), rect, interval)
-        out[layer] = [r["p"] for r in met.select(F.explode("paths").alias("p")).distinct().orderBy("p").collect()]
+def plan_parts(index: StIndex, plan: CoverPlan, rect: Rect | None, interval: Interval | None) -> dict[str, list]:
+    """The plan's partitions per layer, as rows (layer, slice_id, cell_id, batch, paths): survivors only ever reach the
+    driver, in one job for all layers."""
+    chosen = {(c.slice.layer, c.slice.slice_id) for c in plan.chosen}
+    out: dict[str, list] = {layer: [] for layer in plan.layers()}
+    known = index.partitions()
+    if known is not None:
+        met = [p for p in known if (p["layer"], p["slice_id"]) in chosen and meets(p, rect, interval)]
+    else:
+        each = [(F.col("layer") == layer) & F.col("slice_id").isin([s for x, s in chosen if x == layer]) for layer in out]
+        met = touching(index.manifest, rect, interval).where(reduce(lambda p, q: p | q, each, F.lit(False))).collect()
+    for p in met:
+        out[p["layer"]].append(p)
     return out
 
 
+def plan_files(index: StIndex, plan: CoverPlan, rect: Rect | None, interval: Interval | None) -> dict[str, list[str]]:
+    """Files per layer of the plan's partitions."""
+    return {layer: sorted({f for p in parts for f in p["paths"]}) for layer, parts in plan_parts(index, plan, rect, interval).items()}
+
+
+def read_parts(index: StIndex, layer: str, parts: list) -> DataFrame:
+    """The records of chosen partitions. Where the manifest is small the layer's file listing is kept with it, and a test on
+    partition columns prunes it; of a large one only the chosen files are listed."""
+    if index.partitions() is None:
+        return index.files(sorted({f for p in parts for f in p["paths"]}))
+    if not parts:
+        return index.files([])
+    tag = lambda s, c, b: F.concat_ws("/", s, c, b)
+    names = sorted({f"{p['slice_id']}/{p['cell_id']}/{p['batch']}" for p in parts})
+    return index.layer(layer).where(tag("slice_id", "cell_id", "batch").isin(names)).drop("slice_id", "cell_id", "batch")
+
+
 def _claimed(windows: list[tuple[int, int]]) -> Column:
     tests = []
     for a, b in windows:
@@ -48,8 +71,8 @@ def execute(index: StIndex, plan: CoverPlan, rect: Rect | None, interval: Interv
             columns: list[str] | None = None) -> DataFrame:
     exact = overlaps("x", "y", "t", rect, interval)
     parts = []
-    for layer, paths in plan_files(index, plan, rect, interval).items():
-        part = index.files(paths).where(exact)
+    for layer, chosen in plan_parts(index, plan, rect, interval).items():
+        part = read_parts(index, layer, chosen).where(exact)
         if len(plan.layers()) > 1:
             part = part.where(_claimed(plan.windows(layer)))
         parts.append(part)

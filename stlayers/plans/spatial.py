@@ -78,27 +78,28 @@ def kd_tiles(x: np.ndarray, y: np.ndarray, cells: int) -> list[tuple]:
 
 
 def quad_tiles(x: np.ndarray, y: np.ndarray, cells: int, max_depth: int = 12) -> list[tuple]:
-    """Quartering at midpoints while a quadrant holds more than its share; the rim is opened afterwards."""
+    """Quartering at midpoints while a quadrant holds more than its share. An axis without a midpoint is not cut; the
+    sides of the whole are open."""
     if not len(x):
         return [(-INF, INF, -INF, INF)]
     capacity = max(1, math.ceil(len(x) / max(1, cells)))
     box = (float(x.min()), float(x.max()), float(y.min()), float(y.max()))
+
+    def halves(lo: float, hi: float, v: np.ndarray):
+        middle = (lo + hi) / 2
+        return [(lo, middle, v < middle), (middle, hi, v >= middle)] if lo < middle < hi else [(lo, hi, np.ones(len(v), dtype=bool))]
+
     out, stack = [], [(box, x, y, 0)]
     while stack:
         (a, b, c, d), px, py, depth = stack.pop()
-        mx, my = (a + b) / 2, (c + d) / 2
-        if len(px) <= capacity or depth >= max_depth or not (a < mx < b or c < my < d):
-            out.append((a, b, c, d))
+        parts = [(*h, *v) for h in halves(a, b, px) for v in halves(c, d, py)]
+        if len(px) <= capacity or depth >= max_depth or len(parts) == 1:
+            out.append(tuple(side if value == box[i] else value for i, (value, side) in enumerate(zip((a, b, c, d), (-INF, INF, -INF, INF)))))
             continue
-        for lo_x, hi_x, in_x in ((a, mx, px < mx), (mx, b, px >= mx)):
-            for lo_y, hi_y, in_y in ((c, my, py < my), (my, d, py >= my)):
-                inside = in_x & in_y
-                stack.append(((lo_x, hi_x, lo_y, hi_y), px[inside], py[inside], depth + 1))
-    out = [t for t in out if (t[0] < t[1] or box[0] == box[1]) and (t[2] < t[3] or box[2] == box[3])]
-    open_rim = lambda t: (-INF if t[0] == box[0] else t[0], INF if t[1] == box[1] else t[1], -INF if t[2] == box[2] else t[2], INF if t[3] == box[3] else t[3])
-    if box[0] == box[1] or box[2] == box[3]:
-        return sorted({open_rim(t) for t in out}) if box[0] != box[1] or box[2] != box[3] else [(-INF, INF, -INF, INF)]
-    return [open_rim(t) for t in out]
+        for lo_x, hi_x, in_x, lo_y, hi_y, in_y in parts:
+            inside = in_x & in_y
+            stack.append(((lo_x, hi_x, lo_y, hi_y), px[inside], py[inside], depth + 1))
+    return out
 
 
 def tiles(x: np.ndarray, y: np.ndarray, cells: int, method: str, max_depth: int = 12) -> list[tuple]:

@@ -1,8 +1,8 @@
 """A Python data source over an index: `spark.read.format("stlayers").load(dest)` with x, y and t filters pushed to the manifest.
 
 Filter push-down to Python sources is off by default in Spark (spark.sql.python.filterPushdown.enabled); where it is on, the
-option pushdown=true uses it, else the source reads the whole finest layer and Spark filters. Files are read by pyarrow from the paths in the manifest, so they
-must be reachable by pyarrow on the executors; the planner's own path (range_query) has no such need.
+option pushdown=true uses it, else the source reads the whole finest layer and Spark filters. Files are read by pyarrow, by the file system
+that the index's address names (local, HDFS or an object store); the planner's own path (range_query) has no such need.
 """
 
 from __future__ import annotations
@@ -24,6 +24,25 @@ def _micros(value) -> float:
     return float(value)
 
 
+def located(dest: str):
+    """The pyarrow file system of a path or address, and the path in it."""
+    from pyarrow import fs
+
+    if "://" in dest or dest.startswith("file:"):
+        return fs.FileSystem.from_uri(dest.replace(" ", "%20"))
+    return fs.LocalFileSystem(), dest
+
+
+def open_state(dest: str):
+    from pyarrow import fs as pafs
+
+    fs, base = located(dest)
+    names = [f.base_name for f in fs.get_file_info(pafs.FileSelector(f"{base}/versions"))]
+    last = max(n for n in names if n.endswith(".json"))
+    with fs.open_input_file(f"{base}/versions/{last}") as f:
+        return fs, base, json.loads(f.read())
+
+
 class Files(InputPartition):
     def __init__(self, paths):
         self.paths = tuple(paths)
@@ -38,23 +57,28 @@ class IndexReader(DataSourceReader):
     def partitions(self):
         import pyarrow.dataset as ds
 
-        table = ds.dataset(f"{self.dest}/manifest/layer={self.layer}", format="parquet", partitioning="hive")
-        tests = []
+        fs, base, state = open_state(self.dest)
+        keep = ds.field("layer") == self.layer
         for c, (lo, hi) in self.bounds.items():
-            tests += [ds.field(f"{c}_max") >= (int(lo) if c == "t" else lo)] if lo > float("-inf") else []
-            tests += [ds.field(f"{c}_min") <= (int(hi) if c == "t" else hi)] if hi < float("inf") else []
-        keep = None
-        for test in tests:
-            keep = test if keep is None else keep & test
-        rows = table.to_table(columns=["paths"], filter=keep).to_pylist()
-        return [Files("/" + p.removeprefix("file:").lstrip("/") for p in r["paths"]) for r in rows] or [Files([])]
+            if lo > float("-inf"):
+                keep = keep & (ds.field(f"{c}_max") >= (int(lo) if c == "t" else lo))
+            if hi < float("inf"):
+                keep = keep & (ds.field(f"{c}_min") <= (int(hi) if c == "t" else hi))
+        out = []
+        for p in state["parts"]:
+            if p["layer"] == self.layer and p["partitions"]:
+                table = ds.dataset(f"{base}/manifest/layer={p['layer']}/batch={p['batch']}/part={p['part']}", filesystem=fs, format="parquet")
+                live = keep & ~ds.field("slice_id").isin(p["without"]) if p["without"] else keep
+                out += [Files(r["paths"]) for r in table.to_table(columns=["paths"], filter=live).to_pylist()]
+        return out or [Files([])]
 
     def read(self, partition):
         import pyarrow.parquet as pq
 
+        fs, base = located(self.dest)
         for path in partition.paths:
-            for batch in pq.ParquetFile(path).iter_batches(columns=self.names):
-                yield batch
+            with fs.open_input_file(f"{base}/{path}") as f:
+                yield from pq.ParquetFile(f).iter_batches(columns=self.names)
 
 
 class PushingReader(IndexReader):
@@ -81,9 +105,9 @@ class IndexSource(DataSource):
         return "stlayers"
 
     def _state(self):
-        dest = self.options["path"].removeprefix("file://").rstrip("/")
-        with open(f"{dest}/slices.json", encoding="utf-8") as f, open(f"{dest}/config.json", encoding="utf-8") as g:
-            return dest, json.load(f)["schema"], json.load(g)
+        dest = self.options["path"].rstrip("/")
+        state = open_state(dest)[2]
+        return dest, state["schema"], state["config"]
 
     def schema(self):
         return self._state()[1]

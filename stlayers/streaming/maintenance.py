@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from ..functions.types import Rect
+from ..functions.types import Rect, t_us
 from ..operators.index import StIndex, append_batch
 
 
@@ -74,9 +74,11 @@ def stream_join(a: DataFrame, b: DataFrame, d: float, dt: str = "1 hour", delay:
     return left.join(right, on).drop("bx", "by", "sx", "sy")
 
 
-def area_crossings(stream: DataFrame, rect: Rect, oid: str = "oid", timeout_ms: int = 3_600_000) -> DataFrame:
-    """(oid, t, event): when an object enters or leaves an area. Each object's state is one flag, dropped after the timeout."""
+def area_crossings(stream: DataFrame, rect: Rect, oid: str = "oid", delay: str = "1 hour", ttl: str = "1 day") -> DataFrame:
+    """(oid, t, event): when an object enters or leaves an area. Each object's state is one flag, dropped once the watermark
+    has passed its last point by `ttl`; a timeout by the clock would keep a bounded run from ending."""
     ship_package(stream.sparkSession)
+    keep_ms = int(pd.Timedelta(ttl).total_seconds() * 1000)
 
     def step(key, frames: Iterator[pd.DataFrame], state):
         if state.hasTimedOut:
@@ -91,7 +93,38 @@ def area_crossings(stream: DataFrame, rect: Rect, oid: str = "oid", timeout_ms:
                 out.append((key[0], t, "enter" if now else "leave"))
                 inside = now
         state.update((inside,))
-        state.setTimeoutDuration(timeout_ms)
+        last_ms = int(rows["us"].max()) // 1000
+        state.setTimeoutTimestamp(max(last_ms, state.getCurrentWatermarkMs()) + keep_ms)
         yield pd.DataFrame(out, columns=[oid, "t", "event"])
 
-    return stream.groupBy(oid).applyInPandasWithState(step, f"{oid} long, t timestamp_ntz, event string", "inside boolean", "append", "ProcessingTimeTimeout")
+    timed = with_event_time(stream).withColumn("us", t_us()).withWatermark("event_time", delay)
+    return timed.groupBy(oid).applyInPandasWithState(step, f"{oid} long, t timestamp_ntz, event string", "inside boolean", "append", "EventTimeTimeout")
+
+
+def late_rows(df: DataFrame, watermark_ms: int, column: str = "t") -> DataFrame:
+    """(in_time, late): how many rows of a micro-batch the watermark still admits to windows, and how many only the index
+    keeps."""
+    late = F.unix_millis(F.col(column).cast("timestamp")) < watermark_ms
+    return df.agg(F.sum((~late).cast("long")).alias("in_time"), F.sum(late.cast("long")).alias("late")).na.fill(0)
+
+
+def stream_into_counted(index: StIndex, stream: DataFrame, checkpoint: str, delay: str = "1 hour", first: int = 1) -> tuple:
+    """stream_into that also counts: (query, list of (batch, in_time, late)). The index keeps late rows; windowed counts
+    under the same delay would drop those that come after the watermark, the latest instant seen before less the delay."""
+    seen = {"max": None}
+    numbers: list[tuple[int, int, int]] = []
+    delay_ms = int(pd.Timedelta(delay).total_seconds() * 1000)
+
+    def fold(df: DataFrame, number: int) -> None:
+        stats = df.agg(F.max(F.unix_millis(F.col("t").cast("timestamp"))).alias("m"), F.count(F.lit(1)).alias("n")).first()
+        if not stats["n"]:
+            return
+        mark = -(1 << 62) if seen["max"] is None else seen["max"] - delay_ms
+        row = late_rows(df, mark).first()
+        numbers.append((number, row["in_time"], row["late"]))
+        append_batch(index, df, first + number)
+        if stats["m"] is not None:
+            seen["max"] = stats["m"] if seen["max"] is None else max(seen["max"], stats["m"])
+
+    query = stream.writeStream.foreachBatch(fold).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    return query, numbers

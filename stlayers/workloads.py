@@ -49,7 +49,7 @@ def index_of(spark: SparkSession, sf_dir: str, carrier: str, config: IndexConfig
     config = config or SHAPES[carrier]
     dest = folder(spark, sf_dir, f"{carrier}-{config.key()}")
     key = (spark.sparkContext.applicationId, dest)
-    if key not in _BUILT or not exists(spark, f"{dest}/config.json"):
+    if key not in _BUILT or not exists(spark, dest):
         _BUILT[key] = build_index(C.CARRIERS[carrier](spark, sf_dir), dest, config).dest
     return open_index(spark, dest)
 

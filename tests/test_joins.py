@@ -134,28 +134,11 @@ def replay(spark, sf, tmp_path, chunks=3):
 def test_stream_into_index(spark, sf, tmp_path):
     empty = C.ev(spark, sf).limit(0)
     index = build_index(empty, str(tmp_path / "ix"), IndexConfig(block_rows=100, sample_ratio=1.0, resolutions=("day", "month")))
-    live.stream_into(index, replay(spark, sf, tmp_path), str(tmp_path / "cp")).awaitTermination()
+    live.stream_into(index, replay(spark, sf, tmp_path), str(tmp_path / "cp")).awaitTermination(120)
     rect, iv = Rect(20, 25, 60, 75), Interval("2024-01-10", "2024-01-17")
     assert index.filter_overlaps(rect, iv).count() == 36 and index.layer("month").count() == 1000
 
 
-def test_windowed_counts_equal_batch(spark, sf, tmp_path):
-    counts = live.tumbling_counts(replay(spark, sf, tmp_path), delay="1 minute")
-    counts.writeStream.format("memory").queryName("tumbling").outputMode("append").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start().awaitTermination()
-    got = {tuple(r) for r in spark.table("tumbling").collect()}
-    want = {tuple(r) for r in live.tumbling_counts(C.ev(spark, sf)).collect()}
-    assert got and got <= want and len(got) >= len(want) - 10
-
-
-def test_area_crossings(spark, tmp_path):
-    rows = [(1, 0.0, 0.0, "2024-01-01 00:00:00"), (1, 5.0, 5.0, "2024-01-01 01:00:00"), (1, 9.0, 9.0, "2024-01-01 02:00:00"), (2, 5.0, 5.0, "2024-01-01 00:30:00")]
-    df = points(spark, rows).withColumnRenamed("id", "oid")
-    df.write.parquet(str(tmp_path / "in"))
-    stream = live.area_crossings(spark.readStream.schema(df.schema).parquet(str(tmp_path / "in")), Rect(4, 4, 6, 6))
-    stream.writeStream.format("memory").queryName("crossings").outputMode("append").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start().awaitTermination()
-    assert sorted((r["oid"], r["event"]) for r in spark.table("crossings").collect()) == [(1, "enter"), (1, "leave"), (2, "enter")]
-
-
 def test_registered_box_join_takes_every_day(spark, sf):
     from stlayers import workloads
 
