@@ -16,9 +16,7 @@ tokens, two linked sets share at least l tokens within their first n - o + l in
      centre do not meet all of the group.
 Pairs inside a component are never formed, and every link between two components is found: the result is exact.
 
-Tokens travel packed: numpy arrays of one bucket of hash values in one row. Buckets grow in number with the tokens, so
-that each holds about BUCKET of them. A token that a batch of nodes holds often is settled in that batch and sends no
-more than SEEN rows to its bucket, so a hot token is nobody's bucket.
+Tokens travel packed (see packed): a token that very many documents hold is nobody's bucket.
 
 Defined cases: null or empty text has no tokens and links with nothing; texts with fewer words than n are one token; a
 null doc_id has no component; rows that repeat a doc_id are taken for themselves and share its class; an empty table
@@ -37,27 +35,20 @@ from pyspark.sql import functions as F
 from ..functions.shipping import ship_package
 from .common import discard, durable, table, text_pieces
 from .components import connected_components
+from .packed import A as _A, B as _B, count_buckets, mix as _mix, shared_tokens
 
 CENTRES, FEW = 2, 8
 RARE = 64
-FLUSH, BUCKET, SEEN = 1 << 20, 1 << 17, 16
 CLASS = 32  # set sizes for each doubling of the classes of frequent tokens
 CHUNK = 1 << 22
 LONG_WORD = 1 << 12
-FEW_ROWS = 100_000
+FEW_ROWS = 50_000
 
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _BLANK = np.zeros(256, dtype=bool)
 _BLANK[[9, 10, 11, 12, 13, 32]] = True
 _MASK = np.array([(1 << (8 * i)) - 1 for i in range(9)], dtype=np.uint64)
-_A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9)
-
-
-def _mix(h: np.ndarray) -> np.ndarray:
-    h = h ^ (h >> np.uint64(31))
-    h = h * _B
-    return h ^ (h >> np.uint64(29))
 
 
 def word_hashes(blobs: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -171,107 +162,6 @@ def _whole_sets(docs: DataFrame, k: int) -> DataFrame:
     return found.groupBy("rep", "n").agg(F.first("hs").alias("hs"))
 
 
-# Packed tokens: rows (bucket, known, blob); a blob is the int64 columns sig, rep, who of its entries, one after the other.
-
-_DEALT = "bucket long, known boolean, blob binary"
-
-
-def _packed(bucket: np.ndarray, known: bool, columns: tuple[np.ndarray, ...]):
-    if len(bucket):
-        order = np.argsort(bucket, kind="stable")
-        bucket, columns = bucket[order], np.stack([c[order] for c in columns])
-        cuts = np.append(np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])), len(bucket))
-        blobs = [columns[:, a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:])]
-        yield pa.RecordBatch.from_arrays([pa.array(bucket[cuts[:-1]], pa.int64()), pa.array([known] * len(blobs)), pa.array(blobs, pa.binary())],
-                                         names=["bucket", "known", "blob"])
-
-
-def _bucket(x: np.ndarray, buckets: int) -> np.ndarray:
-    return (_mix(x.view(np.uint64) * _A) % np.uint64(buckets)).astype(np.int64)
-
-
-def _asked(sig: np.ndarray, rep: np.ndarray, who: np.ndarray, buckets: int):
-    """Entries of one batch of nodes. Where a token's entries differ in who, the answer is known; two of them still go to
-    the token's bucket, where other batches ask. Of entries that agree, SEEN go there and the others count as known."""
-    order = np.lexsort((who, sig))
-    sig, rep, who = sig[order], rep[order], who[order]
-    head = np.append(True, sig[1:] != sig[:-1])
-    starts = np.flatnonzero(head)
-    sizes = np.diff(np.append(starts, len(sig)))
-    group = np.cumsum(head) - 1
-    mixed = (who[starts] != who[starts + sizes - 1])[group]
-    place = np.arange(len(sig)) - starts[group]
-    ask = np.where(mixed, (place == 0) | (place == sizes[group] - 1), place < SEEN)
-    yield from _packed(_bucket(sig[ask], buckets), False, (sig[ask], rep[ask], who[ask]))
-    yield from _packed(_bucket(rep[~ask], buckets), True, (sig[~ask], rep[~ask], who[~ask]))
-
-
-def _buckets_of(batches):
-    """All that came for one bucket after the other: arrays [3, entries] of the asked and of the known."""
-    now, parts = None, ([], [])
-    for batch in batches:
-        for bucket, known, blob in zip(*(c.to_pylist() for c in batch.columns)):
-            if bucket != now and now is not None:
-                yield [np.concatenate([np.zeros((3, 0), np.int64), *p], axis=1) for p in parts]
-                parts = ([], [])
-            now = bucket
-            parts[known].append(np.frombuffer(blob, dtype=np.int64).reshape(3, -1))
-    if now is not None:
-        yield [np.concatenate([np.zeros((3, 0), np.int64), *p], axis=1) for p in parts]
-
-
-def shared_tokens(nodes: DataFrame, buckets: int) -> DataFrame:
-    """(rep, hs) from nodes(rep, who, tokens as binary or array): each node's tokens that nodes of another who hold as well.
-    Of a token that very many nodes of one who hold, some may be returned although no other who holds it."""
-
-    def ask(batches):
-        held, size = [], 0
-        for batch in batches:
-            for rep, who, tokens in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
-                flat = np.frombuffer(tokens.as_py(), dtype=np.int64) if pa.types.is_binary(tokens.type) else tokens.values.to_numpy()
-                held.append((rep, who, flat))
-                size += len(flat)
-                if size >= FLUSH:
-                    yield from flush(held)
-                    held, size = [], 0
-        if held:
-            yield from flush(held)
-
-    def flush(held):
-        sizes = [len(x) for _, _, x in held]
-        each = [np.repeat(np.array([x[i] for x in held], dtype=np.int64), sizes) for i in (0, 1)]
-        yield from _asked(np.concatenate([x for _, _, x in held]), *each, buckets)
-
-    def answer(batches):
-        for asked, known in _buckets_of(batches):
-            sig, rep, who = asked
-            order = np.argsort(sig, kind="stable")
-            sig, rep, who = sig[order], rep[order], who[order]
-            if len(sig):
-                starts = np.flatnonzero(np.append(True, sig[1:] != sig[:-1]))
-                mixed = np.minimum.reduceat(who, starts) != np.maximum.reduceat(who, starts)
-                keep = np.repeat(mixed, np.diff(np.append(starts, len(sig))))
-                sig, rep, who = sig[keep], rep[keep], who[keep]
-            sig, rep, who = (np.concatenate(pair) for pair in zip((sig, rep, who), known))
-            yield from _packed(_bucket(rep, buckets), False, (sig, rep, who))
-
-    def regroup(batches):
-        for (sig, rep, _), _ in _buckets_of(batches):
-            order = np.lexsort((sig, rep))
-            sig, rep = sig[order], rep[order]
-            starts = np.flatnonzero(np.append(True, rep[1:] != rep[:-1])[: len(rep)])
-            lists = pa.ListArray.from_arrays(pa.array(np.append(starts, len(rep)).astype(np.int32)), pa.array(sig))
-            yield pa.RecordBatch.from_arrays([pa.array(rep[starts]), lists], names=["rep", "hs"])
-
-    deal = lambda df: df.repartition("bucket").sortWithinPartitions("bucket")
-    answered = deal(nodes.mapInArrow(ask, _DEALT)).mapInArrow(answer, _DEALT)
-    return deal(answered).mapInArrow(regroup, "rep long, hs array<bigint>")
-
-
-def _count_buckets(tokens: int | None) -> int:
-    return max(1, -(-(tokens or 0) // BUCKET))
-
-
 def _compared(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """(a, b, i, s): for each of pairs(a, b) the tokens both sets hold, and the sum of their sizes."""
     sa = sets.select(F.col("rep").alias("a"), F.col("hs").alias("ha"))
@@ -318,14 +208,14 @@ def _sketched(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFra
     docs = docs.select("doc_id", F.xxhash64("text").alias("t"), "text")
     members = durable(_sketches(docs, k, percent), "sketches")
     rows = members.count()
-    few, many = max(2, rows // FEW_ROWS), max(12, 12 * rows // FEW_ROWS)  # tasks for slim tables, and for those with sets
+    few, many = max(2, rows // FEW_ROWS), max(12, 6 * rows // FEW_ROWS)  # tasks for slim tables, and for those with sets
     named = members.where("doc_id is not null and n > 0")
     nodes = durable(named.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.first("prefix").alias("prefix")), "nodes", many)
     slim = nodes.select("k1", "k2", "n", "rep")
 
     tokens = nodes.agg(F.sum(F.octet_length("prefix") / 8).cast("long")).first()[0]
-    met = shared_tokens(nodes.where("n > 1").select("rep", F.col("rep").alias("who"), "prefix"), _count_buckets(tokens))
-    met = met.select("rep", F.size("hs").alias("m"), F.slice("hs", 1, FEW).alias("few"))
+    met = shared_tokens(nodes.where("n > 1").select("rep", F.col("rep").alias("who"), "prefix"), count_buckets(tokens))
+    met = met.where("rep is not null").select("rep", F.size("hs").alias("m"), F.slice("hs", 1, FEW).alias("few"))
     least = f"(({percent} * n + 99) div 100)"  # the smallest partner of a set of n tokens
     able = met.join(slim, "rep").where(f"m >= least(({percent} * {least} + 99) div 100, greatest(3L, {least} div 10L))")
     able = durable(able.select("rep", "n", "k1", "k2", F.expr("1000L * m div n").alias("q"), "few"), "able", few)
@@ -338,7 +228,7 @@ def _sketched(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFra
     parts = durable(connected_components(links), "parts", few)
     placed = held.join(parts.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("who", F.coalesce("component", "rep"))
     tokens = held.agg(F.sum("n")).first()[0]
-    mixed = shared_tokens(placed.select("rep", "who", "hs"), _count_buckets(tokens))
+    mixed = shared_tokens(placed.select("rep", "who", "hs"), count_buckets(tokens))
     open_ = mixed.join(placed.select("rep", "n", "who"), "rep").where(f"size(hs) >= {least}")
     open_ = durable(open_.select("rep", "n", F.col("who").alias("comp"), "hs"), "open", many)
     again = durable(_cross(_index(_references(open_, stars, held), percent, many), percent, many).distinct(), "pairs", many)

@@ -6,7 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from stlayers.llm import jaccard
+from stlayers.llm import jaccard, packed
 from test_operators import brute_classes
 
 
@@ -19,9 +19,9 @@ def run(spark, rows, k=4, percent=85):
 def test_groups_around_a_centre(spark, monkeypatch, seed, rare, seen):
     """Copies at all distances of a few bases, some of whose changes are shared: centre bounds, classes, hot tokens."""
     monkeypatch.setattr(jaccard, "RARE", rare)
-    monkeypatch.setattr(jaccard, "SEEN", seen)
-    monkeypatch.setattr(jaccard, "FLUSH", 3000)
-    monkeypatch.setattr(jaccard, "BUCKET", 500)
+    monkeypatch.setattr(packed, "SEEN", seen)
+    monkeypatch.setattr(packed, "FLUSH", 3000)
+    monkeypatch.setattr(packed, "BUCKET", 500)
     rng = random.Random(seed)
     texts = []
     for _ in range(4):

@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from stlayers.llm import bpe, components, embedding_dedup, jaccard, language, line_dedup, mixing, pii, quality, registry, suffix_dedup, toxicity
+from stlayers.llm import bpe, components, embedding_dedup, jaccard, language, line_dedup, mixing, packed, pii, quality, registry, suffix_dedup, toxicity
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 LOW = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -206,29 +206,36 @@ def brute_cut(texts):
     return out
 
 
-@pytest.mark.parametrize("hot", [1, 20_000])
-def test_suffixes_equal_brute_force(spark, monkeypatch, hot):
+@pytest.mark.parametrize("hot,seen,flush", [(1, 16, 1 << 20), (20_000, 16, 1 << 20), (3, 1, 500)])
+def test_suffixes_equal_brute_force(spark, monkeypatch, hot, seen, flush):
     monkeypatch.setattr(suffix_dedup, "HOT", hot)
+    monkeypatch.setattr(suffix_dedup, "TOKENS", 200)
+    monkeypatch.setattr(suffix_dedup, "TEXT", 3000)
+    monkeypatch.setattr(suffix_dedup, "PIECE", 1500)
+    monkeypatch.setattr(packed, "SEEN", seen)
+    monkeypatch.setattr(packed, "FLUSH", flush)
     rng = random.Random(7)
     parts = ["".join(rng.choice("abcdeé ") for _ in range(rng.randint(40, 90))) for _ in range(12)]
     texts = ["".join(rng.choice(parts)[rng.randint(0, 9) :] for _ in range(rng.randint(0, 6))) for _ in range(80)]
-    texts += [None, "", "a" * 400, "a" * 500, parts[0] * 2, parts[0] * 2, "q" * 49, "q" * 49, "r" * 50, "r" * 50]
+    texts += [None, "", "a" * 400, "a" * 500, parts[0] * 2, parts[0] * 2, "q" * 49, "q" * 49, "r" * 50, "r" * 50, "".join(parts) * 4, "z" + "".join(parts) * 4]
     rows = list(enumerate(texts))
-    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("doc", F.lit("x")).repartition(3)
     got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], bytes(r["kept"])) for r in suffix_dedup.cut_repeats(df).collect()}
     assert got == brute_cut(rows)
 
 
-def test_sorted_stream_may_be_cut_anywhere():
-    """The last digit, fed one row at a time, equals one batch."""
-    import pyarrow as pa
+def test_suffix_query_equals_brute_force(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").orderBy("doc_id").collect()
+    want = {i: (n, gone, runs, hashlib.sha256(kept).hexdigest()) for i, (n, gone, runs, kept) in brute_cut([tuple(r) for r in docs]).items()}
+    got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in suffix_dedup.op6_suffix_dedup(spark, sf).collect()}
+    assert got == want
 
-    text = bytes(range(33, 33 + 80))
-    rows = [(7, d, 0, 0, text if d != 2 else text[10:] + b"0123456789") for d in range(5)] + [(9, d, 3, 3, text[::-1]) for d in range(3)]
-    names = ["h", "doc", "start", "stop", "bytes"]
-    batch = lambda part: pa.record_batch([pa.array(c) for c in map(list, zip(*part))], names=names)
-    collect = lambda it: sorted(r for b in suffix_dedup._match(it) for r in zip(*(c.to_pylist() for c in b.columns)))
-    assert collect(iter([batch(rows)])) == collect(iter(batch([r]) for r in rows))
+
+def test_suffix_odd_inputs(make):
+    rows = suffix_dedup.cut_repeats(make([*ODD, (None, "no id at all " * 8)])).collect()
+    gone = {r["doc_id"]: r["n_removed"] for r in rows}
+    assert len(rows) == len(ODD) + 1 and gone[7] == len(ODD[7]) and gone[6] == 0 and gone[4] == 0 and gone[None] == 0
+    assert suffix_dedup.cut_repeats(make(ODD).limit(0)).count() == 0
 
 
 # Jaccard
