@@ -1,19 +1,24 @@
 """Near copies among embeddings by product quantisation over coarse inverted lists.
 
-A coarse codebook and, for the residuals, one codebook per subspace are fitted on at most TRAIN vectors (in hash
-order); every vector is indexed. Vectors are compared as points of the unit sphere, where cosine >= c means a
+A coarse codebook and, for the residuals, one codebook per subspace are fitted on at most TRAIN vectors of a length (in
+hash order); every vector is indexed. Vectors are compared as points of the unit sphere, where cosine >= c means a
 distance of at most r = sqrt(2 - 2c).
   * Equal vectors of a label are one node with a multiplicity, so a group of copies costs one row.
-  * A point probes each list whose Voronoi cell can hold a point within r (its distance to the cell wall is at
-    most r). That is every list that could matter, so probing loses nothing. Of two lists the lower one probes.
+  * Lists grow in number with the largest label, PER_LIST points each. Beyond MAX_LISTS coarse cells, codes of whole
+    vectors in single subspaces cut each cell further, as many as the size asks for.
+  * A point probes the lists whose Voronoi cell it is near to. A pair at distance r may lie across a wall that is r away, but
+    hardly ever does: few directions lead straight to a wall. So the distance to a wall up to which lists are probed is
+    fitted: pairs at exactly the threshold, in directions that the sample takes, must be found in the share `recall`. Closer
+    pairs are found more often. recall=1 probes by r itself and loses nothing. Of two lists the lower one probes.
   * Inside a list, table lookups give the distance to the quantised point; with each point's own quantisation
     error that bounds the true distance from below, and only pairs within the bound are reranked exactly.
   * Lists are cut into blocks of at most BLOCK rows and each pair of blocks is a task of its own, so a hot list is
     many tasks. A task gives one row for each of its nodes that links: its links and the least node it reaches here.
 
 Defined cases: null, empty or zero vectors, vectors with null or non-finite components, and vectors with a null
-label link with nothing; vectors of different lengths do not link; a null vec_id is returned with no links and a
-null component; rows that repeat a vec_id count as vectors of their own; an empty table gives an empty result.
+label link with nothing; vectors of different lengths do not link, and lengths beyond the FITTED commonest ones have no
+lists, their vectors being compared in blocks; a null vec_id is returned with no links and a null component; rows that
+repeat a vec_id count as vectors of their own; an empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -29,8 +34,9 @@ from ..functions.shipping import ship_package
 from .common import durable, hash_order, table
 from .components import connected_components
 
-TRAIN, PER_LIST, MAX_LISTS = 20_000, 1500, 1024
-MAX_DIMS = 64
+TRAIN, PER_LIST, MAX_LISTS = 20_000, 256, 1024
+FITTED, PAIRS = 64, 8000
+RECALL = 0.995
 SUBSPACES, CODEWORDS = 8, 32
 BLOCK, QUERIES_AT_ONCE = 4096, 256
 
@@ -60,50 +66,107 @@ def unit(vectors) -> np.ndarray:
     return x / np.sqrt((x * x).sum(1, keepdims=True))
 
 
+class Cells:
+    """The Voronoi cells of a codebook for some components of a vector."""
+
+    def __init__(self, points: np.ndarray, codewords: int, a: int, b: int):
+        self.a, self.b = a, b
+        self.book = kmeans(points[:, a:b], max(1, codewords))
+        gap = np.sqrt(np.maximum(0, ((self.book[:, None] - self.book[None]) ** 2).sum(2)))
+        self.gap = np.where(gap > 0, gap, np.inf)
+        self.reach = math.inf
+
+    def of(self, x: np.ndarray) -> np.ndarray:
+        return nearest(x[:, self.a : self.b], self.book)
+
+    def walls(self, x: np.ndarray, own: np.ndarray) -> np.ndarray:
+        """How far each point is from the walls to the other cells."""
+        d = (self.book * self.book).sum(1) - 2 * x[:, self.a : self.b] @ self.book.T
+        return (d - d[np.arange(len(x)), own][:, None]) / (2 * self.gap[own])
+
+    def fit_reach(self, x: np.ndarray, y: np.ndarray, recall: float) -> None:
+        """Pairs (x, y) are found in the share `recall`, whichever side probes."""
+        own, other = self.of(x), self.of(y)
+        at = np.arange(len(x))
+        far = np.maximum(self.walls(x, own)[at, other], self.walls(y, other)[at, own])
+        self.reach = float(np.quantile(np.where(own == other, 0.0, far), recall)) + 1e-9 if len(x) else math.inf
+
+
 class Quantiser:
-    """The coarse lists and the residual codebooks."""
+    """The lists, by coarse cells and further cuts, and the residual codebooks."""
 
-    def __init__(self, sample: np.ndarray, lists: int):
-        self.coarse = kmeans(sample, max(1, lists))
-        rest = sample - self.coarse[nearest(sample, self.coarse)]
-        cuts = np.linspace(0, sample.shape[1], min(SUBSPACES, sample.shape[1]) + 1).astype(int)
+    def __init__(self, sample: np.ndarray, lists: int, cosine: float = 0.93, recall: float = 1.0):
+        dim = sample.shape[1]
+        cuts = np.linspace(0, dim, min(SUBSPACES, dim) + 1).astype(int)
         self.parts = list(zip(cuts[:-1].tolist(), cuts[1:].tolist()))
+        self.cells = [Cells(sample, min(lists, MAX_LISTS), 0, dim)]
+        for a, b in self.parts:
+            if math.prod(len(c.book) for c in self.cells) >= lists or len(self.cells[0].book) < min(lists, MAX_LISTS):
+                break
+            self.cells.append(Cells(sample, CODEWORDS, a, b))
+        self.coarse = self.cells[0].book
+        rest = sample - self.coarse[nearest(sample, self.coarse)]
         self.books = [kmeans(rest[:, a:b], CODEWORDS) for a, b in self.parts]
-        gap = np.sqrt(((self.coarse[:, None] - self.coarse[None]) ** 2).sum(2))
-        self.gap = np.where(gap > 0, gap, np.inf)
+        reach = math.sqrt(2 - 2 * cosine) + 1e-7
+        x, y = self._pairs(sample, cosine) if recall < 1 else (sample[:0], sample[:0])
+        for c in self.cells:
+            if recall < 1 and len(x):
+                c.fit_reach(x, y, recall ** (1 / len(self.cells)))
+            c.reach = min(c.reach, reach)
+
+    @staticmethod
+    def _pairs(sample: np.ndarray, cosine: float) -> tuple[np.ndarray, np.ndarray]:
+        """Points and partners at exactly the threshold, each in the direction of some other point of the sample."""
+        rng = np.random.default_rng(5)
+        x, to = (sample[rng.integers(0, len(sample), PAIRS)] for _ in range(2))
+        side = to - (to * x).sum(1, keepdims=True) * x
+        length = np.sqrt((side * side).sum(1))
+        some = length > 1e-6
+        x, side = x[some], side[some] / length[some, None]
+        return x, cosine * x + math.sqrt(1 - cosine * cosine) * side
+
+    def coarse_of(self, key: int) -> int:
+        return key // math.prod(len(c.book) for c in self.cells[1:])
 
     def encode(self, x: np.ndarray):
-        """(list, codes, quantisation error) of each point."""
-        own = nearest(x, self.coarse)
-        rest = x - self.coarse[own]
+        """(key of the list, codes, quantisation error, keys of the lists above it that are probed) of each point."""
+        own = [c.of(x) for c in self.cells]
+        rest = x - self.coarse[own[0]]
         codes = np.array([nearest(rest[:, a:b], book) for (a, b), book in zip(self.parts, self.books)], dtype=np.uint8).T
         near = np.concatenate([book[codes[:, m]] for m, book in enumerate(self.books)], axis=1)
-        return own, codes, np.sqrt(((rest - near) ** 2).sum(1))
-
-    def probes(self, x: np.ndarray, own: np.ndarray, reach: float) -> list[np.ndarray]:
-        """Lists above its own that may hold a point within reach, for each point."""
-        d = (self.coarse * self.coarse).sum(1) - 2 * x @ self.coarse.T
-        wall = (d - d[np.arange(len(x)), own][:, None]) / (2 * self.gap[own])
-        ok = (wall <= reach) & (np.arange(len(self.coarse))[None] > own[:, None])
-        return [np.flatnonzero(row) for row in ok]
+        key = np.zeros(len(x), dtype=np.int64)
+        for c, mine in zip(self.cells, own):
+            key = key * len(c.book) + mine
+        met = [c.walls(x, mine) <= c.reach for c, mine in zip(self.cells, own)]
+        probes = []
+        for i in range(len(x)):
+            keys = np.zeros(1, dtype=np.int64)
+            for c, ok, mine in zip(self.cells, met, own):
+                ok[i, mine[i]] = True
+                keys = (keys[:, None] * len(c.book) + np.flatnonzero(ok[i])[None]).ravel()
+            probes.append(keys[keys > key[i]])
+        return key, codes, np.sqrt(((rest - near) ** 2).sum(1)), probes
 
     def tables(self, x: np.ndarray, at: int) -> list[np.ndarray]:
-        """Squared distances of each point's residual in list `at` to the codewords, one table per subspace."""
+        """Squared distances of each point's residual in coarse cell `at` to the codewords, one table per subspace."""
         rest = x - self.coarse[at]
         return [((rest[:, None, a:b] - book[None]) ** 2).sum(2) for (a, b), book in zip(self.parts, self.books)]
 
 
-def block_links(q: Quantiser, at: int, left: pd.DataFrame, right: pd.DataFrame, cosine: float, same: bool) -> pd.DataFrame:
+def block_links(q: Quantiser | None, at: int, left: pd.DataFrame, right: pd.DataFrame, cosine: float, same: bool) -> pd.DataFrame:
     """(node, links, root) for the nodes of one task; left points are looked up against right's codes."""
     reach = math.sqrt(2 - 2 * cosine) + 1e-7
     xl, xr = unit(left["vec"]), unit(right["vec"])
-    codes = np.array(right["codes"].map(lambda b: np.frombuffer(b, np.uint8)).tolist())
+    codes = np.array(right["codes"].map(lambda b: np.frombuffer(b, np.uint8)).tolist()) if q else None
     error = right["error"].to_numpy()
     found_l, found_r = [], []
     for lo in range(0, len(xl), QUERIES_AT_ONCE):
         part = xl[lo : lo + QUERIES_AT_ONCE]
-        looked = sum(t[:, codes[:, m]] for m, t in enumerate(q.tables(part, at)))
-        i, j = np.nonzero(looked <= (reach + error)[None] ** 2)
+        if q:
+            looked = sum(t[:, codes[:, m]] for m, t in enumerate(q.tables(part, q.coarse_of(at))))
+            i, j = np.nonzero(looked <= (reach + error)[None] ** 2)
+        else:
+            i, j = np.nonzero(part @ xr.T >= cosine - 1e-9)
         if same:
             keep = i + lo < j
             i, j = i[keep], j[keep]
@@ -134,8 +197,11 @@ def block_links(q: Quantiser, at: int, left: pd.DataFrame, right: pd.DataFrame,
     return pd.DataFrame({"node": names, "links": np.bincount(place, weights=links).astype(np.int64), "root": names[root]})
 
 
-def near_copies(vectors: DataFrame, cosine: float = 0.93) -> DataFrame:
-    """(vec_id, n_links, component_id, kept) for every row of vectors(vec_id, embedding, label)."""
+def near_copies(vectors: DataFrame, cosine: float = 0.93, recall: float = 1.0) -> DataFrame:
+    """(vec_id, n_links, component_id, kept) for every row of vectors(vec_id, embedding, label).
+
+    recall: the share of pairs at the threshold that the probes must reach; 1 finds every pair.
+    """
     ship_package(vectors.sparkSession)
     e = F.col("embedding")
     finite = F.forall(e, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) != float("inf")))
@@ -147,16 +213,7 @@ def near_copies(vectors: DataFrame, cosine: float = 0.93) -> DataFrame:
     reps = rows.where("usable").groupBy("h1", "h2").agg(
         F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("many"), F.first("label").alias("label"), F.first("embedding").alias("vec"))
     reps = durable(reps.withColumn("dim", F.size("vec")), "reps")
-    dims = {r["dim"]: r["n"] for r in reps.groupBy("dim").agg(F.count(F.lit(1)).alias("n")).limit(MAX_DIMS + 1).collect()}
-    if len(dims) > MAX_DIMS:
-        raise ValueError(f"vectors of more than {MAX_DIMS} different lengths")
-    links = None
-    for dim, n in sorted(dims.items()):  # one length, in any sound table
-        found = _links(reps.where(F.col("dim") == dim).select("rep", "many", "label", "vec"), n, cosine)
-        links = found if links is None else links.union(found)
-    if links is None:
-        return members.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.col("vec_id").isNotNull().alias("kept"))
-    links = durable(links, "pq-links")
+    links = durable(_links(reps.select("rep", "many", "label", "vec", "dim"), cosine, recall), "pq-links")
     parts = connected_components(links.select(F.col("node").alias("a"), F.col("root").alias("b")))
     counted = links.groupBy("node").agg(F.sum("links").alias("links"))
     state = reps.join(counted, reps["rep"] == counted["node"], "left").drop("node").join(parts, F.col("rep") == parts["node"], "left").select(
@@ -168,26 +225,42 @@ def near_copies(vectors: DataFrame, cosine: float = 0.93) -> DataFrame:
                       F.coalesce(F.col("vec_id") == part, F.lit(False)).alias("kept"))
 
 
-def _links(reps: DataFrame, n: int, cosine: float) -> DataFrame:
-    """(node, links, root) rows of all tasks, for points of one length."""
-    sample = reps.orderBy(hash_order(F.col("rep"), 4), "rep").limit(TRAIN).select("vec").toPandas()
-    q = Quantiser(unit(sample["vec"]), min(MAX_LISTS, math.ceil(n / PER_LIST)))
-    sent = reps.sparkSession.sparkContext.broadcast(q)  # lists and codebooks: under 1 MB at 64 dimensions
-    reach = math.sqrt(2 - 2 * cosine) + 1e-7
+def fitted(reps: DataFrame, cosine: float, recall: float) -> dict[int, Quantiser]:
+    """A quantiser for each of the FITTED commonest vector lengths, its lists fitting the largest label's points."""
+    sizes = reps.groupBy("dim", "label").agg(F.count(F.lit(1)).alias("n")).groupBy("dim").agg(F.max("n").alias("most"), F.sum("n").alias("n"))
+    out = {}
+    for r in sizes.orderBy(F.desc("n"), "dim").limit(FITTED).collect():  # one length, in any sound table
+        sample = reps.where(F.col("dim") == r["dim"]).orderBy(hash_order(F.col("rep"), 4), "rep").limit(TRAIN).select("vec").toPandas()
+        out[r["dim"]] = Quantiser(unit(sample["vec"]), math.ceil(r["most"] / PER_LIST), cosine, recall)
+    return out
+
+
+def indexed_points(reps: DataFrame, sent) -> DataFrame:
+    """reps with the list, codes, quantisation error and probed lists of each point; sent is the broadcast quantisers."""
 
     def assign(batches):
-        model = sent.value
+        models = sent.value
         for pdf in batches:
-            if len(pdf):
-                x = unit(pdf["vec"])
-                own, codes, error = model.encode(x)
-                yield pdf.assign(list=own, codes=[c.tobytes() for c in codes], error=error, probes=model.probes(x, own, reach))
-
-    indexed = durable(reps.mapInPandas(assign, "rep long, many long, label int, vec array<float>, list long, codes binary, error double, probes array<long>"), "pq")
-    point = ["rep", "many", "label", "vec", "codes", "error"]
+            for dim, part in pdf.groupby("dim", sort=False):
+                if dim in models:
+                    own, codes, error, probes = models[dim].encode(unit(part["vec"]))
+                    yield part.assign(list=own, codes=[c.tobytes() for c in codes], error=error, probes=probes)
+                else:
+                    yield part.assign(list=0, codes=None, error=0.0, probes=[[] for _ in range(len(part))])
+
+    kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in reps.schema.fields)
+    return reps.mapInPandas(assign, f"{kinds}, list long, codes binary, error double, probes array<long>")
+
+
+def _links(reps: DataFrame, cosine: float, recall: float) -> DataFrame:
+    """(node, links, root) rows of all tasks."""
+    # Codebooks: at most FITTED times MAX_LISTS and SUBSPACES x CODEWORDS rows, under 1 MB for one length of 64.
+    sent = reps.sparkSession.sparkContext.broadcast(fitted(reps, cosine, recall))
+    indexed = durable(indexed_points(reps, sent), "pq")
+    point = ["rep", "many", "label", "vec", "dim", "codes", "error"]
     homes = indexed.select(*point, "list")
-    guests = indexed.select("rep", "many", "label", "vec", F.lit(None).cast("binary").alias("codes"), F.lit(0.0).alias("error"), F.explode("probes").alias("list"))
-    place = ["label", "list"]
+    guests = indexed.select("rep", "many", "label", "vec", "dim", F.lit(None).cast("binary").alias("codes"), F.lit(0.0).alias("error"), F.explode("probes").alias("list"))
+    place = ["label", "dim", "list"]
     blocks = lambda df, name: df.groupBy(*place).agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias(name))
     n_home = durable(blocks(homes, "nh"), "nh")
     n_guest = durable(blocks(guests, "ng"), "ng")
@@ -206,19 +279,20 @@ def _links(reps: DataFrame, n: int, cosine: float) -> DataFrame:
     dealt = dealt.select(*point, "list", "task.i", "task.j", "task.t", "task.side")
 
     def compare(key, pdf):
-        _, at, i, j, kind = key
+        _, dim, at, i, j, kind = key
+        model = sent.value.get(int(dim))
         if kind == "h" and i == j:
-            return block_links(sent.value, int(at), pdf, pdf, cosine, True)
+            return block_links(model, int(at), pdf, pdf, cosine, True)
         left, right = pdf[pdf["side"] == 0], pdf[pdf["side"] == 1]
         if not len(left) or not len(right):
             return pd.DataFrame({"node": [], "links": [], "root": []}).astype("int64")
-        return block_links(sent.value, int(at), left, right, cosine, False)
+        return block_links(model, int(at), left, right, cosine, False)
 
-    return dealt.groupBy("label", "list", "i", "j", "t").applyInPandas(compare, "node long, links long, root long")
+    return dealt.groupBy("label", "dim", "list", "i", "j", "t").applyInPandas(compare, "node long, links long, root long")
 
 
 def op4_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_copies(table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label"), 0.93)
+    return near_copies(table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label"), 0.93, RECALL)
 
 
 QUERIES = {"op4_embedding_near_dedup": op4_embedding_near_dedup}

@@ -159,10 +159,47 @@ def test_embedding_links_equal_brute_force(spark, monkeypatch):
     assert embedding_dedup.near_copies(df.limit(0)).count() == 0
 
 
-def test_too_many_vector_lengths_are_an_error(spark):
-    df = spark.createDataFrame([(n, [1.0] * n, 1) for n in range(1, 66)], "vec_id long, embedding array<float>, label int")
-    with pytest.raises(ValueError, match="lengths"):
-        embedding_dedup.near_copies(df)
+def test_every_vector_length_is_compared(spark, monkeypatch):
+    monkeypatch.setattr(embedding_dedup, "FITTED", 2)
+    rows = [(3 * n + k, [1.0] * n if k < 2 else [1.0] * (n - 1) + [-9.0], 1) for n in range(2, 72) for k in range(3)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label long")
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in embedding_dedup.near_copies(df).collect()}
+    assert got == brute_links(rows, 0.93)
+
+
+@pytest.mark.parametrize("recall", [1.0, 0.99])
+def test_lists_beyond_the_coarse_cells(spark, monkeypatch, recall):
+    """Few coarse cells and small lists, so that subspace codes cut them further."""
+    monkeypatch.setattr(embedding_dedup, "MAX_LISTS", 3)
+    monkeypatch.setattr(embedding_dedup, "PER_LIST", 2)
+    monkeypatch.setattr(embedding_dedup, "CODEWORDS", 4)
+    rng = np.random.default_rng(8)
+    rows = []
+    for c in range(120):
+        centre = rng.normal(size=16)
+        for _ in range(3):
+            rows.append((len(rows), (centre + rng.choice([0.02, 0.1, 0.25]) * rng.normal(size=16)).tolist(), f"l{c % 2}"))
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label string")
+    models = embedding_dedup.fitted(df.select("vec_id", F.col("vec_id").alias("rep"), "label", F.col("embedding").alias("vec"), F.size("embedding").alias("dim")), 0.93, recall)
+    assert len(models[16].cells) > 2
+    got = {r["vec_id"]: r["n_links"] for r in embedding_dedup.near_copies(df, recall=recall).collect()}
+    want = {i: n for i, (n, _) in brute_links(rows, 0.93).items()}
+    assert all(got[i] <= n for i, n in want.items()) and sum(got.values()) >= (1.0 if recall == 1 else 0.97) * sum(want.values())
+
+
+def test_recall_of_the_embedding_query(spark, tmp_path):
+    """op4 on clustered vectors whose cosines lie about the threshold, against brute force."""
+    rng = np.random.default_rng(11)
+    rows = []
+    for c in range(300):
+        centre = rng.normal(size=64)
+        for _ in range(4):
+            rows.append((len(rows), (centre + rng.uniform(0.05, 0.3) * rng.normal(size=64)).astype(np.float32).astype(float).tolist(), c % 2))
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(str(tmp_path / "embeddings.parquet"))
+    got = {r["vec_id"]: (r["n_links"], r["component_id"], r["kept"]) for r in embedding_dedup.op4_embedding_near_dedup(spark, str(tmp_path)).collect()}
+    want = brute_links(rows, 0.93)
+    assert all(got[i][0] <= n and got[i][1] >= c and got[i][2] == (got[i][1] == i) for i, (n, c) in want.items())
+    assert sum(n for n, _, _ in got.values()) >= 0.99 * sum(n for n, _ in want.values()) > 300
 
 
 # Toxicity
