@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import durable, table
+from .common import durable, table, text_pieces
 
 # The kinds in their order, gazetteers and cue words.
 KINDS = ("email", "ip", "card", "phone", "token")
@@ -149,25 +149,28 @@ def shape(text: str, kind: int, s: int, e: int) -> tuple[int, ...]:
 
 
 def scan(docs: DataFrame) -> DataFrame:
-    """(doc_id, base, cells, spans): all proposed spans; cells[i] holds kind, votes and shape of spans[i]."""
+    """(doc_id, t, n_base, cells, spans): all proposed spans; cells[i] holds kind, votes and shape of spans[i]; t is a hash of
+    the text."""
 
     def run(batches):
         for batch in batches:
             spans, cells, n_base = [], [], []
-            for text in batch.column(1).to_pylist():
-                text = text or ""
-                base = base_spans(text)
-                more = candidates(text, base)
-                every = [(x, True) for x in base] + [(x, False) for x in more]
-                n_base.append(len(base))
-                spans.append([list(x) for x, _ in every])
-                cells.append([",".join(map(str, (x[0], *votes(text, *x, strict), *shape(text, *x)))) for x, strict in every])
+            for _, texts in text_pieces(batch.column(2)):
+                for text in texts:
+                    text = text or ""
+                    base = base_spans(text)
+                    more = candidates(text, base)
+                    every = [(x, True) for x in base] + [(x, False) for x in more]
+                    n_base.append(len(base))
+                    spans.append([list(x) for x, _ in every])
+                    cells.append([",".join(map(str, (x[0], *votes(text, *x, strict), *shape(text, *x)))) for x, strict in every])
             yield pa.record_batch(
-                [batch.column(0), pa.array(n_base, pa.int64()), pa.array(spans, pa.list_(pa.list_(pa.int64()))), pa.array(cells, pa.list_(pa.string()))],
-                names=["doc_id", "n_base", "spans", "cells"])
+                [batch.column(0), batch.column(1), pa.array(n_base, pa.int64()), pa.array(spans, pa.list_(pa.list_(pa.int64()))), pa.array(cells, pa.list_(pa.string()))],
+                names=["doc_id", "t", "n_base", "spans", "cells"])
 
     ship_package(docs.sparkSession)
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_base long, spans array<array<long>>, cells array<string>")
+    rows = docs.select("doc_id", F.xxhash64("text").alias("t"), "text")
+    return rows.mapInArrow(run, "doc_id long, t long, n_base long, spans array<array<long>>, cells array<string>")
 
 
 def estimate(patterns: dict[tuple[int, ...], float], rounds: int = 60) -> tuple[dict[tuple[int, ...], float], np.ndarray, float]:
@@ -226,7 +229,7 @@ def fit_classifier(cells: dict[str, int], rounds: int = 300) -> dict[str, float]
 
 
 def find_spans(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """(doc_id, base, added): arrays of [kind number, start, end], each in order of kind and start."""
+    """(doc_id, t, base, added): arrays of [kind number, start, end], each in order of kind and start; t is a hash of the text."""
     seen = durable(scan(docs), "pii")
     counted = seen.select(F.explode("cells").alias("cell")).groupBy("cell").agg(F.count(F.lit(1)).alias("n"))
     chance = fit_classifier({r["cell"]: r["n"] for r in counted.collect()})  # bounded by kinds x votes x shapes
@@ -235,13 +238,13 @@ def find_spans(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
     def run(batches):
         for batch in batches:
             base, added = [], []
-            for n, spans, cells in zip(*(batch.column(i).to_pylist() for i in (1, 2, 3))):
+            for n, spans, cells in zip(*(batch.column(i).to_pylist() for i in (2, 3, 4))):
                 base.append(sorted(spans[:n]))
                 added.append(sorted(s for s, c in zip(spans[n:], cells[n:]) if c in good.value))
             kind = pa.list_(pa.list_(pa.int64()))
-            yield pa.record_batch([batch.column(0), pa.array(base, kind), pa.array(added, kind)], names=["doc_id", "base", "added"])
+            yield pa.record_batch([batch.column(0), batch.column(1), pa.array(base, kind), pa.array(added, kind)], names=["doc_id", "t", "base", "added"])
 
-    return seen.mapInArrow(run, "doc_id long, base array<array<long>>, added array<array<long>>")
+    return seen.mapInArrow(run, "doc_id long, t long, base array<array<long>>, added array<array<long>>")
 
 
 def _listed(spans):
@@ -250,9 +253,11 @@ def _listed(spans):
 
 
 def mask(docs: DataFrame, spans: DataFrame) -> DataFrame:
-    """docs with every span of find_spans replaced by its kind in angle brackets; columns as in docs."""
-    joined = docs.join(spans.select(F.col("doc_id").alias("_pii_doc"), F.array_union("base", "added").alias("_pii_spans")),
-                       docs["doc_id"] == F.col("_pii_doc"), "left")
+    """docs with every span of find_spans replaced by its kind in angle brackets; columns as in docs. Rows are matched by
+    doc_id and text, so that repeated rows and doc_ids stay as they are."""
+    found = spans.dropDuplicates(["doc_id", "t"])
+    on = docs["doc_id"].eqNullSafe(found["doc_id"]) & (F.xxhash64(docs["text"]) == found["t"])
+    joined = docs.join(found, on, "left").select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), F.array_union("base", "added").alias("spans"))
 
     ship_package(docs.sparkSession)
     @F.pandas_udf("string")
@@ -266,7 +271,7 @@ def mask(docs: DataFrame, spans: DataFrame) -> DataFrame:
             out.append(text)
         return pd.Series(out, dtype=object)
 
-    return joined.select(*[masked(F.col("text"), F.col("_pii_spans")).alias(c) if c == "text" else docs[c] for c in docs.columns])
+    return joined.select(*[masked(F.col("row")["text"], F.col("spans")).alias(c) if c == "text" else F.col("row")[c].alias(c) for c in docs.columns])
 
 
 def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

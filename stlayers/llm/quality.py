@@ -98,8 +98,15 @@ def quality_report(docs: DataFrame, host: Column, limit: float = HOST_LIMIT, min
 
 
 def url_host(url: Column) -> Column:
-    """The lower-case host of a web address, for tables such as pages."""
-    return F.lower(F.parse_url(url, F.lit("HOST")))
+    """The lower-case host of a web address, for tables such as pages; null for null or malformed addresses."""
+    return F.lower(F.try_parse_url(url, F.lit("HOST")))
+
+
+def quality_of_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The rules on whole pages, with the verdicts of their hosts: a table whose hosts differ in size and in quality."""
+    pages = table(spark, sf_dir, "pages").select(F.col("page_id").alias("doc_id"), F.col("html").alias("text"), "url")
+    return quality_report(pages, url_host(F.col("url")), min_docs=1).select(
+        F.col("doc_id").alias("page_id"), "host", "n_words", "n_repeat_words", "base_failed", F.coalesce("host_failed", F.lit(False)).alias("host_failed"), "kept")
 
 
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -109,26 +116,33 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-ORACLE = {
-    "op10_quality_rules": r"""
-WITH d AS (SELECT doc_id, source, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+def _sql(source: str, columns: str) -> str:
+    """source gives doc_id, host and text."""
+    return rf"""
+WITH d AS (SELECT doc_id, host, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM ({source})),
 n AS (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 3, 1))) AS i FROM d),
 win AS (SELECT doc_id, i, w[i:i+4] AS five FROM n),
 rep AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, five) AS c FROM win),
 cov AS (SELECT doc_id, count(DISTINCT p) AS n_repeat_words FROM (SELECT doc_id, unnest(range(i, i + 5)) AS p FROM rep WHERE c > 1) GROUP BY doc_id),
 ln AS (SELECT doc_id, list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS f FROM d),
-m AS (SELECT d.doc_id, source, CAST(len(w) AS BIGINT) AS n_words,
+m AS (SELECT d.doc_id, host, CAST(len(w) AS BIGINT) AS n_words,
         CAST(length(regexp_replace(text, '[\x20\x09-\x0D]', '', 'g')) AS BIGINT) AS word_chars,
         CAST(length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')) AS BIGINT) AS n_symbols,
         CAST(len(f) - len(list_distinct(f)) AS BIGINT) AS n_dup_lines,
         CAST(coalesce(n_repeat_words, 0) AS BIGINT) AS n_repeat_words
       FROM d JOIN ln USING (doc_id) LEFT JOIN cov USING (doc_id)),
 b AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM m),
-h AS (SELECT source, count(*) AS n, count(*) FILTER (WHERE base_failed) AS f FROM b WHERE source IS NOT NULL GROUP BY source),
+h AS (SELECT host, count(*) AS n, count(*) FILTER (WHERE base_failed) AS f FROM b WHERE host IS NOT NULL GROUP BY host),
 p AS (SELECT avg(f / n) AS mean, var_pop(f / n) AS spread FROM h),
 s AS (SELECT mean, CASE WHEN spread > 0 THEN greatest(1.0, least(1e6, mean * (1 - mean) / spread - 1)) END AS k FROM p),
-v AS (SELECT source, coalesce(n >= 20 AND (f + mean * k) / (n + k) >= 0.6, false) AS bad FROM h, s)
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND NOT coalesce(bad, false) AS kept
-FROM b LEFT JOIN v ON b.source = v.source""",
+v AS (SELECT host, coalesce((f + mean * k) / (n + k) >= 0.6, false) AS bad FROM h, s)
+SELECT {columns} FROM b LEFT JOIN v ON b.host = v.host"""
+
+
+KEPT = "base_failed, NOT base_failed AND NOT coalesce(bad, false) AS kept"
+ORACLE = {
+    "op10_quality_rules": _sql("SELECT doc_id, source AS host, text FROM documents", f"doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, {KEPT}"),
+    "quality_of_pages": _sql("SELECT page_id AS doc_id, lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#:@]+)', 1)) AS host, html AS text FROM pages",
+                             f"doc_id AS page_id, b.host, n_words, n_repeat_words, coalesce(bad, false) AS host_failed, {KEPT}"),
 }
-QUERIES = {"op10_quality_rules": op10_quality_rules}
+QUERIES = {"op10_quality_rules": op10_quality_rules, "quality_of_pages": quality_of_pages}

@@ -22,6 +22,6 @@ def oracle(sf):
     import duckdb
 
     con = duckdb.connect()
-    for name in ("documents", "labels", "embeddings"):
+    for name in ("documents", "labels", "embeddings", "pages"):
         con.execute(f"CREATE VIEW {name} AS SELECT * FROM read_parquet('{os.path.join(sf, name)}.parquet')")
     return con

@@ -103,6 +103,27 @@ def test_pii_runs_in_linear_time_and_adds_spans(make):
     assert pii.find_spans(docs.limit(0)).count() == 0
 
 
+def test_pii_query_equals_the_patterns(spark, sf):
+    texts = {r["doc_id"]: r["text"] or "" for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    rows = pii.op3_pii(spark, sf).collect()
+    assert len(rows) == len(texts)
+    for r in rows:
+        base = sorted(plain_spans(texts[r["doc_id"]]))
+        listed = [f"{pii.KINDS[k]}:{s}:{e}" for k, s, e in base]
+        assert [r[f"n_{k}"] for k in pii.KINDS[:4]] == [sum(1 for x, _, _ in base if x == k) for k in range(4)]
+        assert r["base_sha256"] == hashlib.sha256(",".join(listed).encode()).hexdigest()
+        every = r["spans"].split(",") if r["spans"] else []
+        assert set(listed) <= set(every) and len(set(every)) == len(every)
+
+
+def test_masking_keeps_repeated_rows(make):
+    docs = make([(1, "write to a@b.org"), (1, "write to a@b.org"), (1, "call +1 555 555 0100 now"), (None, "x@y.net"), (2, None)])
+    out = pii.mask(docs, pii.find_spans(docs))
+    assert out.columns == docs.columns
+    assert sorted((str(r["doc_id"]), str(r["text"])) for r in out.collect()) == sorted([
+        ("1", "write to <email>"), ("1", "write to <email>"), ("1", "call <phone> now"), ("None", "<email>"), ("2", "None")])
+
+
 def test_reliabilities_are_recovered():
     rng = np.random.default_rng(2)
     truth = rng.random(4000) < 0.4
@@ -376,9 +397,52 @@ def test_pieces_do_not_change_scores(monkeypatch):
 
 def test_language_odd_inputs(make):
     docs = make(ODD + ["123 456", "..."])
-    got = language.identify(docs, *language.train(docs)).collect()
+    got = language.identify(docs, language.train(docs)).collect()
     assert len(got) == docs.count() and [r["lang_pred"] for r in got if r["doc_id"] in (0, 1, 2, 10, 11)] == ["und"] * 5
-    assert language.identify(docs.limit(0), [], np.zeros((0, language.BUCKETS + 1))).count() == 0
+    assert language.identify(docs.limit(0), []).count() == 0
+
+
+def test_groups_of_languages_equal_one_matrix(spark, sf, monkeypatch):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", "lang")
+    read = lambda: {r["doc_id"]: (r["lang_pred"], round(r["score"], 9)) for r in language.identify(docs, language.train(docs)).collect()}
+    whole = read()
+    monkeypatch.setattr(language, "GROUP", 1)
+    assert read() == whole and len(set(x for x, _ in whole.values())) > 3
+
+
+def test_language_scores_equal_a_plain_sum(spark, sf):
+    """The query's scores against naive Bayes written out over dictionaries."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", "lang").collect()
+    import zlib
+
+    def buckets(text):
+        codes = [ord(c) for c in text.lower()]
+        for n in language.ORDERS:
+            for i in range(len(codes) - n + 1):
+                h = n
+                for j in range(n):
+                    h = (h * 0x9E3779B97F4A7C15 + codes[i + j]) % 2**64
+                h ^= h >> 29
+                h = h * 0xBF58476D1CE4E5B9 % 2**64
+                yield (h ^ h >> 32) % language.BUCKETS
+
+    counts = {}
+    for r in docs:
+        if r["lang"] and r["text"] is not None and zlib.crc32(str(r["doc_id"]).encode()) % 4 != 2:
+            sums = counts.setdefault(r["lang"], np.full(language.BUCKETS, language.SMOOTHING))
+            for b in buckets(r["text"]):
+                sums[b] += 1
+    logs = {k: np.log(v / v.sum()) for k, v in counts.items()}
+    got = {r["doc_id"]: r for r in language.op8_language_id(spark, sf).collect()}
+    for r in docs[:40]:
+        if r["text"] and any(map(str.isalpha, r["text"])):
+            at = list(buckets(r["text"]))
+            sums = {k: v[at].sum() for k, v in logs.items()}
+            best = max(sorted(sums), key=sums.get)
+            assert got[r["doc_id"]]["lang_pred"] == best
+            assert math.isclose(got[r["doc_id"]]["score"], 1 / sum(math.exp(v - sums[best]) for v in sums.values()), rel_tol=1e-6)
+        else:
+            assert got[r["doc_id"]]["lang_pred"] == "und" and got[r["doc_id"]]["score"] == 0
 
 
 # Byte-pair encoding
@@ -436,8 +500,8 @@ def test_small_hosts_are_judged_by_the_prior(spark, tmp_path):
 
 
 def test_hosts_of_addresses(spark):
-    df = spark.createDataFrame([("https://A.Example/x?y",), (None,)], "url string")
-    assert [r[0] for r in df.select(quality.url_host(F.col("url"))).collect()] == ["a.example", None]
+    df = spark.createDataFrame([("https://A.Example/x?y",), (None,), ("http://a b c", ), ("::not an address",), ("",)], "url string")
+    assert [r[0] for r in df.select(quality.url_host(F.col("url"))).collect()] == ["a.example", None, None, None, None]
 
 
 # Pipeline
