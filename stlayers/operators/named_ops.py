@@ -62,11 +62,12 @@ def knn(index: StIndex, x: float, y: float, k: int, interval: Interval | None =
     return ranked(paths)
 
 
-def knn_join(r: DataFrame, s: DataFrame, k: int, dt: int | None = None, r_id: str = "id", s_id: str = "id", start: float = 1.0, rounds: int = 40) -> DataFrame:
+def knn_join(r: DataFrame, s: DataFrame, k: int, dt: int | None = None, r_id: str = "id", s_id: str = "id", start: float = 1.0, rounds: int = 40, few: int = 500) -> DataFrame:
     """(r_id, s_id, d2, rank): for each r the k nearest of s, within dt microseconds where given.
 
     Rounds of a distance join; rows of r with k partners inside the radius are settled, the others go on with twice the
-    radius, until it spans both sides' extent. Each round is written down, so that plans do not grow with the rounds.
+    radius. At most `few` rows that are left, or those that a radius over the whole extent leaves, meet s in a scan. Each round
+    is written down, so that plans do not grow with the rounds.
     """
     home = f"{derived_folder(r.sparkSession)}/knn-{uuid.uuid4().hex}"
 
@@ -79,24 +80,64 @@ def knn_join(r: DataFrame, s: DataFrame, k: int, dt: int | None = None, r_id: st
     todo, radius, out = written(r.select(F.col(r_id).alias("id"), "x", "y", "t"), "left"), start, []
     right = written(s.select(F.col(s_id).alias("id"), "x", "y", "t"), "right")
     for turn in range(rounds):
-        whole = radius >= reach
         pairs = st_join(todo, right, radius, dt).select(
             F.col("r_id").alias("r"), F.col("s_id").alias("s"),
             ((F.col("r_x") - F.col("s_x")) * (F.col("r_x") - F.col("s_x")) + (F.col("r_y") - F.col("s_y")) * (F.col("r_y") - F.col("s_y"))).alias("d2"))
         by = Window.partitionBy("r").orderBy("d2", "s")
         top = pairs.withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= k)
         top = written(top.withColumn("have", F.count(F.lit(1)).over(Window.partitionBy("r"))), f"top-{turn}")
-        done = top if whole else top.where(F.col("have") == k)
+        done = top.where(F.col("have") == k)
         out.append(done.select("r", "s", "d2", "rank"))
-        if whole:
-            break
         todo = written(todo.join(done.select(F.col("r").alias("id")).distinct(), "id", "left_anti"), f"todo-{turn}")
-        if todo.limit(1).count() == 0:
+        left = todo.count()
+        if left == 0:
+            break
+        if left <= few or radius >= reach:  # the rest, in blocks that are sent, meets all of s in one scan a block
+            blocks = -(-left // few)
+            dealt = todo.withColumn("g", F.pmod(F.xxhash64("id"), F.lit(2 * blocks))) if blocks > 1 else todo.withColumn("g", F.lit(0))
+            for g in range(2 * blocks if blocks > 1 else 1):
+                out.append(_nearest_of_block(dealt.where(F.col("g") == g).drop("g"), right, k, dt))
             break
         radius *= 2
+    else:
+        raise RuntimeError(f"{left} rows have no {k} neighbours after {rounds} rounds; begin with a larger radius")
     return reduce(DataFrame.union, out).select(F.col("r").alias("r_id"), F.col("s").alias("s_id"), "d2", "rank")
 
 
+def _nearest_of_block(block: DataFrame, right: DataFrame, k: int, dt: int | None) -> DataFrame:
+    """(r, s, d2, rank): the k nearest of all of right for each row of a block of bounded size. Every batch of right keeps k
+    candidates for each row, which are ranked at the end."""
+    import numpy as np
+    import pyarrow as pa
+
+    from ..functions.shipping import ship_package
+
+    spark = block.sparkSession
+    ship_package(spark)
+    rows = block.select("id", "x", "y", t_us().alias("us")).collect()
+    sent = spark.sparkContext.broadcast([np.array([r[i] for r in rows]) for i in range(4)])
+
+    def run(batches):
+        ids, xs, ys, us = sent.value
+        for batch in batches:
+            s, x, y, t = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(4))
+            found = [[], [], []]
+            for i in range(len(ids)):
+                d2 = (xs[i] - x) * (xs[i] - x) + (ys[i] - y) * (ys[i] - y)
+                ok = np.flatnonzero(np.abs(t - us[i]) <= dt) if dt is not None else np.arange(len(s))
+                if len(ok) > k:
+                    bound = np.partition(d2[ok], k - 1)[k - 1]
+                    ok = ok[d2[ok] <= bound]
+                    ok = ok[np.lexsort((s[ok], d2[ok]))][:k]
+                for column, values in zip(found, (np.full(len(ok), ids[i]), s[ok], d2[ok])):
+                    column.append(values)
+            yield pa.record_batch([pa.array(np.concatenate([np.zeros(0, t_), *c])) for c, t_ in zip(found, (np.int64, np.int64, float))], names=["r", "s", "d2"])
+
+    near = right.select("id", "x", "y", t_us().alias("us")).mapInArrow(run, "r long, s long, d2 double")
+    by = Window.partitionBy("r").orderBy("d2", "s")
+    return near.withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= k)
+
+
 def reverse_nn(points: DataFrame, x: float, y: float, rivals: DataFrame | None = None, id: str = "id", limit: int = 10_000) -> DataFrame:
     """Points that have no other point (or, with rivals, no rival) strictly nearer than (x, y).
 

@@ -88,32 +88,42 @@ def range_query(index: StIndex, rect: Rect | None = None, interval: Interval | N
     return execute(index, plan_range(index, rect, interval, strategy, **kw), rect, interval, where, columns)
 
 
-def range_query_pruned(index: StIndex, rect: Rect | None, interval: Interval | None, layer: str | None = None) -> DataFrame:
-    """The same rows without a driver trip: the layer joins its filtered manifest, which prunes partitions at run time."""
+def range_query_pruned(index: StIndex, rect: Rect | None, interval: Interval | None, layer: str | None = None, keep: bool = False) -> DataFrame:
+    """The same rows without a driver trip: the layer joins its filtered manifest, which prunes partitions at run time.
+    keep: with the columns slice_id, cell_id and batch."""
     layer = layer or index.holder(-FAR if interval is None else interval.half_open[0])
     met = touching(index.manifest.where(F.col("layer") == layer), rect, interval).select("slice_id", "cell_id", "batch").distinct()
     data = index.layer(layer)
-    return data.join(met, ["slice_id", "cell_id", "batch"], "left_semi").where(overlaps("x", "y", "t", rect, interval)).drop("slice_id", "cell_id", "batch")
+    found = data.join(met, ["slice_id", "cell_id", "batch"], "left_semi").where(overlaps("x", "y", "t", rect, interval))
+    return found if keep else found.drop("slice_id", "cell_id", "batch")
 
 
 def range_query_batch(index: StIndex, queries: DataFrame, layer: str | None = None, limit: int = 100_000) -> DataFrame:
     """Many queries (query_id, x1, y1, x2, y2, t1, t2), half-open in time, at once: (query_id, records).
 
-    Queries meet partitions first, then records meet their partition's queries by an equi-join.
+    Queries meet partitions first, then records meet their partition's queries by an equi-join. Queries are sent to the
+    executors, at most about `limit` at once.
     """
     layer = layer or index.holder()
     m = index.manifest.where(F.col("layer") == layer).select("slice_id", "cell_id", "batch", "x_min", "x_max", "y_min", "y_max", "t_min", "t_max")
     q = queries.select("query_id", "x1", "y1", "x2", "y2", "t1", "t2",
                        F.timestamp_diff("MICROSECOND", F.lit("1970-01-01").cast("timestamp_ntz"), "t1").alias("u1"),
                        F.timestamp_diff("MICROSECOND", F.lit("1970-01-01").cast("timestamp_ntz"), "t2").alias("u2"))
-    if q.limit(limit + 1).count() > limit:
-        raise ValueError(f"more than {limit} queries in a batch")
     meets = (F.col("x_max") >= F.col("x1")) & (F.col("x_min") <= F.col("x2")) & (F.col("y_max") >= F.col("y1")) & (F.col("y_min") <= F.col("y2"))
-    met = m.join(F.broadcast(q), meets & (F.col("t_max") >= F.col("u1")) & (F.col("t_min") < F.col("u2")))
-    met = met.drop("x_min", "x_max", "y_min", "y_max", "t_min", "t_max", "u1", "u2")
+    meets = meets & (F.col("t_max") >= F.col("u1")) & (F.col("t_min") < F.col("u2"))
     exact = (F.col("x") >= F.col("x1")) & (F.col("x") <= F.col("x2")) & (F.col("y") >= F.col("y1")) & (F.col("y") <= F.col("y2")) & (F.col("t") >= F.col("t1")) & (F.col("t") < F.col("t2"))
-    found = index.layer(layer).join(met, ["slice_id", "cell_id", "batch"]).where(exact)
-    return found.drop("slice_id", "cell_id", "batch", "x1", "y1", "x2", "y2", "t1", "t2")
+
+    def answer(part: DataFrame) -> DataFrame:
+        met = m.join(F.broadcast(part), meets).drop("x_min", "x_max", "y_min", "y_max", "t_min", "t_max", "u1", "u2")
+        found = index.layer(layer).join(met, ["slice_id", "cell_id", "batch"]).where(exact)
+        return found.drop("slice_id", "cell_id", "batch", "x1", "y1", "x2", "y2", "t1", "t2")
+
+    groups = -(-q.count() // limit)
+    if groups <= 1:
+        return answer(q)
+    # More than are sent at once go in groups; a group is about half as large as may be sent.
+    dealt = q.withColumn("g", F.pmod(F.xxhash64(*q.columns), F.lit(2 * groups)))
+    return reduce(DataFrame.unionByName, [answer(dealt.where(F.col("g") == g).drop("g")) for g in range(2 * groups)])
 
 
 def in_place(places: DataFrame, name: str, column: str = "place") -> tuple[Rect, Column]:

@@ -50,13 +50,22 @@ def session_counts(stream: DataFrame, gap: str = "6 hours", delay: str = "1 hour
     return timed.groupBy(F.session_window("event_time", gap).alias("w"), oid).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), oid, "n")
 
 
-def standing_ranges(stream: DataFrame, queries: DataFrame, limit: int = 100_000) -> DataFrame:
-    """A stream against a table of standing rectangles (query_id, x1, y1, x2, y2) of checked size."""
-    if queries.limit(limit + 1).count() > limit:
-        raise ValueError(f"more than {limit} standing queries")
+def standing_ranges(stream: DataFrame, queries: DataFrame, limit: int = 100_000, square: float | None = None) -> DataFrame:
+    """A stream against a table of standing rectangles (query_id, x1, y1, x2, y2).
+
+    Up to `limit` of them are sent to the executors. More are hung into squares of the mean side (or `square`), of which a
+    point meets its own, by an equi-join.
+    """
     x, y = F.col("x"), F.col("y")
     on = (x >= F.col("x1")) & (x <= F.col("x2")) & (y >= F.col("y1")) & (y <= F.col("y2"))
-    return stream.join(F.broadcast(queries), on).drop("x1", "y1", "x2", "y2")
+    if queries.limit(limit + 1).count() <= limit:
+        return stream.join(F.broadcast(queries), on).drop("x1", "y1", "x2", "y2")
+    if square is None:
+        square = queries.agg(F.avg((F.col("x2") - F.col("x1") + F.col("y2") - F.col("y1")) / 2)).first()[0] or 1.0
+    of = lambda v: F.floor(v / float(square))
+    hung = queries.withColumn("_gx", F.explode(F.sequence(of(F.col("x1")), of(F.col("x2"))))).withColumn("_gy", F.explode(F.sequence(of(F.col("y1")), of(F.col("y2")))))
+    placed = stream.withColumns({"_px": of(x), "_py": of(y)})
+    return placed.join(hung, (F.col("_px") == F.col("_gx")) & (F.col("_py") == F.col("_gy")) & on).drop("x1", "y1", "x2", "y2", "_px", "_py", "_gx", "_gy")
 
 
 def stream_join(a: DataFrame, b: DataFrame, d: float, dt: str = "1 hour", delay: str = "1 hour") -> DataFrame:

@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from stlayers.operators import box_index, named_ops, st_join as sj
 from stlayers.functions.types import Interval, Rect
-from stlayers.operators.index import build_index
+from stlayers.operators.index import append_batch, build_index
 from stlayers.plans.config import IndexConfig
 from stlayers.sources import carriers as C
 from stlayers.sources.loader import load_points
@@ -40,6 +40,35 @@ def test_hot_bucket_is_split(sides):
     assert pairs(sj.st_join(*sides, 20.0, 9 * DAY, local="sweep", cap=7)) == pairs(sj.brute_join(*sides, 20.0, 9 * DAY))
 
 
+@pytest.mark.parametrize("replicate", ["left", "right", "auto"])
+def test_either_side_may_be_copied(sides, replicate):
+    want = pairs(sj.brute_join(*sides, 5.0, DAY))
+    for local in ("native", "sweep"):
+        assert pairs(sj.st_join(*sides, 5.0, DAY, local=local, replicate=replicate, cap=9)) == want
+    with pytest.raises(ValueError):
+        sj.st_join(*sides, 5.0, DAY, replicate="both")
+
+
+def test_sweep_opens_windows_in_bounded_parts(sides, monkeypatch):
+    monkeypatch.setattr(sj, "WINDOW", 3)
+    assert pairs(sj.st_join(*sides, 20.0, 9 * DAY, local="sweep")) == pairs(sj.brute_join(*sides, 20.0, 9 * DAY))
+
+
+@pytest.mark.parametrize("slicing", ["time", "data"])
+def test_cells_of_the_index_as_buckets(spark, sides, tmp_path, slicing):
+    a, b = sides
+    config = IndexConfig(block_rows=15, sample_ratio=1.0, resolutions=("day", "month"), fanouts=(1, 4), slicing=slicing, spatial="kd")
+    cut = F.lit("2024-01-20").cast("timestamp_ntz")
+    left, right = build_index(a, str(tmp_path / "a"), config), build_index(b.where(F.col("t") < cut), str(tmp_path / "b"), config)
+    append_batch(right, b.where(F.col("t") >= cut), 1)
+    for rect, iv in ((None, None), (Rect(20, 25, 60, 75), Interval("2024-01-10", "2024-01-25"))):
+        want = pairs(sj.brute_join(a, b, 5.0, 2 * DAY, rect, iv))
+        for kw in ({"buckets": "index"}, {"buckets": "grid", "replicate": "auto"}, {"replicate": "right"}):
+            assert pairs(left.join(right, 5.0, 2 * DAY, rect=rect, interval=iv, **kw)) == want, kw
+    with pytest.raises(ValueError):
+        left.join(right, 5.0, None, buckets="index")
+
+
 def test_exact_reach_counts(spark):
     r = points(spark, [(1, -0.3, 0.0, "2024-01-01"), (2, 7.0, 7.0, "2024-01-01")])
     s = points(spark, [(10, 2.7, 4.0, "2024-01-02"), (11, 7.0, 7.0, "2024-01-01"), (12, 7.0, 7.0, "2024-01-02 00:00:00.000001")])
@@ -80,6 +109,30 @@ def test_knn_and_its_limits(index, spark, sf):
     assert named_ops.knn(index, 35, 50, 0, iv).count() == 0
 
 
+def test_neighbour_joins_reach_everything(spark):
+    """Far and few partners: the last rows meet all of the right side; too few rounds are an error."""
+    r = points(spark, [(i, float(i * 1000), 0.0, "2024-01-01") for i in range(8)])
+    s = points(spark, [(100 + i, float(i * 900), 50.0, f"2024-01-0{1 + i % 5}") for i in range(6)])
+    plain = [(a.id, (a.x - b.x) ** 2 + (a.y - b.y) ** 2, b.id, abs((a.t - b.t).total_seconds())) for a in r.collect() for b in s.collect()]
+    for k in (2, 9):
+        for dt in (None, DAY):
+            want = sorted((a, b, d2) for a in range(8) for d2, b in sorted((d2, b) for x, d2, b, gap in plain if x == a and (dt is None or gap <= 86400))[:k])
+            for few in (500, 2, 1):
+                got = named_ops.knn_join(r, s, k, dt, start=300.0, few=few)
+                assert sorted((x["r_id"], x["s_id"], x["d2"]) for x in got.collect()) == want
+    with pytest.raises(RuntimeError):
+        named_ops.knn_join(r, s, 2, start=0.001, rounds=3, few=1)
+
+
+def test_space_time_distance(index, spark, sf):
+    at = 1_704_844_800_000_000
+    rows = C.ev(spark, sf).collect()
+    seconds = lambda r: (r["t"] - __import__("datetime").datetime(2024, 1, 10)).total_seconds()
+    want = sorted(((r["x"] - 35) ** 2 + (r["y"] - 50) ** 2 + (1e-4 * seconds(r)) ** 2, r["id"]) for r in rows)[:10]
+    got = [r["id"] for r in named_ops.knn(index, 35, 50, 10, time_weight=1e-4, at=at).collect()]
+    assert got == [i for _, i in want]
+
+
 def test_reverse_nn_with_rivals(spark):
     a = points(spark, [(1, 1.0, 0.0, "2024-01-01"), (2, 5.0, 0.0, "2024-01-01"), (3, 0.0, 0.0, "2024-01-01")])
     b = points(spark, [(7, 4.0, 0.0, "2024-01-01")])
@@ -103,6 +156,15 @@ def test_boxes_answer_once(spark, sf, tmp_path):
         assert got.count() == 62 == got.distinct().count() and ix.copies.count() >= boxes.count()
 
 
+def test_batches_of_queries_go_in_groups(index, spark, sf):
+    from stlayers.operators.range_query import range_query_batch
+
+    q = spark.createDataFrame([(i, float(i), 0.0, float(i + 9), 90.0) for i in range(40)], "query_id long, x1 double, y1 double, x2 double, y2 double")
+    q = q.withColumn("t1", F.lit("2024-01-10").cast("timestamp_ntz")).withColumn("t2", F.lit("2024-01-17").cast("timestamp_ntz"))
+    read = lambda n: sorted((r["query_id"], r["id"]) for r in range_query_batch(index, q, limit=n).collect())
+    assert read(9) == read(100) and len(read(100)) > 40
+
+
 def test_requests_and_registry(index):
     rect, iv = Rect(20, 25, 60, 75), Interval("2024-01-10", "2024-01-17")
     rows, cost = named_ops.run_request(index, rect, iv)

@@ -1,6 +1,5 @@
 """Streams against batches, each with a time limit."""
 
-import pytest
 from pyspark.sql import functions as F
 
 from stlayers.functions.types import Interval, Rect
@@ -56,11 +55,10 @@ def test_repeated_events_count_once(spark, tmp_path):
 def test_standing_ranges(spark, sf, tmp_path):
     ev = C.ev(spark, sf)
     queries = spark.createDataFrame([(1, 20.0, 25.0, 60.0, 75.0), (2, 0.0, 0.0, 5.0, 5.0)], "query_id long, x1 double, y1 double, x2 double, y2 double")
-    got = run(live.standing_ranges(stream_of(spark, parts_of(ev), tmp_path), queries), "standing", tmp_path)
     want = {(q, r["id"]) for q, x1, y1, x2, y2 in queries.collect() for r in ev.collect() if x1 <= r["x"] <= x2 and y1 <= r["y"] <= y2}
-    assert {(r["query_id"], r["id"]) for r in got.collect()} == want and got.count() == len(want)
-    with pytest.raises(ValueError):
-        live.standing_ranges(ev, queries, limit=1)
+    for limit in (100, 1):
+        got = run(live.standing_ranges(stream_of(spark, parts_of(ev), tmp_path, f"in{limit}"), queries, limit), f"standing{limit}", tmp_path)
+        assert {(r["query_id"], r["id"]) for r in got.collect()} == want and got.count() == len(want)
 
 
 def test_two_streams_meet(spark, sf, tmp_path):
