@@ -2,13 +2,14 @@
 
 The vocabulary's normaliser and splitter never join characters across ASCII white space, so a text is the
 sequence of its white-space-separated chunks, and a chunk's tokens do not depend on its neighbours. Short
-chunks go to the tokenizers library once each (a bounded cache keeps their ids); plain Latin texts are cut into
+chunks go to the tokenizers library once each (a cache bounded by bytes keeps their ids); plain Latin texts are cut into
 still smaller units, where the splitter cuts anyway. A chunk over LONG characters
 is split into its words by the library's own normaliser and splitter, and each long word is encoded by
 halves: leaves of at most LEAF symbols are merged directly, and at every join a window around it is
 re-encoded and grown until its first tokens are the left half's and its last tokens the right half's. Tokens
 of a byte-pair encoding are valid as a whole when each adjacent pair is, so that agreement makes the join exact.
-Leaves of one word are independent of each other; documents are the unit that tasks share out.
+Words over PARALLEL characters are not one task's work: they are cut into rows, their parts are encoded by many tasks, and
+neighbouring parts are joined level by level, each level a shuffle; the documents that hold them get the ids by a join.
 
 Defined cases: null or empty text has no tokens and decodes to the empty string; special tokens spelled in a
 text are matched as the library matches them; repeated rows give repeated results; an empty table gives an
@@ -31,9 +32,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import table, text_pieces
+from .common import discard, durable, table, text_pieces
 
-LONG, LEAF = 2000, 1024
+LONG, LEAF, PARALLEL = 2000, 1024, 1 << 18
 CACHE_BYTES, ENTRY_BYTES = 64 << 20, 360  # of one generation of the cache; of an entry beside its characters
 TOGETHER, CUT = 256, "\n"  # units encoded as one text; what is put behind a word's last token to cut there
 CHUNK = re.compile("[^ \t\n\r\x0b\x0c]+").findall
@@ -119,6 +120,10 @@ class Merges:
         return [t for t, _ in self.tree(self.symbols(word), leaf)]
 
 
+def word_key(word: str) -> str:
+    return hashlib.blake2b(word.encode("utf-8", "surrogatepass"), digest_size=16).hexdigest()
+
+
 class Encoder:
     def __init__(self, path: str, long: int = LONG, leaf: int = LEAF, cache_bytes: int = CACHE_BYTES):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one task, one core
@@ -129,6 +134,7 @@ class Encoder:
         self.tok.no_padding()
         self.merges = Merges(path)
         self.long, self.leaf, self.cache_bytes = long, leaf, cache_bytes
+        self.given: dict[str, list[int]] = {}  # ids of words, by key, that other tasks have encoded
         self.special = {t.content: i for i, t in self.tok.get_added_tokens_decoder().items()}
         self.young: tuple[dict[str, str], dict[str, str]] = {}, {}  # ids as text and decoded text by chunk
         self.old: tuple[dict[str, str], dict[str, str]] = {}, {}
@@ -138,15 +144,24 @@ class Encoder:
         mark = [CUT if end and name.endswith(end) else "" for name in self.names]
         self.marked = [f"{i}{m}" for i, m in enumerate(mark)], [f"{name}{m}" for name, m in zip(self.names, mark)]
 
-    def long_chunk(self, chunk: str) -> list[int]:
-        found: list[int] = []
+    def words(self, chunk: str):
+        """(word or None, id of a special token or None) in order, for a chunk without white space."""
         pattern = "(" + "|".join(map(re.escape, self.special)) + ")"
         for part in re.split(pattern, chunk) if self.special else [chunk]:
             if part in self.special:
-                found.append(self.special[part])
+                yield None, self.special[part]
             elif part:
                 for word, _ in self.tok.pre_tokenizer.pre_tokenize_str(self.tok.normalizer.normalize_str(part)):
-                    found += self.merges.encode(word, self.leaf)
+                    yield word, None
+
+    def long_chunk(self, chunk: str) -> list[int]:
+        found: list[int] = []
+        for word, special in self.words(chunk):
+            if word is None:
+                found.append(special)
+            else:
+                ids = self.given.get(word_key(word)) if self.given and len(word) > self.long else None
+                found += self.merges.encode(word, self.leaf) if ids is None else ids
         return found
 
     def _entry(self, ids: list[int]) -> tuple[str, str]:
@@ -241,18 +256,27 @@ OUTPUTS = {
 
 def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[str, ...] = ("doc_id",),
                      outputs: tuple[str, ...] = ("ids", "decoded"), long: int = LONG, leaf: int = LEAF,
-                     cache_bytes: int = CACHE_BYTES) -> DataFrame:
+                     cache_bytes: int = CACHE_BYTES, parallel: int = PARALLEL) -> DataFrame:
     """The columns in `keep`, then n_tokens and `outputs`, for every row of docs.
 
     tokenizer: the vocabulary file, at the same path on every executor; None takes the installed public one.
-    cache_bytes: about the memory of one of the two generations of a worker's cache.
+    cache_bytes: about the memory of one of the two generations of a worker's cache. parallel: words of more characters
+    are encoded by many tasks, which is settled when this is called, by a scan of the texts' lengths.
     """
 
     def run(batches):
         enc = encoder(tokenizer or default_tokenizer(), long, leaf, cache_bytes)
         for batch in batches:
             for at, texts in text_pieces(batch.column(len(keep)), 1 << 20):
-                n, ids, decoded = zip(*enc.batch(texts))
+                if batch.num_columns == len(keep) + 1:
+                    found = list(enc.batch(texts))
+                else:
+                    found = []
+                    for text, words in zip(texts, batch.column(len(keep) + 1).slice(at, len(texts)).to_pylist()):
+                        enc.given = {w["key"]: np.frombuffer(w["ids"], dtype=np.int32).tolist() for w in words or ()}
+                        found += enc.batch([text])
+                        enc.given = {}
+                n, ids, decoded = zip(*found)
                 made = [OUTPUTS[o][1](ids, decoded) for o in outputs]
                 yield pa.RecordBatch.from_arrays([*batch.slice(at, len(texts)).columns[: len(keep)], pa.array(n, pa.int64()), *made],
                                                  names=[*keep, "n_tokens", *outputs])
@@ -260,7 +284,89 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[
     ship_package(docs.sparkSession)
     rows = docs.select(*[F.col(f"`{c}`") for c in keep], F.col("text").alias("_bpe_text"))
     types = [f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[: len(keep)]]
-    return rows.mapInArrow(run, ", ".join([*types, "n_tokens long", *(f"{o} {OUTPUTS[o][0]}" for o in outputs)]))
+    schema = ", ".join([*types, "n_tokens long", *(f"{o} {OUTPUTS[o][0]}" for o in outputs)])
+    wide = F.coalesce(F.octet_length("_bpe_text") > parallel, F.lit(False))
+    words = _long_words(docs.select("text").where(F.octet_length("text") > parallel), tokenizer, parallel)
+    if words is None:
+        return rows.mapInArrow(run, schema)
+    spread = _spread_words(words, tokenizer, leaf, parallel)
+    held = words.select("t1", "t2", F.explode("keys").alias("key")).join(spread, "key").groupBy("t1", "t2").agg(F.collect_list(F.struct("key", "ids")).alias("_bpe_words"))
+    on = (F.xxhash64("_bpe_text") == F.col("t1")) & (F.xxhash64(F.lit(50), F.col("_bpe_text")) == F.col("t2"))
+    big = rows.where(wide).join(held.hint("merge"), on, "left").select(*[F.col(f"`{c}`") for c in keep], "_bpe_text", "_bpe_words")
+    return rows.where(~wide).mapInArrow(run, schema).unionByName(big.mapInArrow(run, schema))
+
+
+def _long_words(texts: DataFrame, tokenizer: str | None, parallel: int) -> DataFrame | None:
+    """(t1, t2, keys, words): the words over `parallel` characters of each different text, t1 and t2 being hashes of it; None
+    where there are none."""
+
+    def run(batches):
+        enc = encoder(tokenizer or default_tokenizer())
+        for batch in batches:
+            for i in range(len(batch)):
+                found = {}
+                for chunk in CHUNK(batch.column(2)[i].as_py()):
+                    if len(chunk) > parallel:
+                        found |= {word_key(w): w for w, _ in enc.words(chunk) if w is not None and len(w) > parallel}
+                if found:
+                    yield pa.record_batch([batch.column(0).slice(i, 1), batch.column(1).slice(i, 1), pa.array([list(found)], pa.list_(pa.string())),
+                                           pa.array([list(found.values())], pa.list_(pa.string()))], names=["t1", "t2", "keys", "words"])
+
+    ship_package(texts.sparkSession)
+    hashed = texts.select(F.xxhash64("text").alias("t1"), F.xxhash64(F.lit(50), F.col("text")).alias("t2"), "text").dropDuplicates(["t1", "t2"])
+    words = durable(hashed.mapInArrow(run, "t1 long, t2 long, keys array<string>, words array<string>"), "long-words")
+    return words if words.limit(1).count() else None
+
+
+def _spread_words(words: DataFrame, tokenizer: str | None, leaf: int, parallel: int) -> DataFrame:
+    """(key, ids): each word's ids as packed 32-bit numbers, its parts encoded and joined by many tasks."""
+    part = max(leaf, parallel // 4)
+    kind = "key string, no long, symbols binary, ids binary, spans binary"
+    pack = lambda x: np.array(x, dtype=np.int32).tobytes()
+    unpack = lambda x: np.frombuffer(x, dtype=np.int32).tolist()
+
+    def rows_of(rows):
+        return pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows), (pa.string(), pa.int64(), pa.binary(), pa.binary(), pa.binary()))],
+                               names=["key", "no", "symbols", "ids", "spans"])
+
+    def cut(batches):
+        enc = encoder(tokenizer or default_tokenizer())
+        for batch in batches:
+            for key, word in zip(*(c.to_pylist() for c in batch.columns)):
+                symbols = enc.merges.symbols(word)
+                for no, at in enumerate(range(0, max(1, len(symbols)), part)):
+                    yield rows_of([(key, no, pack(symbols[at : at + part]), b"", b"")])
+
+    def encode(batches):
+        enc = encoder(tokenizer or default_tokenizer())
+        for batch in batches:
+            for key, no, symbols in zip(*(batch.column(i).to_pylist() for i in range(3))):
+                found = enc.merges.tree(unpack(symbols), leaf) if symbols else []
+                yield rows_of([(key, no, symbols, pack([t for t, _ in found]), pack([n for _, n in found]))])
+
+    def join(batches):
+        enc = encoder(tokenizer or default_tokenizer())
+        for batch in batches:
+            for key, no, a, b in zip(*(c.to_pylist() for c in batch.columns)):
+                if b is None:
+                    yield rows_of([(key, no, a["symbols"], a["ids"], a["spans"])])
+                    continue
+                left, right = (list(zip(unpack(x["ids"]), unpack(x["spans"]))) for x in (a, b))
+                symbols = unpack(a["symbols"] + b["symbols"])
+                found = enc.merges.join(symbols, len(a["symbols"]) // 4, left, right)
+                yield rows_of([(key, no, a["symbols"] + b["symbols"], pack([t for t, _ in found]), pack([n for _, n in found]))])
+
+    each = words.select(F.explode(F.arrays_zip("keys", "words")).alias("w")).select(F.col("w.keys").alias("key"), F.col("w.words").alias("word")).dropDuplicates(["key"])
+    leaves = durable(each.mapInArrow(cut, kind), "leaves")
+    last = leaves.agg(F.max("no")).first()[0]
+    level = durable(leaves.repartition("key", "no").mapInArrow(encode, kind), "level")
+    while last:
+        value = F.struct("symbols", "ids", "spans")
+        halves = [level.where(F.col("no") % 2 == side).select("key", F.floor(F.col("no") / 2).alias("no"), value.alias(name)) for side, name in ((0, "a"), (1, "b"))]
+        after = durable(halves[0].join(halves[1].hint("merge"), ["key", "no"], "left").mapInArrow(join, kind), "level")
+        discard(level)
+        level, last = after, last // 2
+    return level.select("key", "ids")
 
 
 def decode_ids(encoded: DataFrame, tokenizer: str | None = None) -> DataFrame:

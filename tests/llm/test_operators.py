@@ -478,6 +478,42 @@ def test_encoded_documents(make, library):
     assert bpe.decode_ids(bpe.encode_documents(docs)).count() == len(ODD) and bpe.encode_documents(docs.limit(0)).count() == 0
 
 
+def test_long_words_are_shared_out(spark, library):
+    rng = random.Random(12)
+    word = lambda n: "".join(rng.choice("aabcdeehinorstth") for _ in range(n))
+    one, two = word(9000), word(5003)
+    texts = [one, f"before {one} after", f"{two}12{two}", f"x<|endoftext|>{one}", "é" * 3000, "!" * 2600, "ab" * 1700 + "'s " + two[:1001], "short", "", None, one]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").withColumn("keys", F.lit("k"))
+    got = {r["doc_id"]: r for r in bpe.encode_documents(df, keep=("doc_id", "keys"), leaf=64, parallel=1000).collect()}
+    assert len(got) == len(texts)
+    for i, text in enumerate(texts):
+        want = library.encode(text or "", add_special_tokens=False).ids
+        assert got[i]["ids"] == want and got[i]["n_tokens"] == len(want) and got[i]["decoded"] == library.decode(want, skip_special_tokens=False), i
+
+
+def test_bpe_query_equals_the_library(spark, sf, library):
+    texts = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    rows = bpe.op9_bpe(spark, sf).collect()
+    assert len(rows) == len(texts)
+    for r in rows:
+        ids = library.encode(texts[r["doc_id"]] or "", add_special_tokens=False).ids
+        decoded = library.decode(ids, skip_special_tokens=False)
+        assert (r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) == (
+            len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(decoded.encode()).hexdigest())
+
+
+def test_plain_texts_equal_the_library(library):
+    """Plain Latin texts, whose units are encoded together, with a cache that overflows all the time."""
+    rng = random.Random(13)
+    letters = "aabcdeéÉßÀÖØöøÿhinorstTHE 0123.,;!-()[]{}~@#*/_\n\t"
+    texts = ["".join(rng.choice(letters) for _ in range(rng.randint(0, 300))) for _ in range(600)]
+    enc = bpe.Encoder(bpe.default_tokenizer(), cache_bytes=20_000)
+    for at in range(0, 600, 50):
+        for text, (n, ids, decoded) in zip(texts[at : at + 50], enc.batch(texts[at : at + 50])):
+            want = library.encode(text, add_special_tokens=False).ids
+            assert ids == " ".join(map(str, want)) and n == len(want) and decoded == library.decode(want, skip_special_tokens=False)
+
+
 # Quality
 
 
