@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import discard, durable, table, text_pieces
+from .common import discard, durable, table, text_pieces, trimmed
 
 LONG, LEAF, PARALLEL = 2000, 1024, 1 << 18
 CACHE_BYTES, ENTRY_BYTES = 64 << 20, 360  # of one generation of the cache; of an entry beside its characters
@@ -288,12 +288,12 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[
     wide = F.coalesce(F.octet_length("_bpe_text") > parallel, F.lit(False))
     words = _long_words(docs.select("text").where(F.octet_length("text") > parallel), tokenizer, parallel)
     if words is None:
-        return rows.mapInArrow(run, schema)
+        return rows.mapInArrow(trimmed(run), schema)
     spread = _spread_words(words, tokenizer, leaf, parallel)
     held = words.select("t1", "t2", F.explode("keys").alias("key")).join(spread, "key").groupBy("t1", "t2").agg(F.collect_list(F.struct("key", "ids")).alias("_bpe_words"))
     on = (F.xxhash64("_bpe_text") == F.col("t1")) & (F.xxhash64(F.lit(50), F.col("_bpe_text")) == F.col("t2"))
     big = rows.where(wide).join(held.hint("merge"), on, "left").select(*[F.col(f"`{c}`") for c in keep], "_bpe_text", "_bpe_words")
-    return rows.where(~wide).mapInArrow(run, schema).unionByName(big.mapInArrow(run, schema))
+    return rows.where(~wide).mapInArrow(trimmed(run), schema).unionByName(big.mapInArrow(trimmed(run), schema))
 
 
 def _long_words(texts: DataFrame, tokenizer: str | None, parallel: int) -> DataFrame | None:
@@ -314,7 +314,7 @@ def _long_words(texts: DataFrame, tokenizer: str | None, parallel: int) -> DataF
 
     ship_package(texts.sparkSession)
     hashed = texts.select(F.xxhash64("text").alias("t1"), F.xxhash64(F.lit(50), F.col("text")).alias("t2"), "text").dropDuplicates(["t1", "t2"])
-    words = durable(hashed.mapInArrow(run, "t1 long, t2 long, keys array<string>, words array<string>"), "long-words")
+    words = durable(hashed.mapInArrow(trimmed(run), "t1 long, t2 long, keys array<string>, words array<string>"), "long-words")
     return words if words.limit(1).count() else None
 
 
@@ -357,13 +357,13 @@ def _spread_words(words: DataFrame, tokenizer: str | None, leaf: int, parallel:
                 yield rows_of([(key, no, a["symbols"] + b["symbols"], pack([t for t, _ in found]), pack([n for _, n in found]))])
 
     each = words.select(F.explode(F.arrays_zip("keys", "words")).alias("w")).select(F.col("w.keys").alias("key"), F.col("w.words").alias("word")).dropDuplicates(["key"])
-    leaves = durable(each.mapInArrow(cut, kind), "leaves")
+    leaves = durable(each.mapInArrow(trimmed(cut), kind), "leaves")
     last = leaves.agg(F.max("no")).first()[0]
-    level = durable(leaves.repartition("key", "no").mapInArrow(encode, kind), "level")
+    level = durable(leaves.repartition("key", "no").mapInArrow(trimmed(encode), kind), "level")
     while last:
         value = F.struct("symbols", "ids", "spans")
         halves = [level.where(F.col("no") % 2 == side).select("key", F.floor(F.col("no") / 2).alias("no"), value.alias(name)) for side, name in ((0, "a"), (1, "b"))]
-        after = durable(halves[0].join(halves[1].hint("merge"), ["key", "no"], "left").mapInArrow(join, kind), "level")
+        after = durable(halves[0].join(halves[1].hint("merge"), ["key", "no"], "left").mapInArrow(trimmed(join), kind), "level")
         discard(level)
         level, last = after, last // 2
     return level.select("key", "ids")
@@ -379,7 +379,7 @@ def decode_ids(encoded: DataFrame, tokenizer: str | None = None) -> DataFrame:
             texts = [enc.tok.decode(ids or [], skip_special_tokens=False) for ids in batch.column(1).to_pylist()]
             yield pa.record_batch([batch.column(0), pa.array(texts, pa.string())], names=["doc_id", "decoded"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, decoded string")
+    return encoded.select("doc_id", "ids").mapInArrow(trimmed(run), "doc_id long, decoded string")
 
 
 def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

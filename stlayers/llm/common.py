@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import tempfile
-import time
 import uuid
 
 import numpy as np
+import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -77,13 +78,20 @@ def durable(df: DataFrame, label: str = "t", files: int | None = None) -> DataFr
     return out
 
 
-def release(spark: SparkSession) -> None:
-    """Frees the shuffle files of finished steps: Spark removes those whose plans the driver has collected as garbage."""
-    gc.collect()
-    spark._jsc.sc().listenerBus().waitUntilEmpty()
-    for _ in range(3):  # the scheduler lets go of a finished job only after a moment
-        spark._jvm.System.gc()
-        time.sleep(0.5)
+def trimmed(run):
+    """An Arrow function that, at the end of its partition, gives the memory it no longer needs back to the system: workers
+    live on beside the stages that follow."""
+
+    def inner(batches):
+        yield from run(batches)
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (AttributeError, OSError):  # not glibc
+            pass
+
+    return inner
 
 
 def text_pieces(column, size: int = 1 << 22):

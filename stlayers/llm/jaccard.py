@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import discard, durable, table, text_pieces
+from .common import discard, durable, table, text_pieces, trimmed
 from .components import connected_components
 from .packed import A as _A, B as _B, count_buckets, mix as _mix, shared_tokens
 
@@ -42,7 +42,7 @@ RARE = 64
 CLASS = 32  # set sizes for each doubling of the classes of frequent tokens
 CHUNK = 1 << 22
 LONG_WORD = 1 << 12
-FEW_ROWS = 50_000
+FEW_ROWS, PRE = 50_000, 16
 
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
@@ -139,7 +139,7 @@ def _sketches(docs: DataFrame, k: int, percent: int) -> DataFrame:
                     [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array([a for a, _ in keys], pa.int64()),
                      pa.array([b for _, b in keys], pa.int64()), pa.array(heads, pa.binary())], names=["doc_id", "t", "n", "k1", "k2", "prefix"])
 
-    return docs.select("doc_id", "t", "text").mapInArrow(run, "doc_id long, t long, n long, k1 long, k2 long, prefix binary")
+    return docs.select("doc_id", "t", "text").mapInArrow(trimmed(run), "doc_id long, t long, n long, k1 long, k2 long, prefix binary")
 
 
 def _whole_sets(docs: DataFrame, k: int) -> DataFrame:
@@ -158,7 +158,7 @@ def _whole_sets(docs: DataFrame, k: int) -> DataFrame:
                 lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(sizes)).astype(np.int32)), pa.array(flat))
                 yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(same)), pa.array(sizes), lists], names=["rep", "n", "hs"])
 
-    found = docs.select("doc_id", "k1", "k2", "text").mapInArrow(run, "rep long, n long, hs array<bigint>")
+    found = docs.select("doc_id", "k1", "k2", "text").mapInArrow(trimmed(run), "rep long, n long, hs array<bigint>")
     return found.groupBy("rep", "n").agg(F.first("hs").alias("hs"))
 
 
@@ -256,15 +256,16 @@ def _level(n: int) -> int:
 
 
 def index_entries(n: int, df: np.ndarray, hs: np.ndarray, percent: int):
-    """(sig, s, u) of a node of n tokens whose tokens hs, df nodes hold each, are not its own.
+    """(sig, s, u, pre, classes) of a node of n tokens whose tokens hs, df nodes hold each, are not its own.
 
     s: the entry serves beside partners that are no smaller, whose larger overlap makes the prefix shorter. u: the most
-    that two sets can share when the entry holds their first common token, or the first two common ones of a class.
+    that two sets can share when the entry holds their first common token, or the first two common ones of a class. pre: the
+    frequent tokens before the entry's second one, at most PRE of them, by which a pair is known to have met before.
     """
     order = np.lexsort((hs, df))
     df, hs = df[order], hs[order]
     m = len(hs)
-    out: dict[tuple[int, bool], int] = {}
+    out: dict[tuple[int, bool], tuple] = {}
     needs = {True: -(-2 * percent * n // (100 + percent)), False: _ceil(percent, n)}
     own = _level(n)
     for level in {own, _level(_ceil(percent, n))}:  # of the smaller set of a pair
@@ -277,23 +278,24 @@ def index_entries(n: int, df: np.ndarray, hs: np.ndarray, percent: int):
                 continue
             single = int(np.searchsorted(df[:size], RARE, side="right"))
             for i in np.flatnonzero(df[:single] > 1).tolist():
-                out[int(hs[i]), s] = m - i
+                out[int(hs[i]), s] = (m - i, [], 1)
             kind = hs[single:size].view(np.uint64) >> np.uint64(17) & np.uint64(classes - 1)
             for c in np.unique(kind).tolist():
                 mine = np.flatnonzero(kind == c) + single
                 x, y = np.triu_indices(len(mine), 1)
                 low, high = np.minimum(hs[mine[x]], hs[mine[y]]), np.maximum(hs[mine[x]], hs[mine[y]])
                 sig = _mix(_mix(low.view(np.uint64) * _A + np.uint64(level)) + high.view(np.uint64) * _B).view(np.int64)
+                pre = {at: hs[max(single, at - PRE) : at].tolist() for at in mine[1:].tolist()}
                 for g, at in zip(sig.tolist(), mine[y].tolist()):
-                    out[g, s] = max(out.get((g, s), 0), m - at + classes)
-    return [(sig, s, u) for (sig, s), u in out.items()]
+                    out[g, s] = (m - at + classes, pre[at], classes)
+    return [(sig, s, *rest) for (sig, s), rest in out.items()]
 
 
 REFS = "array<struct<c:bigint,i:bigint,e:bigint>>"
 
 
 def _index(nodes: DataFrame, percent: int, files: int) -> DataFrame:
-    """(sig, s, u, rep, n, comp, refs): the index entries of nodes(rep, n, comp, hs, refs)."""
+    """(sig, s, u, pre, classes, rep, n, comp, refs): the index entries of nodes(rep, n, comp, hs, refs)."""
     rows = nodes.select("rep", F.explode("hs").alias("h"))
     counts = durable(rows.groupBy("h").agg(F.count(F.lit(1)).alias("df")), "frequency", files)
     lists = rows.join(counts.hint("merge"), "h").groupBy("rep").agg(F.collect_list("df").alias("dfs"), F.collect_list("h").alias("hs"))
@@ -305,12 +307,12 @@ def _index(nodes: DataFrame, percent: int, files: int) -> DataFrame:
                 df, hs = (batch.column(c)[i].values.to_numpy() for c in (4, 5))
                 found = index_entries(n, df, hs, percent)
                 if found:
-                    sig, s, u = zip(*found)
+                    sig, s, u, pre, classes = zip(*found)
                     same = [batch.column(c).take(pa.array([i] * len(sig))) for c in range(4)]
-                    yield pa.RecordBatch.from_arrays([pa.array(sig, pa.int64()), pa.array(s), pa.array(u, pa.int64()), *same],
-                                                     names=["sig", "s", "u", "rep", "n", "comp", "refs"])
+                    own = [pa.array(sig, pa.int64()), pa.array(s), pa.array(u, pa.int64()), pa.array(pre, pa.list_(pa.int64())), pa.array(classes, pa.int32())]
+                    yield pa.RecordBatch.from_arrays([*own, *same], names=["sig", "s", "u", "pre", "classes", "rep", "n", "comp", "refs"])
 
-    return lists.mapInArrow(run, f"sig long, s boolean, u long, rep long, n long, comp long, refs {REFS}")
+    return lists.mapInArrow(trimmed(run), f"sig long, s boolean, u long, pre array<bigint>, classes int, rep long, n long, comp long, refs {REFS}")
 
 
 def _cross(rows: DataFrame, percent: int, files: int) -> DataFrame:
@@ -320,12 +322,17 @@ def _cross(rows: DataFrame, percent: int, files: int) -> DataFrame:
     rows = durable(rows, "entries", files)
     ends = rows.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("sig")
     rows = durable(rows.join(ends.hint("merge"), "sig"), "entries", files)  # written down, so that a hot sig can be split below
-    x = rows.where("s").select("sig", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("u").alias("ua"), F.col("refs").alias("ra"))
-    y = rows.where("not s").select("sig", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("u").alias("ub"), F.col("refs").alias("rb"))
-    enough = lambda most: f"{100 + percent} * ({most}) >= {percent} * (na + nb)"
-    refs = f"forall(coalesce(ra, array()), p -> forall(coalesce(rb, array()), q -> p.c <> q.c OR {enough('least(p.i, q.i) + least(p.e, q.e)')}))"
-    ok = f"(na < nb OR (na = nb AND a < b)) AND ca <> cb AND 100 * na >= {percent} * nb AND {enough('least(ua, ub)')} AND {refs}"
-    return x.join(y.hint("merge"), "sig").where(ok).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    names = lambda p: [F.col(c).alias(f"{c}{p}") for c in ("rep", "n", "comp", "u", "refs", "pre")]
+    x = rows.where("s").select("sig", "classes", *names(1))
+    y = rows.where("not s").select("sig", *names(2))
+    enough = lambda most: f"{100 + percent} * ({most}) >= {percent} * (n1 + n2)"
+    fits = f"(n1 < n2 OR (n1 = n2 AND rep1 < rep2)) AND comp1 <> comp2 AND 100 * n1 >= {percent} * n2 AND {enough('least(u1, u2)')}"
+    refs = f"forall(coalesce(refs1, array()), p -> forall(coalesce(refs2, array()), q -> p.c <> q.c OR {enough('least(p.i, q.i) + least(p.e, q.e)')}))"
+    # Two tokens of one class before this entry are an entry as well, and the pair meets there.
+    both = "array_intersect(pre1, pre2)"
+    first = f"size({both}) = size(array_distinct(transform({both}, h -> shiftrightunsigned(h, 17) & CAST(classes - 1 AS BIGINT))))"
+    met = x.join(y.hint("merge"), "sig").where(f"{fits} AND {first} AND {refs}")
+    return met.select(F.least("rep1", "rep2").alias("a"), F.greatest("rep1", "rep2").alias("b"))
 
 
 def keep_representatives(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:

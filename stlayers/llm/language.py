@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import durable, hash_order, held_out, table, text_pieces
+from .common import durable, hash_order, held_out, table, text_pieces, trimmed
 
 BUCKETS = 1 << 15
 ORDERS = (1, 2, 3)
@@ -103,7 +103,7 @@ def train(docs: DataFrame, per_language: int = TRAIN_PER_LANGUAGE) -> list[tuple
             at = np.flatnonzero(sums[:BUCKETS])
             yield pa.record_batch([pa.array([lang] * len(at)), pa.array(at), pa.array(sums[at])], names=["lang", "bucket", "n"])
 
-    found = sample.mapInArrow(counts, "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
+    found = sample.mapInArrow(trimmed(counts), "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     if len(names) > GROUP:
         found = durable(found, "grams")
     groups = []
@@ -170,7 +170,7 @@ def identify(docs: DataFrame, groups: list[tuple[list[str], np.ndarray]]) -> Dat
 
     for k, group in enumerate(groups):
         last = k == len(groups) - 1
-        rows = rows.mapInArrow(step(spark.sparkContext.broadcast(group), last), state if last else f"{state}, text string")
+        rows = rows.mapInArrow(trimmed(step(spark.sparkContext.broadcast(group), last)), state if last else f"{state}, text string")
     return rows.select("doc_id", "held_out", "lang_pred", F.when(F.col("total") > 0, 1 / F.col("total")).otherwise(0.0).alias("score"))
 
 

@@ -45,37 +45,29 @@ def _dropped(docs: DataFrame, min_docs: int, min_chars: int) -> DataFrame:
 
 
 def _marked(docs: DataFrame, min_docs: int, min_chars: int) -> DataFrame:
-    gone = _dropped(docs, min_docs, min_chars).select(
-        F.col("doc").alias("_ld_doc"), F.col("body").alias("_ld_body"), F.col("gone").alias("_ld_gone")
-    )
-    body = F.xxhash64(docs["text"])
-    joined = docs.join(gone, (docs["doc_id"] == gone["_ld_doc"]) & (body == gone["_ld_body"]), "left")
-    lines = lines_of(F.col("text"))
-    stay = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col("_ld_gone"))
-    kept = F.when(F.col("_ld_gone").isNull(), F.coalesce(F.col("text"), F.lit(""))).otherwise(
-        F.array_join(F.transform(stay, lambda p: F.get(F.col("_ld_lines"), p)), "\n")
-    )
-    return (
-        joined.withColumn("_ld_lines", lines)
-        .withColumn("_ld_kept", kept)
-        .withColumn("_ld_n", F.size("_ld_lines").cast("long"))
-        .withColumn("_ld_out", F.coalesce(F.size("_ld_gone"), F.lit(0)).cast("long"))
-    )
+    """(row, kept, n_lines, n_dropped): docs' columns travel as one struct, so that no name of theirs can clash."""
+    gone = _dropped(docs, min_docs, min_chars)
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("doc_id").alias("id"), F.xxhash64("text").alias("hash"))
+    joined = rows.join(gone, (F.col("id") == F.col("doc")) & (F.col("hash") == F.col("body")), "left").select("row", "gone")
+    text = F.col("row")["text"]
+    joined = joined.withColumn("lines", lines_of(text))
+    stay = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), F.col("gone"))
+    kept = F.when(F.col("gone").isNull(), F.coalesce(text, F.lit(""))).otherwise(F.array_join(F.transform(stay, lambda p: F.get(F.col("lines"), p)), "\n"))
+    return joined.select("row", kept.alias("kept"), F.size("lines").cast("long").alias("n_lines"), F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_dropped"))
 
 
 def dedup_lines(docs: DataFrame, min_docs: int = 3, min_chars: int = 20) -> DataFrame:
     """docs with the dropped lines gone from text; a null text stays null."""
     marked = _marked(docs, min_docs, min_chars)
-    text = F.when(F.col("text").isNull(), F.col("text")).otherwise(F.col("_ld_kept"))
-    return marked.select(*[text.alias(c) if c == "text" else F.col(f"`{c}`") for c in docs.columns])
+    row = F.col("row")
+    text = F.when(row["text"].isNotNull(), F.col("kept"))
+    return marked.select(*[text.alias(c) if c == "text" else row[c].alias(c) for c in docs.columns])
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return _marked(docs, 3, 20).select(
-        "doc_id", F.col("_ld_n").alias("n_lines"), F.col("_ld_out").alias("n_dropped"),
-        F.sha2(F.col("_ld_kept").cast("binary"), 256).alias("kept_sha256"),
-    )
+        F.col("row")["doc_id"].alias("doc_id"), "n_lines", "n_dropped", F.sha2(F.col("kept").cast("binary"), 256).alias("kept_sha256"))
 
 
 ORACLE = {

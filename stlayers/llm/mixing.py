@@ -23,35 +23,43 @@ BROADCAST_SOURCES = 50_000
 SALTS = 64
 
 
-def source_rates(sizes: DataFrame, weights=WEIGHTS, max_repeat: int = MAX_REPEAT, order: DataFrame | None = None) -> DataFrame:
+def ranked_sources(per: DataFrame) -> DataFrame:
+    """per(source, source_size) with rank, counted from 0 in order of source, null last. Sources are dealt by range and
+    counted per part, so that no task orders them all."""
+    dealt = durable(per.withColumn("last", F.col("source").isNull()).repartitionByRange("last", "source").withColumn("part", F.spark_partition_id()), "sources")
+    counts = {r["part"]: r["n"] for r in dealt.groupBy("part").agg(F.count(F.lit(1)).alias("n")).collect()}  # one row for each part
+    before, total = [], 0
+    for part in sorted(counts):
+        before += [F.lit(part), F.lit(total)]
+        total += counts[part]
+    inside = F.row_number().over(Window.partitionBy("part").orderBy("last", "source")) - 1
+    start = F.element_at(F.create_map(*before), F.col("part")) if before else F.lit(0)
+    return dealt.withColumn("rank", (start + inside).cast("long")).drop("last", "part")
+
+
+def source_rates(sizes: DataFrame, weights=WEIGHTS, max_repeat: int = MAX_REPEAT) -> DataFrame:
     """(source, source_size, target, rate) from rows (source, size).
 
-    Level t gives target = min(max_repeat * size, weight * t) with the targets summing to all sizes. Sources in
-    order of ceiling / weight reach their ceilings first, so t follows from running sums over the source table.
+    Level t gives target = min(max_repeat * size, weight * t) with the targets summing to all sizes. Sources whose ceiling
+    lies under the level are full; a level for the others follows from two sums, and filling goes on until none is added.
+    Sources fill in the order of ceiling / weight, so that few rounds do; no task holds all sources.
     """
     per = sizes.groupBy("source").agg(F.sum("size").alias("source_size"))
-    by_name = Window.orderBy(F.col("source").asc_nulls_last())
-    ranked = per.withColumn("rank", F.row_number().over(by_name) - 1)
     weight = F.element_at(F.array(*[F.lit(int(w)) for w in weights]), (F.col("rank") % len(weights) + 1).cast("int"))
-    ranked = ranked.withColumn("weight", weight.cast("long"))
-    every = Window.partitionBy()
-    by_fill = Window.orderBy((F.col("source_size") * max_repeat).cast("double") / F.col("weight"), "rank")
-    before = by_fill.rowsBetween(Window.unboundedPreceding, -1)
-    filled = (
-        ranked.withColumn("total", F.sum("source_size").over(every))
-        .withColumn("all_weight", F.sum("weight").over(every))
-        .withColumn("full_size", F.coalesce(F.sum("source_size").over(before), F.lit(0)))
-        .withColumn("full_weight", F.coalesce(F.sum("weight").over(before), F.lit(0)))
-    )
-    left = (F.col("total") - max_repeat * F.col("full_size")).cast("double")
-    level = left / (F.col("all_weight") - F.col("full_weight"))
+    ranked = durable(ranked_sources(per).withColumn("weight", weight.cast("long")), "ranked")
     ceiling = (F.col("source_size") * max_repeat).cast("double")
-    filled = filled.withColumn("level", level).withColumn("open", ceiling >= F.col("weight") * F.col("level"))
-    final = F.min(F.when(F.col("open"), F.struct((ceiling / F.col("weight")).alias("o"), F.col("rank"), F.col("level")))).over(every)
-    target = F.least(ceiling, F.col("weight") * final["level"])
-    return filled.select(
-        "source", "source_size", F.coalesce(target, F.lit(0.0)).alias("target"),
-    ).withColumn("rate", F.when(F.col("source_size") > 0, F.least(F.lit(float(max_repeat)), F.col("target") / F.col("source_size"))).otherwise(0.0))
+    level, full = None, -1
+    while True:
+        is_full = F.lit(False) if level is None else ceiling < F.col("weight") * F.lit(level)
+        r = ranked.agg(F.sum("source_size").alias("total"), F.sum("weight").alias("all_weight"), F.sum(is_full.cast("long")).alias("n"),
+                       F.sum(F.when(is_full, F.col("source_size"))).alias("full_size"), F.sum(F.when(is_full, F.col("weight"))).alias("full_weight")).first()
+        if not r["total"] or r["n"] == full or r["all_weight"] == (r["full_weight"] or 0):
+            break
+        full = r["n"]
+        level = float(r["total"] - max_repeat * (r["full_size"] or 0)) / (r["all_weight"] - (r["full_weight"] or 0))
+    target = F.least(ceiling, F.col("weight") * F.lit(0.0 if level is None else level))
+    rate = F.when(F.col("source_size") > 0, F.least(F.lit(float(max_repeat)), F.col("target") / F.col("source_size"))).otherwise(0.0)
+    return ranked.select("source", "source_size", target.alias("target")).withColumn("rate", rate)
 
 
 def draw(doc_id: Column, seed: int) -> Column:
@@ -61,41 +69,38 @@ def draw(doc_id: Column, seed: int) -> Column:
 
 
 def with_rates(docs: DataFrame, rates: DataFrame, limit: int = BROADCAST_SOURCES) -> DataFrame:
-    """docs with the columns _mx_size, _mx_target and _mx_rate of their source."""
+    """docs(doc_id, source, ...) with the columns source_size, target and rate of their source."""
     spark = docs.sparkSession
-    renamed = rates.select(F.col("source").alias("_mx_source"), F.col("source_size").alias("_mx_total"),
-                           F.col("target").alias("_mx_target"), F.col("rate").alias("_mx_rate"))
+    renamed = rates.select(F.col("source").alias("its"), "source_size", "target", "rate")
     few = renamed.limit(limit + 1).collect()
     if len(few) <= limit:
         small = spark.createDataFrame(few, renamed.schema)
-        return docs.join(F.broadcast(small), docs["source"].eqNullSafe(F.col("_mx_source")))
-    salted = renamed.withColumn("_mx_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    left = docs.withColumn("_mx_own", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int"))
-    return left.join(salted, left["source"].eqNullSafe(F.col("_mx_source")) & (F.col("_mx_own") == F.col("_mx_salt")))
+        return docs.join(F.broadcast(small), docs["source"].eqNullSafe(F.col("its"))).drop("its")
+    salted = renamed.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    left = docs.withColumn("own", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int"))
+    return left.join(salted, left["source"].eqNullSafe(F.col("its")) & (F.col("own") == F.col("salt"))).drop("its", "own", "salt")
 
 
 def with_copies(docs: DataFrame, rates: DataFrame, seed: int = 17) -> DataFrame:
     rated = with_rates(docs, rates)
-    whole = F.floor("_mx_rate")
-    extra = (draw(F.col("doc_id"), seed) < F.col("_mx_rate") - whole).cast("long")
-    return rated.withColumn("_mx_copies", whole + extra)
+    whole = F.floor("rate")
+    extra = (draw(F.col("doc_id"), seed) < F.col("rate") - whole).cast("long")
+    return rated.withColumn("copies", whole + extra)
 
 
 def mix_sources(docs: DataFrame, weights=WEIGHTS, max_repeat: int = MAX_REPEAT, seed: int = 17) -> DataFrame:
-    """Every document as often as the mix takes it; columns as in docs."""
+    """Every document as often as the mix takes it; columns as in docs, which travel as one struct."""
     rates = source_rates(docs.select("source", word_count(F.col("text")).alias("size")), weights, max_repeat)
-    copies = with_copies(docs, rates, seed)
-    repeated = copies.where(F.col("_mx_copies") > 0).withColumn("_mx_no", F.explode(F.sequence(F.lit(1), F.col("_mx_copies").cast("int"))))
-    return repeated.select(*[F.col(f"`{c}`") for c in docs.columns])
+    rows = docs.select("doc_id", "source", F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+    copies = with_copies(rows, rates, seed).where(F.col("copies") > 0)
+    repeated = copies.select("row", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
+    return repeated.select(*[F.col("row")[c].alias(c) for c in docs.columns])
 
 
 def op2_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", word_count(F.col("text")).alias("size"))
     sized = durable(docs, "sizes")
-    return with_copies(sized, source_rates(sized)).select(
-        "doc_id", "size", F.col("_mx_total").alias("source_size"), F.col("_mx_target").alias("target"),
-        (F.col("size") * F.col("_mx_copies")).cast("long").alias("taken"),
-    )
+    return with_copies(sized, source_rates(sized)).select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).cast("long").alias("taken"))
 
 
 ORACLE = {

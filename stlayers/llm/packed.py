@@ -14,6 +14,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from .common import trimmed
+
 FLUSH, BUCKET, SEEN = 1 << 20, 1 << 17, 16
 DEALT = "bucket long, known boolean, blob binary"
 A, B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9)
@@ -155,5 +157,5 @@ def shared_tokens(nodes: DataFrame, buckets: int, sets: Callable = _sets, hot: i
                 reps = pa.array(rep[cuts[:-1]], pa.int64())
             yield pa.RecordBatch.from_arrays([reps, pa.ListArray.from_arrays(pa.array(cuts.astype(np.int32)), pa.array(sig))], names=["rep", "hs"])
 
-    answered = dealt(nodes.mapInArrow(ask, DEALT)).mapInArrow(answer, DEALT)
-    return dealt(answered).mapInArrow(regroup, "rep long, hs array<bigint>")
+    answered = dealt(nodes.mapInArrow(trimmed(ask), DEALT)).mapInArrow(trimmed(answer), DEALT)
+    return dealt(answered).mapInArrow(trimmed(regroup), "rep long, hs array<bigint>")

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import durable, table, text_pieces
+from .common import durable, table, text_pieces, trimmed
 
 # The kinds in their order, gazetteers and cue words.
 KINDS = ("email", "ip", "card", "phone", "token")
@@ -170,7 +170,7 @@ def scan(docs: DataFrame) -> DataFrame:
 
     ship_package(docs.sparkSession)
     rows = docs.select("doc_id", F.xxhash64("text").alias("t"), "text")
-    return rows.mapInArrow(run, "doc_id long, t long, n_base long, spans array<array<long>>, cells array<string>")
+    return rows.mapInArrow(trimmed(run), "doc_id long, t long, n_base long, spans array<array<long>>, cells array<string>")
 
 
 def estimate(patterns: dict[tuple[int, ...], float], rounds: int = 60) -> tuple[dict[tuple[int, ...], float], np.ndarray, float]:
@@ -244,7 +244,7 @@ def find_spans(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
             kind = pa.list_(pa.list_(pa.int64()))
             yield pa.record_batch([batch.column(0), batch.column(1), pa.array(base, kind), pa.array(added, kind)], names=["doc_id", "t", "base", "added"])
 
-    return seen.mapInArrow(run, "doc_id long, t long, base array<array<long>>, added array<array<long>>")
+    return seen.mapInArrow(trimmed(run), "doc_id long, t long, base array<array<long>>, added array<array<long>>")
 
 
 def _listed(spans):

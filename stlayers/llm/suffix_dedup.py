@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import discard, durable, table, text_pieces
+from .common import discard, durable, table, text_pieces, trimmed
 from .packed import DEALT, bucket_of, by_bucket, cuts_of, dealt, mix, packed_rows, shared_tokens
 
 DEPTH, GRAM = 50, 20
@@ -308,8 +308,8 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     stay = stay.select(F.coalesce("doc", "rep").alias("doc"), F.when(whole | F.col("hs").isNull(), none).otherwise(F.col("hs")).alias("hs"), whole.alias("whole"))
     buckets = max(1, -(-total // TEXT))
     emit = lambda batches: _emit(batches, buckets, hot.value)
-    runs = texts.join(stay.hint("merge"), texts["doc_id"] == stay["doc"]).select("doc", "text", "hs", "whole").mapInArrow(emit, DEALT)
-    ranges = dealt(runs).mapInArrow(_match, "doc long, start long, stop long")
+    runs = texts.join(stay.hint("merge"), texts["doc_id"] == stay["doc"]).select("doc", "text", "hs", "whole").mapInArrow(trimmed(emit), DEALT)
+    ranges = dealt(runs).mapInArrow(trimmed(_match), "doc long, start long, stop long")
     spans = durable(ranges.groupBy("doc").agg(F.collect_list(F.struct("start", "stop")).alias("spans")), "spans")
     for t in (found, sizes):
         discard(t)
@@ -323,7 +323,7 @@ def cut_repeats(docs: DataFrame, digests: bool = False) -> DataFrame:
     last, kind = ("kept_sha256", "string") if digests else ("kept", "binary")
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", last]
     types = [pa.int64()] * 3 + [pa.string() if digests else pa.binary()]
-    return rows.mapInArrow(lambda it: _cut(it, names, types, digests), f"doc_id long, n_bytes long, n_removed long, n_spans long, {last} {kind}")
+    return rows.mapInArrow(trimmed(lambda it: _cut(it, names, types, digests)), f"doc_id long, n_bytes long, n_removed long, n_spans long, {last} {kind}")
 
 
 def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

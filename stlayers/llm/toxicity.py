@@ -2,8 +2,10 @@
 
 Confirmed toxic documents (P) and unlabelled text (U) train a linear model in numpy under the class-prior
 corrected risk  prior*E_P[l(f)] + max(0, E_U[l(-f)] - prior*E_P[l(-f)]).  A document's features are the words it
-holds and their prefixes, hashed; features that P does not hold clearly more or less often than U are left out.
-A word's weight is the sum over its features, so that scoring a text adds up one number per distinct word.
+holds and their prefixes, hashed (of runs of over LONG_WORD letters also all their pieces); features that P does not hold
+clearly more or less often than U are left out. A word's weight is the sum over its features, so that scoring a text adds
+up one number per distinct word. The learned bias ranks nothing, and under a clipped risk it drifts; it is replaced by
+the one at which unlabelled text scores the class prior on average.
 
 Bounds, by parameter: at most MAX_P and MAX_U training documents (first in hash order), BUCKETS features of which
 at most MAX_FEATURES are used; the model is broadcast. Labels come only from rows outside the held-out fold.
@@ -24,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import durable, hash_order, held_out, table, text_pieces
+from .common import durable, hash_order, held_out, table, text_pieces, trimmed
 
 BUCKETS = 1 << 18
 PREFIXES = (4, 5, 6, 7, 8)
@@ -32,11 +34,14 @@ MAX_P, MAX_U, MAX_FEATURES = 4000, 16000, 20000
 MIN_P, MIN_Z = 4, 4.0
 THRESHOLD = 0.3
 WORDS = re.compile(r"\w+").findall
-CACHE = 100_000
+CACHE, LONG_WORD = 100_000, 64
 
 
 def word_features(word: str) -> list[int]:
+    """The whole word and its prefixes; of a long run of letters also its overlapping pieces, so that wording inside it counts."""
     forms = [word, *(f"{word[:n]}*" for n in PREFIXES if len(word) >= n)]
+    if len(word) > LONG_WORD:
+        forms += {word[at : at + n] for n in PREFIXES for at in range(len(word) - n + 1)}
     return [zlib.crc32(f.encode("utf-8", "surrogatepass")) & (BUCKETS - 1) for f in forms]
 
 
@@ -46,9 +51,11 @@ def text_features(text: str | None, cache: dict | None = None) -> set[int]:
     for w in set(WORDS((text or "").lower())):
         got = cache.get(w)
         if got is None:
+            got = word_features(w)
             if len(cache) >= CACHE:
                 cache.clear()
-            got = cache[w] = word_features(w[:64])
+            if len(w) <= LONG_WORD:
+                cache[w] = got
         found.update(got)
     return found
 
@@ -99,7 +106,7 @@ def _feature_rows(sample: DataFrame, chosen: np.ndarray | None = None) -> DataFr
             yield pa.record_batch([batch.column(0), pa.array([f.tolist() for f in found], pa.list_(pa.int64()))], names=["side", "features"])
 
     ship_package(sample.sparkSession)
-    return sample.select("side", "text").mapInArrow(run, "side string, features array<long>")
+    return sample.select("side", "text").mapInArrow(trimmed(run), "side string, features array<long>")
 
 
 def train(docs: DataFrame, labels: DataFrame, max_p: int = MAX_P, max_u: int = MAX_U) -> dict | None:
@@ -156,9 +163,11 @@ def score_texts(texts: list[str | None], model: dict | None, cache: dict) -> np.
         for w in set(WORDS(t.lower())) if t else ():
             got = cache.get(w)
             if got is None:
+                got = sum(weights.get(f, 0.0) for f in set(word_features(w)))
                 if len(cache) >= CACHE:
                     cache.clear()
-                got = cache[w] = sum(weights.get(f, 0.0) for f in set(word_features(w[:64])))
+                if len(w) <= LONG_WORD:
+                    cache[w] = got
             total += got
         out.append(total)
     return 1 / (1 + np.exp(-np.clip(np.array(out, dtype=float), -40, 40)))
@@ -176,7 +185,7 @@ def _scored(docs: DataFrame, model: dict | None, finish, schema):
             for lo, texts in text_pieces(batch.column(at)):
                 yield finish(batch.slice(lo, len(texts)), score_texts(texts, sent.value, cache))
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(trimmed(run), schema)
 
 
 def score_toxicity(docs: DataFrame, model: dict | None) -> DataFrame:

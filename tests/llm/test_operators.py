@@ -41,6 +41,19 @@ def test_lines_odd_inputs(make):
     assert line_dedup.dedup_lines(docs).count() == len(ODD) and line_dedup.dedup_lines(docs.limit(0)).count() == 0
 
 
+def test_columns_of_any_name_stay(spark):
+    """Names that operators use inside, as strings, must come back as they are."""
+    names = ["_ld_lines", "lines", "kept", "gone", "row", "body", "pos", "n_lines", "rate", "copies", "its", "salt", "own", "target", "source_size", "hash", "id", "doc", "t", "n", "key"]
+    text = "a line that three documents hold\nown {}"
+    docs = spark.createDataFrame([(i, text.format(i), "s") for i in range(4)], "doc_id long, text string, source string")
+    for name in names:
+        docs = docs.withColumn(name, F.lit(f"user's {name}"))
+    for fn in (line_dedup.dedup_lines, mixing.mix_sources, jaccard.keep_representatives):
+        out = fn(docs)
+        assert out.columns == docs.columns
+        assert all(r[name] == f"user's {name}" for r in out.collect() for name in names), fn
+
+
 # Mixing
 
 
@@ -65,7 +78,7 @@ def test_mix_comes_near_its_targets(spark):
 def test_many_sources_take_the_salted_way(spark):
     docs = spark.range(200).select(F.col("id").alias("doc_id"), (F.col("id") % 9).cast("string").alias("source"), F.lit("a b").alias("text"))
     rates = mixing.source_rates(docs.select("source", F.lit(2).alias("size")))
-    a, b = (mixing.with_rates(docs, rates, limit).select("doc_id", "_mx_rate") for limit in (3, 100))
+    a, b = (mixing.with_rates(docs, rates, limit).select("doc_id", "rate") for limit in (3, 100))
     assert a.count() == 200 and a.exceptAll(b).count() == 0
 
 
@@ -245,6 +258,41 @@ def test_toxic_documents_are_rejected(spark):
     assert toxicity.reject_toxic(docs, labels.limit(0)).count() == 603 and toxicity.reject_toxic(docs.limit(0), labels).count() == 0
 
 
+def test_wording_inside_long_runs_counts(spark):
+    rng = random.Random(7)
+    plain = lambda: " ".join(rng.choice("alpha beta gamma delta omega sigma kappa".split()) for _ in range(30))
+    run = lambda bad: "".join(rng.choice("abcdefgh") for _ in range(100)) + ("vileword" if bad else "") + "".join(rng.choice("abcdefgh") for _ in range(100))
+    docs = spark.createDataFrame([(i, f"{plain()} {run(i % 5 == 0)}") for i in range(600)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 5 == 0)) for i in range(0, 600, 3)], "doc_id long, toxic int")
+    score = {r["doc_id"]: r["score"] for r in toxicity.score_toxicity(docs, toxicity.train(docs, labels)).collect()}
+    bad, good = [score[i] for i in range(600) if i % 5 == 0], [score[i] for i in range(600) if i % 5]
+    assert np.mean(bad) > 3 * np.mean(good) and np.median(bad) > max(np.percentile(good, 95), 0.3)
+
+
+def test_toxicity_query_on_held_out_rows(spark, tmp_path):
+    """The query's folds, columns, thresholds and accuracy; its scores against the model written out."""
+    import zlib
+
+    rows = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text").collect()
+    labels = spark.read.parquet("/root/testdata/sf0.1/labels.parquet").select("doc_id", "toxic")
+    docs = spark.createDataFrame([*map(tuple, rows), (10**9, None), (10**9 + 1, "")], "doc_id long, text string")
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    labels.write.parquet(str(tmp_path / "labels.parquet"))
+    got = {r["doc_id"]: r for r in toxicity.op5_toxicity(spark, str(tmp_path)).collect()}
+    assert len(got) == len(rows) + 2 and got[10**9]["score"] == got[10**9 + 1]["score"]
+    model = toxicity.train(docs, labels)
+    for doc, text in [*map(tuple, rows)][:200]:
+        words = set(re.findall(r"\w+", (text or "").lower()))
+        margin = model["bias"] + sum(model["weights"].get(f, 0.0) for w in words for f in set(toxicity.word_features(w)))
+        assert math.isclose(got[doc]["score"], 1 / (1 + math.exp(-max(-40, min(40, margin)))), rel_tol=1e-9, abs_tol=1e-12)
+    for doc, r in got.items():
+        assert r["held_out"] == (zlib.crc32(str(doc).encode()) % 4 == 2) and r["predicted"] == int(r["score"] >= 0.3) and 0 <= r["score"] <= 1
+    truth = {r["doc_id"]: r["toxic"] for r in labels.collect() if r["toxic"] is not None}
+    held = [(truth[d], got[d]["predicted"]) for d in truth if d in got and got[d]["held_out"]]
+    hits = sum(1 for t, p in held if t == 1 and p == 1)
+    assert hits >= 0.85 * sum(t for t, _ in held) > 50 and hits >= 0.85 * sum(p for _, p in held)
+
+
 # Suffixes
 
 
