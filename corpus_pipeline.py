@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from stlayers.llm.bpe import encode_documents
-from stlayers.llm.common import durable, table
+from stlayers.llm.common import discard, durable, table
 from stlayers.llm.jaccard import keep_representatives
 from stlayers.llm.line_dedup import dedup_lines
 from stlayers.llm.mixing import mix_sources
@@ -41,8 +41,9 @@ def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """(doc_id, source, n_tokens, ids, decoded_sha256) of every document."""
-    return encode_documents(docs, keep=("doc_id", "source"), outputs=("ids", "decoded_sha256"))
+    """(doc_id, source, n_tokens, ids, decoded_sha256) of every document. A smaller cache than the operator's own, as the
+    workers of earlier stages live on beside it."""
+    return encode_documents(docs, keep=("doc_id", "source"), outputs=("ids", "decoded_sha256"), cache_bytes=16 << 20)
 
 
 STAGES = [
@@ -59,5 +60,6 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
-        docs = durable(stage(spark, docs, sf_dir), name)
+        before, docs = docs, durable(stage(spark, docs, sf_dir), name)
+        discard(before)  # the input table itself is none of ours and stays
     return STAGES[-1][1](spark, docs, sf_dir)
