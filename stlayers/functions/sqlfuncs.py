@@ -72,3 +72,24 @@ def register_mbr_agg(spark: SparkSession, view: str, name: str = "mbr_of") -> No
     """A table function with the bounding box of a view's points, made of native aggregates."""
     spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}() RETURNS TABLE (x1 double, y1 double, x2 double, y2 double, t1 timestamp_ntz, t2 timestamp_ntz) "
               f"RETURN SELECT min(x), min(y), max(x), max(y), min(t), max(t) FROM {view}")
+
+
+def register_index_function(spark: SparkSession, index, name: str = "st_range_indexed", layer: str | None = None) -> None:
+    """A table function over an index: SELECT * FROM st_range_indexed(x1, y1, x2, y2, t1, t2).
+
+    Its body joins one layer with the manifest rows that meet the query, which prunes the layer's partitions at run time.
+    """
+    from pyspark.sql import functions as F
+
+    layer = layer or index.holder()
+    data, listed = f"{name}_records", f"{name}_partitions"
+    index.layer(layer).createOrReplaceTempView(data)
+    index.manifest.where(F.col("layer") == layer).createOrReplaceTempView(listed)
+    columns = index.columns
+    names = ", ".join(f"`{f.name}`" for f in spark.createDataFrame([], columns).schema.fields)
+    us = "timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01', {})".format
+    spark.sql(
+        f"CREATE OR REPLACE TEMPORARY FUNCTION {name}(rx1 double, ry1 double, rx2 double, ry2 double, rt1 timestamp_ntz, rt2 timestamp_ntz) RETURNS TABLE ({columns}) "
+        f"RETURN SELECT {names} FROM {data} d LEFT SEMI JOIN (SELECT slice_id, cell_id, batch FROM {listed} WHERE x_max >= rx1 AND x_min <= rx2 AND y_max >= ry1 AND y_min <= ry2 "
+        f"AND t_max >= {us('rt1')} AND t_min < {us('rt2')}) m ON d.slice_id = m.slice_id AND d.cell_id = m.cell_id AND d.batch = m.batch "
+        "WHERE x >= rx1 AND x <= rx2 AND y >= ry1 AND y <= ry2 AND t >= rt1 AND t < rt2")

@@ -12,6 +12,8 @@ from ..plans.planner import CoverPlan, candidates, cover, meets, touching
 from ..plans.slicing import FAR
 from .index import StIndex
 
+DIRECT_FILES = 32  # beyond it Spark lists files by a job
+
 
 def plan_range(index: StIndex, rect: Rect | None, interval: Interval | None, strategy: str = "greedy", **kw) -> CoverPlan:
     c = index.config
@@ -44,12 +46,11 @@ def plan_files(index: StIndex, plan: CoverPlan, rect: Rect | None, interval: Int
 
 
 def read_parts(index: StIndex, layer: str, parts: list) -> DataFrame:
-    """The records of chosen partitions. Where the manifest is small the layer's file listing is kept with it, and a test on
-    partition columns prunes it; of a large one only the chosen files are listed."""
-    if index.partitions() is None:
-        return index.files(sorted({f for p in parts for f in p["paths"]}))
-    if not parts:
-        return index.files([])
+    """The records of chosen partitions. Few files are listed by name. Of more, and where the manifest is small, the layer's
+    listing is made once and kept with it, and a test on partition columns prunes it; of a large one the files are listed."""
+    files = sorted({f for p in parts for f in p["paths"]})
+    if len(files) <= DIRECT_FILES or index.partitions() is None:
+        return index.files(files)
     tag = lambda s, c, b: F.concat_ws("/", s, c, b)
     names = sorted({f"{p['slice_id']}/{p['cell_id']}/{p['batch']}" for p in parts})
     return index.layer(layer).where(tag("slice_id", "cell_id", "batch").isin(names)).drop("slice_id", "cell_id", "batch")
