@@ -38,7 +38,7 @@ def build_box_index(df: DataFrame, dest: str, layer: str = "day", spatial: str =
     on = (F.col("slice_id") == F.col("_s")) & (F.col("x2") >= F.col("x_lo")) & (F.col("x1") < F.col("x_hi")) & (F.col("y2") >= F.col("y_lo")) & (F.col("y1") < F.col("y_hi"))
     copies = sliced.join(c, on, "left").select(*df.columns, "slice_id", F.coalesce("cell_id", F.lit(0)).alias("cell_id"),
                                                *[F.coalesce(k, F.lit(v)).alias(k) for k, v in (("x_lo", -math.inf), ("x_hi", math.inf), ("y_lo", -math.inf), ("y_hi", math.inf))])
-    copies.repartition("slice_id").write.mode("overwrite").partitionBy("slice_id").parquet(f"{dest}/data")
+    copies.hint("rebalance", "slice_id").write.mode("overwrite").partitionBy("slice_id").parquet(f"{dest}/data")
     return BoxIndex(spark, dest, layer, list(df.columns))
 
 

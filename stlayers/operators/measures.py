@@ -51,15 +51,23 @@ def sample_error(estimated: DataFrame, true: DataFrame) -> DataFrame:
     return both.withColumn("error", F.abs(F.col("n_hat") - F.col("n")) / F.greatest(F.col("n"), F.lit(1)))
 
 
-def timed(df: DataFrame, runs: int = 5) -> float:
-    """Median seconds of full runs into the noop sink, after one warm run."""
-    df.write.format("noop").mode("overwrite").save()
-    out = []
-    for _ in range(runs):
-        t = time.perf_counter()
-        df.write.format("noop").mode("overwrite").save()
-        out.append(time.perf_counter() - t)
-    return median(out)
+PUSHDOWN = "spark.sql.parquet.filterPushdown"
+
+
+def timed(df: DataFrame, runs: int = 5, pushdown: bool = True) -> float:
+    """Median seconds of full runs into the noop sink, after one warm run. Without pushdown, row-group statistics do not
+    stand in for an index."""
+    spark, before = df.sparkSession, df.sparkSession.conf.get(PUSHDOWN)
+    try:
+        spark.conf.set(PUSHDOWN, str(pushdown).lower())
+        out = []
+        for _ in range(runs + 1):
+            t = time.perf_counter()
+            df.select("*").write.format("noop").mode("overwrite").save()
+            out.append(time.perf_counter() - t)
+        return median(out[1:])
+    finally:
+        spark.conf.set(PUSHDOWN, before)
 
 
 def engine_costs(heap: Heap, spatial: StIndex, layered: StIndex, rect: Rect | None, interval: Interval | None, strategy: str = "optimal") -> list[dict]:
@@ -82,16 +90,16 @@ def engine_costs(heap: Heap, spatial: StIndex, layered: StIndex, rect: Rect | No
 def compare(heap: Heap, spatial: StIndex, layered: StIndex, rect: Rect | None, interval: Interval | None, strategy: str = "optimal", runs: int = 3) -> DataFrame:
     """One row per engine: partitions, objects, refinement, seconds."""
     rows = engine_costs(heap, spatial, layered, rect, interval, strategy)
-    data = [(r["engine"], r["partitions_total"], r["partitions_selected"], r["scanned"], r["returned"], float(r["refinement_pct"]), timed(r["df"], runs)) for r in rows]
+    data = [(r["engine"], r["partitions_total"], r["partitions_selected"], r["scanned"], r["returned"], float(r["refinement_pct"]), timed(r["df"], runs, r["engine"] != "heap")) for r in rows]
     return heap.spark.createDataFrame(
         data, "engine string, partitions_total long, partitions_selected long, scanned long, returned long, refinement_pct double, seconds double")
 
 
 def job_progress(spark) -> list[dict]:
-    """Running jobs with their finished and total tasks."""
+    """Running jobs and completed ones that Spark still remembers, with their finished and total tasks."""
     tracker = spark.sparkContext.statusTracker()
     out = []
-    for job in tracker.getActiveJobsIds():
+    for job in sorted({*tracker.getActiveJobsIds(), *tracker.getJobIdsForGroup(None)}):
         info = tracker.getJobInfo(job)
         stages = [tracker.getStageInfo(s) for s in (info.stageIds if info else [])]
         out.append({"job": job, "status": info.status if info else "unknown", "tasks": sum(s.numTasks for s in stages if s), "done": sum(s.numCompletedTasks for s in stages if s)})

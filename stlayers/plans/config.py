@@ -73,6 +73,9 @@ def _own_folder() -> str:
 
 
 def derived_folder(spark: SparkSession) -> str:
-    """Where indexes that a query derives go: the cluster's shared folder, or one of our own where none is named (tests)."""
+    """Where indexes that a query derives go: the cluster's shared folder. Only where driver and executors are one process may
+    none be named; then it is a folder of our own."""
     named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and spark.sparkContext.master.split("[")[0] != "local":
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return (named or _own_folder()).rstrip("/")

@@ -11,6 +11,8 @@ from pyspark.sql.window import Window
 from ..functions.types import t_us
 
 POINT_BYTES = 24
+SLICES_SENT = 100_000
+INSTANTS = 2_000_000
 
 
 def block_budget(total: int, block: int = 128 << 20) -> int:
@@ -35,8 +37,9 @@ def draw_sample(df: DataFrame, ratio: float = 0.01, max_bytes: int = 100 << 20,
                 per_slice_min: int = 0, slice_of=None) -> DataFrame:
     """(x, y, t, w): a repeatable Bernoulli sample by hash of the point, w being the weight of each.
 
-    The ratio shrinks where it would pass max_bytes. With per_slice_min, slices that got fewer points are
-    filled up to that many, in hash order, so that each slice's tiles rest on something at any scale.
+    The ratio shrinks where it would pass max_bytes. With per_slice_min, each slice has a ratio of its own, under which
+    it gets at least that many points but for a small chance (all of them where it has no more), so that each slice's tiles
+    rest on something at any scale. Slices are counted beforehand; no row is shuffled.
     """
     points = df.select("x", "y", "t")
     if ratio >= 1:
@@ -48,11 +51,12 @@ def draw_sample(df: DataFrame, ratio: float = 0.01, max_bytes: int = 100 << 20,
     cut = int(ratio * (1 << 30))
     if not per_slice_min or slice_of is None:
         return marked.where(F.col("h") < cut).select("x", "y", "t", F.lit(1 / ratio).alias("w"))
-    by = Window.partitionBy(slice_of)
-    ranked = marked.withColumn("r", F.row_number().over(by.orderBy("h"))).withColumn("n", F.count(F.lit(1)).over(by))
-    kept = ranked.where((F.col("h") < cut) | (F.col("r") <= per_slice_min))
-    got = kept.withColumn("k", F.count(F.lit(1)).over(by))
-    return got.select("x", "y", "t", (F.col("n") / F.col("k")).alias("w"))
+    marked = marked.withColumn("s", slice_of)
+    enough = per_slice_min + 5 * math.sqrt(per_slice_min) + 5
+    share = marked.groupBy("s").agg(F.greatest(F.lit(ratio), F.least(F.lit(1.0), enough / F.count(F.lit(1)))).alias("share"))
+    few = share.limit(SLICES_SENT + 1).count() <= SLICES_SENT  # slices are units of the calendar
+    kept = marked.join(F.broadcast(share) if few else share, "s")
+    return kept.where(F.col("h") < F.col("share") * (1 << 30)).select("x", "y", "t", (1 / F.col("share")).alias("w"))
 
 
 def time_histogram(sample: DataFrame, row_bytes: float = POINT_BYTES) -> DataFrame:
@@ -60,6 +64,16 @@ def time_histogram(sample: DataFrame, row_bytes: float = POINT_BYTES) -> DataFra
     return sample.groupBy("t").agg(F.sum("w").alias("n_hat")).withColumn("bytes_hat", F.col("n_hat") * row_bytes)
 
 
+def bounded_histogram(histogram: DataFrame, limit: int = INSTANTS) -> DataFrame:
+    """(t, n_hat) with at most `limit` rows: of more, instants of equal spans of time count as their first one."""
+    ends = histogram.agg(F.count(F.lit(1)).alias("n"), F.min(t_us()).alias("a"), F.max(t_us()).alias("b")).first()
+    if ends["n"] <= limit:
+        return histogram.select("t", "n_hat")
+    step = -(-(ends["b"] - ends["a"] + 1) // limit)
+    spans = histogram.groupBy(F.floor((t_us() - F.lit(ends["a"])) / step).alias("s"))
+    return spans.agg(F.min("t").alias("t"), F.sum("n_hat").alias("n_hat")).select("t", "n_hat")
+
+
 def block_slots(histogram: DataFrame, blocks: int) -> DataFrame:
     """The histogram with the block slot, in time order, that each instant begins in."""
     run = Window.orderBy("t").rowsBetween(Window.unboundedPreceding, -1)

@@ -72,9 +72,11 @@ def slice_by_time(histogram: DataFrame, every: str | None = None, n_slices: int
 def slice_by_data(histogram: DataFrame, n_slices: int, layer: str = "data") -> list[Slice]:
     """Equal sizes: cut before the first instant whose running weight passes the next share; instants are never split.
 
-    The histogram comes to the driver: it is as large as the sample at most, which has a cap.
+    The histogram comes to the driver in a bounded form: beyond two million instants cuts fall between equal spans of time.
     """
-    rows = histogram.select(t_us().alias("t"), "n_hat").orderBy("t").collect()
+    from .sampling import bounded_histogram
+
+    rows = bounded_histogram(histogram).select(t_us().alias("t"), "n_hat").orderBy("t").collect()
     if not rows:
         return [Slice(layer, 0, -FAR, FAR)]
     t = np.array([r["t"] for r in rows])

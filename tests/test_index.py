@@ -195,3 +195,114 @@ def test_engines_read_less_in_order(spark, sf, tmp_path):
 
 def test_refinement_formula():
     assert measures.refinement(10, 4) == (60.0, 40.0) and measures.refinement(0, 0) == (0.0, 100.0)
+
+
+def test_compaction_and_append_lose_nothing(events, tmp_path):
+    """Compaction, then the batch number that came next before; the same batch again; a rebuild; a place with a space."""
+    at = lambda day: F.lit(f"2024-01-{day:02d}").cast("timestamp_ntz")
+    cut = lambda lo, hi: events.where((F.col("t") >= at(lo)) & (F.col("t") < at(hi)))
+    config = IndexConfig(block_rows=100, sample_ratio=1.0, resolutions=("day", "week"))
+    dest = str(tmp_path / "a place with spaces")
+    index = build_index(cut(1, 15), dest, config)
+    assert compact(index, "week", 1.0, 40)
+    append_batch(index, cut(15, 20), 1)
+    assert compact(index, "week", 1.0, 40)
+    append_batch(index, cut(20, 24), 2)
+    append_batch(index, events.where(F.col("t") >= at(20)), 2)
+    whole = Interval("2024-01-01", "2024-03-01")
+    for handle in (index, open_index(events.sparkSession, dest)):
+        for layer in handle.layers:
+            assert ids(handle.layer(layer)) == ids(events)
+        for strategy in ("level:day", "level:week", "optimal"):
+            assert ids(range_query(handle, RECT, whole, strategy)) == ids(events.where(overlaps("x", "y", "t", RECT, whole)))
+        assert ids(range_query_pruned(handle, RECT, whole, "week")) == ids(events.where(overlaps("x", "y", "t", RECT, whole)))
+    with pytest.raises(ValueError):
+        append_batch(index, events, 0)
+    compact(index, "week", 1.0, 10)
+    with pytest.raises(ValueError, match="compacted"):
+        append_batch(index, events, 2)
+    again = build_index(cut(1, 10), dest, config)
+    assert ids(again.layer("day")) == ids(cut(1, 10)) == ids(range_query(again, None, whole))
+
+
+def test_a_crash_shows_all_or_nothing(events, tmp_path, monkeypatch):
+    from stlayers.operators import index as module
+
+    config = IndexConfig(block_rows=100, sample_ratio=1.0, resolutions=("day", "week"))
+    cut = F.lit("2024-01-15").cast("timestamp_ntz")
+    first, second = events.where(F.col("t") < cut), events.where(F.col("t") >= cut)
+    index = build_index(first, str(tmp_path / "i"), config)
+
+    def crash(*args, **kw):
+        raise OSError("gone")
+
+    def state():
+        fresh = open_index(events.sparkSession, index.dest)
+        return [ids(fresh.layer(x)) for x in fresh.layers] + [ids(range_query(fresh, None, Interval("2024-01-01", "2024-03-01"), f"level:{x}")) for x in fresh.layers]
+
+    for step, name, after in ((lambda i: append_batch(i, second, 1), "_publish", first), (lambda i: compact(i, "week", 1.0, 40), "_publish", first),
+                              (lambda i: compact(i, "week", 1.0, 40), "_sweep_out", first)):
+        with monkeypatch.context() as m:
+            m.setattr(module, name, crash)
+            with pytest.raises(OSError):
+                step(open_index(events.sparkSession, index.dest))
+        assert all(x == ids(after) for x in state()), name
+    index = open_index(events.sparkSession, index.dest)
+    append_batch(index, second, 1)
+    assert all(x == ids(events) for x in state())
+    behind = open_index(events.sparkSession, index.dest)
+    compact(index, "week", 1.0, 40)
+    with pytest.raises(RuntimeError):
+        compact(behind, "day", 0.1, 10)
+    assert all(x == ids(events) for x in state())
+
+
+def test_large_manifests_stay_in_tables(events, tmp_path, monkeypatch):
+    from stlayers.operators import index as module, named_ops, range_query as module2
+
+    index = build_index(events, str(tmp_path / "i"), IndexConfig(block_rows=60, sample_ratio=1.0, resolutions=("day", "week", "month"), value="y"))
+    want = [ids(range_query(index, RECT, WEEK, s)) for s in ("greedy", "optimal", "single")]
+    total = tuple(named_ops.agg_range(index, RECT, WEEK).first())
+    monkeypatch.setattr(module2, "DIRECT_FILES", 0)
+    assert [ids(range_query(index, RECT, WEEK, s)) for s in ("greedy", "optimal", "single")] == want
+    monkeypatch.setattr(module, "CACHED_PARTITIONS", 0)
+    assert index.partitions() is None
+    assert [ids(range_query(index, RECT, WEEK, s)) for s in ("greedy", "optimal", "single")] == want
+    assert tuple(named_ops.agg_range(index, RECT, WEEK).first()) == total and index.max_time() == open_index(events.sparkSession, index.dest).max_time()
+
+
+def test_each_slice_gets_its_least_sample(events):
+    from stlayers.plans.slicing import calendar_id
+
+    drawn = draw_sample(events, 0.01, per_slice_min=10, slice_of=calendar_id("day"))
+    sizes = {r["s"]: (r["n"], r["w"]) for r in drawn.groupBy(calendar_id("day").alias("s")).agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("w")).collect()}
+    true = {r["s"]: r["n"] for r in events.groupBy(calendar_id("day").alias("s")).agg(F.count(F.lit(1)).alias("n")).collect()}
+    assert all(sizes[s][0] >= min(10, n) and sizes[s][1] <= 4 * n for s, n in true.items())
+
+
+def test_histograms_on_the_driver_are_bounded(events):
+    from stlayers.plans.sampling import bounded_histogram, time_histogram
+
+    hist = time_histogram(draw_sample(events, 1.0))
+    small = bounded_histogram(hist, 50)
+    assert small.count() <= 50 and small.agg(F.sum("n_hat")).first()[0] == events.count()
+    assert bounded_histogram(hist, 10**6).count() == hist.count()
+
+
+def test_sample_error_and_progress(spark, events):
+    est, true = spark.createDataFrame([(1, 8.0), (2, 5.0)], "slice_id long, n_hat double"), spark.createDataFrame([(1, 10), (3, 4)], "slice_id long, n long")
+    assert {r["slice_id"]: r["error"] for r in measures.sample_error(est, true).collect()} == {1: 0.2, 2: 5.0, 3: 1.0}
+    events.count()
+    jobs = measures.job_progress(spark)
+    assert jobs and all(j["done"] <= j["tasks"] for j in jobs) and any(j["status"] == "SUCCEEDED" for j in jobs)
+
+
+def test_derived_data_needs_a_shared_folder(spark, monkeypatch):
+    from types import SimpleNamespace
+
+    from stlayers.plans.config import derived_folder
+
+    far = SimpleNamespace(conf=SimpleNamespace(get=lambda k, d=None: None), sparkContext=SimpleNamespace(master="spark://host:7077"))
+    with pytest.raises(ValueError):
+        derived_folder(far)
+    assert derived_folder(spark)
