@@ -45,6 +45,11 @@ def read_text(spark: SparkSession, path: str) -> str:
         stream.close()
 
 
+def _exists(spark: SparkSession, path: str) -> bool:
+    fs, target = _fs(spark, path)
+    return fs.exists(target)
+
+
 def remove(spark: SparkSession, path: str) -> None:
     fs, target = _fs(spark, path)
     fs.delete(target, True)
@@ -112,7 +117,13 @@ class StIndex:
         return self.config.layers
 
     def parts(self, layer: str | None = None) -> list[dict]:
-        return [p for p in self.state["parts"] if layer is None or p["layer"] == layer]
+        """The records of parts that hold something."""
+        return [p for p in self.state["parts"] if (layer is None or p["layer"] == layer) and p["partitions"]]
+
+    def listed(self, parts: list[dict]) -> DataFrame:
+        """The manifest's rows of some parts."""
+        reader = self.spark.read.schema(f"{MANIFEST}, part string").option("basePath", f"{self.dest}/manifest")
+        return reader.parquet(*[self.home(p, "manifest") for p in parts]).drop("part")
 
     def home(self, part: dict, kind: str) -> str:
         return f"{self.dest}/{kind}/layer={part['layer']}/batch={part['batch']}/part={part['part']}"
@@ -131,7 +142,7 @@ class StIndex:
         parts = self.parts()
         if not parts:
             return self.spark.createDataFrame([], MANIFEST)
-        return self.spark.read.schema(MANIFEST).parquet(*[self.home(p, "manifest") for p in parts]).where(self._live(parts))
+        return self.listed(parts).where(self._live(parts))
 
     def partitions(self) -> list | None:
         """The manifest's rows on the driver, read once for each version; None where there are more than CACHED_PARTITIONS."""
@@ -208,39 +219,56 @@ def plan_slices(config: IndexConfig, histogram: DataFrame, blocks: int) -> dict[
     return {f"x{f}": merge_slices(base, f, f"x{f}") for f in config.fanouts}
 
 
-def _write_part(index: StIndex, placed: DataFrame, layer: str, batch: int) -> dict:
-    """Writes placed rows (slice_id, cell_id, columns) as a part of a layer, and lists it; returns the part's record.
+def _write_parts(index: StIndex, placed: DataFrame, layers: tuple[str, ...], batch: int) -> list[dict]:
+    """Writes placed rows (layer, slice_id, cell_id, columns) as a part of each layer by one job, and lists them by another;
+    returns the parts' records.
 
     Rows are dealt by partition under a rebalance, so that a cell that outgrew a task is split and small ones share one.
     """
-    part = {"layer": layer, "batch": batch, "part": f"p{uuid.uuid4().hex}", "without": []}
-    dealt = placed.hint("rebalance", "slice_id", "cell_id")
-    dealt.sortWithinPartitions("slice_id", "cell_id", "t", "x", "y").write.partitionBy("slice_id", "cell_id").parquet(index.home(part, "data"))
-    return {**part, "partitions": _list_part(index, part)}
-
-
-def _list_part(index: StIndex, part: dict) -> int:
-    """Manifest rows of one part, measured on its files; returns their number."""
-    written = index.spark.read.schema(f"{index.columns}, slice_id long, cell_id int").parquet(index.home(part, "data"))
-    value = F.col(index.config.value or "x").cast("double")
-    rows = written.groupBy("slice_id", "cell_id", F.col("_metadata.file_name").alias("file"), F.col("_metadata.file_size").alias("size")).agg(
+    name = f"p{uuid.uuid4().hex}"
+    parts = [{"layer": layer, "batch": batch, "part": name, "without": []} for layer in layers]
+    dealt = placed.hint("rebalance", "layer", "slice_id", "cell_id").sortWithinPartitions("layer", "slice_id", "cell_id", "t", "x", "y")
+    tagged = dealt.withColumns({"batch": F.lit(batch), "part": F.lit(name)})
+    tagged.write.mode("append").partitionBy("layer", "batch", "part", "slice_id", "cell_id").parquet(f"{index.dest}/data")
+    return [{**p, "partitions": n} for p, n in zip(parts, _list_parts(index, parts))]
+
+
+def _list_parts(index: StIndex, parts: list[dict]) -> list[int]:
+    """Manifest rows of parts that were written together, measured on their files; returns their numbers."""
+    there = [p for p in parts if _exists(index.spark, index.home(p, "data"))]  # no rows, no folder
+    if not there:
+        return [0] * len(parts)
+    reader = index.spark.read.schema(f"{index.columns}, layer string, batch long, part string, slice_id long, cell_id int").option("basePath", f"{index.dest}/data")
+    written = reader.parquet(*[index.home(p, "data") for p in there])
+    value, key = F.col(index.config.value or "x").cast("double"), ["layer", "batch", "part", "slice_id", "cell_id"]
+    rows = written.groupBy(*key, F.col("_metadata.file_name").alias("file"), F.col("_metadata.file_size").alias("size")).agg(
         F.count(F.lit(1)).alias("n"), F.min("x").alias("xa"), F.max("x").alias("xb"), F.min("y").alias("ya"), F.max("y").alias("yb"),
         F.min(t_us()).alias("ta"), F.max(t_us()).alias("tb"), F.sum(value).alias("vs"), F.min(value).alias("va"), F.max(value).alias("vb"))
-    home = index.home(part, "data").removeprefix(f"{index.dest}/")
-    path = F.concat(F.lit(f"{home}/slice_id="), "slice_id", F.lit("/cell_id="), "cell_id", F.lit("/"), "file")
-    parts = rows.groupBy("slice_id", "cell_id").agg(
+    path = F.concat(*[x for c in key for x in (F.lit(f"{'/' if c != 'layer' else 'data/'}{c}="), F.col(c).cast("string"))], F.lit("/"), "file")
+    found = rows.groupBy(*key).agg(
         F.sum("n").alias("n_rows"), F.sum("size").alias("n_bytes"), F.min("xa").alias("x_min"), F.max("xb").alias("x_max"), F.min("ya").alias("y_min"),
         F.max("yb").alias("y_max"), F.min("ta").alias("t_min"), F.max("tb").alias("t_max"), F.sum("vs").alias("v_sum"), F.min("va").alias("v_min"),
-        F.max("vb").alias("v_max"), F.sort_array(F.collect_list(path)).alias("paths"), F.lit(part["layer"]).alias("layer"),
-        F.lit(part["batch"]).cast("long").alias("batch"))
+        F.max("vb").alias("v_max"), F.sort_array(F.collect_list(path)).alias("paths"))
     # Rebalanced, so that a manifest is as many files as its size asks for.
-    parts.hint("rebalance").sortWithinPartitions("slice_id", "cell_id").write.parquet(index.home(part, "manifest"))
-    return index.spark.read.schema(MANIFEST).parquet(index.home(part, "manifest")).count()
+    found.hint("rebalance").sortWithinPartitions(*key).write.mode("append").partitionBy("layer", "batch", "part").parquet(f"{index.dest}/manifest")
+    counts = {r["layer"]: r["n"] for r in index.listed(there).groupBy("layer").agg(F.count(F.lit(1)).alias("n")).collect()}
+    return [counts.get(p["layer"], 0) for p in parts]
+
+
+KEY_STEP = 1 << 40  # apart from each other, the slices of different layers
 
 
-def _placed(index: StIndex, points: DataFrame, layer: str) -> DataFrame:
-    cells = index.cells(layer).select("slice_id", "cell_id", "x_lo", "x_hi", "y_lo", "y_hi")
-    return assign_cells(points.withColumn("slice_id", slice_column(layer, index.slices.get(layer))), cells)
+def _placed(index: StIndex, points: DataFrame) -> DataFrame:
+    """points once for each layer, with layer, slice_id and cell_id: one scan serves all layers."""
+    layers, columns = index.layers, [F.col(f"`{c}`") for c in points.columns]
+    of = {x: slice_column(x, index.slices.get(x)) for x in layers}
+    each = F.explode(F.array(*[F.struct(F.lit(x).alias("layer"), of[x].alias("own"), (of[x] + F.lit(i * KEY_STEP)).alias("key")) for i, x in enumerate(layers)]))
+    keyed = points.select(*columns, each.alias("_place")).select(*columns, F.col("_place.layer").alias("layer"), F.col("_place.own").alias("_own"), F.col("_place.key").alias("slice_id"))
+    cells = None
+    for i, x in enumerate(layers):
+        mine = index.cells(x).select((F.col("slice_id") + F.lit(i * KEY_STEP)).alias("slice_id"), "cell_id", "x_lo", "x_hi", "y_lo", "y_hi")
+        cells = mine if cells is None else cells.union(mine)
+    return assign_cells(keyed, cells).select(*columns, "layer", F.col("_own").alias("slice_id"), "cell_id")
 
 
 def _write_cells(index: StIndex, tiles: DataFrame, layer: str) -> str:
@@ -256,7 +284,7 @@ def _write_rejects(index: StIndex, rejects: DataFrame, batch: int) -> str:
 
 
 def build_index(df: DataFrame, dest: str, config: IndexConfig = IndexConfig(), timings: dict | None = None) -> StIndex:
-    """Samples, bulk-loads every layer, then scans df once per layer to write its partitions.
+    """Samples, bulk-loads every layer, then scans df once to write the partitions of all layers.
 
     The finest layer's tiles rest on a sample of df. Each coarser layer merges slices and draws a new sample of what it
     merges. df has x, y, t and any other columns but slice_id, cell_id, layer, batch and part. Points without a finite
@@ -298,7 +326,7 @@ def build_index(df: DataFrame, dest: str, config: IndexConfig = IndexConfig(), t
         index.state["cells"][layer] = _write_cells(index, tiles, layer)
     lap("bulk_load")
     held = _write_rejects(index, rejects, 0)
-    parts = [_write_part(index, _placed(index, points, layer), layer, 0) for layer in config.layers]
+    parts = _write_parts(index, _placed(index, points), config.layers, 0)
     index._change(parts=parts, rejects={"0": held})
     lap("scan")
     sample.unpersist()
@@ -322,7 +350,7 @@ def append_batch(index: StIndex, df: DataFrame, batch: int) -> StIndex:
         raise ValueError(f"batch {batch} has been compacted or cut since it was written")
     points, rejects = split_rejects(df.select(*[F.col(f"`{c}`") for c in df.columns]))
     held = _write_rejects(index, rejects, batch)
-    new = [_write_part(index, _placed(index, points, layer), layer, batch) for layer in index.layers]
+    new = _write_parts(index, _placed(index, points), index.layers, batch)
     gone = index.state["rejects"].get(str(batch))
     index._change(parts=[p for p in index.parts() if p["batch"] != batch] + new, rejects={**index.state["rejects"], str(batch): held})
     for p in old:
@@ -371,9 +399,9 @@ def compact(index: StIndex, layer: str, factor: float = 2.0, block_rows: int | N
     cells = _write_cells(index, old.unionByName(tiles), layer)
     all_cells = spark.read.parquet(f"{index.dest}/cells/layer={layer}/set={cells}")
     fresh = min(0, *(p["batch"] for p in index.parts())) - 1
-    new = _write_part(index, assign_cells(moved.select(*columns, "slice_id"), all_cells), layer, fresh)
+    new = _write_parts(index, assign_cells(moved.select(*columns, "slice_id"), all_cells).withColumn("layer", F.lit(layer)), (layer,), fresh)
     before, was = index.parts(), index.state["cells"][layer]
-    index._change(parts=_taken_out(index, layer, heavy) + [new], cells={**index.state["cells"], layer: cells})
+    index._change(parts=_taken_out(index, layer, heavy) + new, cells={**index.state["cells"], layer: cells})
     _sweep_out(index, before, layer, heavy)
     remove(spark, f"{index.dest}/cells/layer={layer}/set={was}")
     return heavy

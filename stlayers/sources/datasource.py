@@ -58,7 +58,7 @@ class IndexReader(DataSourceReader):
         import pyarrow.dataset as ds
 
         fs, base, state = open_state(self.dest)
-        keep = ds.field("layer") == self.layer
+        keep = ds.field("n_rows") > 0
         for c, (lo, hi) in self.bounds.items():
             if lo > float("-inf"):
                 keep = keep & (ds.field(f"{c}_max") >= (int(lo) if c == "t" else lo))
