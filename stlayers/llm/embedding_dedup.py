@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shipping import ship_package
-from .common import durable, hash_order, table
+from .common import discard, durable, hash_order, table
 from .components import connected_components
 
 TRAIN, PER_LIST, MAX_LISTS = 20_000, 256, 1024
@@ -213,12 +213,15 @@ def near_copies(vectors: DataFrame, cosine: float = 0.93, recall: float = 1.0) -
     reps = rows.where("usable").groupBy("h1", "h2").agg(
         F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("many"), F.first("label").alias("label"), F.first("embedding").alias("vec"))
     reps = durable(reps.withColumn("dim", F.size("vec")), "reps")
-    links = durable(_links(reps.select("rep", "many", "label", "vec", "dim"), cosine, recall), "pq-links")
+    found, used = _links(reps.select("rep", "many", "label", "vec", "dim"), cosine, recall)
+    links = durable(found, "pq-links")
     parts = connected_components(links.select(F.col("node").alias("a"), F.col("root").alias("b")))
     counted = links.groupBy("node").agg(F.sum("links").alias("links"))
     state = reps.join(counted, reps["rep"] == counted["node"], "left").drop("node").join(parts, F.col("rep") == parts["node"], "left").select(
         "h1", "h2", (F.coalesce("links", F.lit(0)) + F.col("many") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
     state = durable(state, "pq-state")
+    for t in (*used, links, reps):
+        discard(t)
     out = members.join(state, ["h1", "h2"], "left")
     part = F.coalesce("component_id", "vec_id")
     return out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), part.alias("component_id"),
@@ -252,8 +255,8 @@ def indexed_points(reps: DataFrame, sent) -> DataFrame:
     return reps.mapInPandas(assign, f"{kinds}, list long, codes binary, error double, probes array<long>")
 
 
-def _links(reps: DataFrame, cosine: float, recall: float) -> DataFrame:
-    """(node, links, root) rows of all tasks."""
+def _links(reps: DataFrame, cosine: float, recall: float) -> tuple[DataFrame, list[DataFrame]]:
+    """(node, links, root) rows of all tasks, and the tables they are made from."""
     # Codebooks: at most FITTED times MAX_LISTS and SUBSPACES x CODEWORDS rows, under 1 MB for one length of 64.
     sent = reps.sparkSession.sparkContext.broadcast(fitted(reps, cosine, recall))
     indexed = durable(indexed_points(reps, sent), "pq")
@@ -288,7 +291,8 @@ def _links(reps: DataFrame, cosine: float, recall: float) -> DataFrame:
             return pd.DataFrame({"node": [], "links": [], "root": []}).astype("int64")
         return block_links(model, int(at), left, right, cosine, False)
 
-    return dealt.groupBy("label", "dim", "list", "i", "j", "t").applyInPandas(compare, "node long, links long, root long")
+    found = dealt.groupBy("label", "dim", "list", "i", "j", "t").applyInPandas(compare, "node long, links long, root long")
+    return found, [indexed, n_home, n_guest]
 
 
 def op4_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
