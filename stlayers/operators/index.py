@@ -28,6 +28,7 @@ from ..sources.loader import split_rejects
 MANIFEST = ("slice_id long, cell_id int, n_rows long, n_bytes long, x_min double, x_max double, y_min double, y_max double, "
             "t_min long, t_max long, v_sum double, v_min double, v_max double, paths array<string>, layer string, batch long")
 CACHED_PARTITIONS, CACHED_VERSIONS = 100_000, 16
+FILES_A_TASK, TASK_BYTES = 100, 64 << 20
 _CACHE: OrderedDict = OrderedDict()
 
 
@@ -219,15 +220,17 @@ def plan_slices(config: IndexConfig, histogram: DataFrame, blocks: int) -> dict[
     return {f"x{f}": merge_slices(base, f, f"x{f}") for f in config.fanouts}
 
 
-def _write_parts(index: StIndex, placed: DataFrame, layers: tuple[str, ...], batch: int) -> list[dict]:
+def _write_parts(index: StIndex, placed: DataFrame, layers: tuple[str, ...], batch: int, tasks: int | None = None) -> list[dict]:
     """Writes placed rows (layer, slice_id, cell_id, columns) as a part of each layer by one job, and lists them by another;
     returns the parts' records.
 
-    Rows are dealt by partition under a rebalance, so that a cell that outgrew a task is split and small ones share one.
+    Rows are dealt by partition under a rebalance, so that a cell that outgrew a task is split and small ones share one. Where
+    files are many for their size, `tasks` shares them out instead.
     """
     name = f"p{uuid.uuid4().hex}"
     parts = [{"layer": layer, "batch": batch, "part": name, "without": []} for layer in layers]
-    dealt = placed.hint("rebalance", "layer", "slice_id", "cell_id").sortWithinPartitions("layer", "slice_id", "cell_id", "t", "x", "y")
+    key = ["layer", "slice_id", "cell_id"]
+    dealt = (placed.repartition(tasks, *key) if tasks else placed.hint("rebalance", *key)).sortWithinPartitions(*key, "t", "x", "y")
     tagged = dealt.withColumns({"batch": F.lit(batch), "part": F.lit(name)})
     tagged.write.mode("append").partitionBy("layer", "batch", "part", "slice_id", "cell_id").parquet(f"{index.dest}/data")
     return [{**p, "partitions": n} for p, n in zip(parts, _list_parts(index, parts))]
@@ -326,7 +329,9 @@ def build_index(df: DataFrame, dest: str, config: IndexConfig = IndexConfig(), t
         index.state["cells"][layer] = _write_cells(index, tiles, layer)
     lap("bulk_load")
     held = _write_rejects(index, rejects, 0)
-    parts = _write_parts(index, _placed(index, points), config.layers, 0)
+    files = sum(index.cells(x).count() for x in config.layers)
+    by_files, by_size = files // FILES_A_TASK, len(config.layers) * (size if not config.block_rows else total * row_bytes(df)) // TASK_BYTES
+    parts = _write_parts(index, _placed(index, points), config.layers, 0, by_files if by_files > by_size else None)
     index._change(parts=parts, rejects={"0": held})
     lap("scan")
     sample.unpersist()
