@@ -22,10 +22,11 @@ DAY = 86_400_000_000
 WINDOW = 1 << 21
 
 
-def widths(d: float, dt: int | None, wx: float | None = None, wt: int | None = None) -> tuple[float, int | None]:
-    """Bucket sides: four times the reach, or a fixed side where the reach is zero."""
-    wx = wx or (4.0 * d if d > 0 else 1.0)
-    wt = None if dt is None else wt or (4 * dt if dt > 0 else DAY)
+def widths(d: float, dt: int | None, wx: float | None = None, wt: int | None = None, times: int = 4) -> tuple[float, int | None]:
+    """Bucket sides: four times the reach (more for a sweep, which needs no small buckets), or a fixed side where the reach
+    is zero."""
+    wx = wx or (float(times) * d if d > 0 else 1.0)
+    wt = None if dt is None else wt or (times * dt if dt > 0 else DAY)
     if wx < d or (wt is not None and wt < dt):
         raise ValueError("buckets must not be narrower than the reach")
     return wx, wt
@@ -134,7 +135,7 @@ def st_join(r: DataFrame, s: DataFrame, d: float, dt: int | None = None, rect: R
         raise ValueError(f"unknown join {how!r}")
     inner_left = side(r, "left")
     a, b = _prefixed(inner_left, "r_"), _prefixed(side(s, "right"), "s_")
-    w, v = widths(d, dt, wx, wt)
+    w, v = widths(d, dt, wx, wt, 16 if local == "sweep" else 4)
     if replicate == "auto":
         replicate = "left" if a.count() <= b.count() else "right"
     if replicate not in ("left", "right"):
