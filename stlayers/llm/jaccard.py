@@ -319,9 +319,10 @@ def _cross(rows: DataFrame, percent: int, files: int) -> DataFrame:
     """Pairs (a, b) of one sig in different components whose sizes and references allow a link.
 
     Never by broadcast: exploded rows have no size estimate to trust."""
-    rows = durable(rows, "entries", files)
-    ends = rows.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("sig")
-    rows = durable(rows.join(ends.hint("merge"), "sig"), "entries", files)  # written down, so that a hot sig can be split below
+    every = durable(rows, "entries", files)
+    ends = every.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("sig")
+    rows = durable(every.join(ends.hint("merge"), "sig"), "entries", files)  # written down, so that a hot sig can be split below
+    discard(every)
     names = lambda p: [F.col(c).alias(f"{c}{p}") for c in ("rep", "n", "comp", "u", "refs", "pre")]
     x = rows.where("s").select("sig", "classes", *names(1))
     y = rows.where("not s").select("sig", *names(2))
