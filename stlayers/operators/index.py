@@ -232,7 +232,9 @@ def _write_parts(index: StIndex, placed: DataFrame, layers: tuple[str, ...], bat
     key = ["layer", "slice_id", "cell_id"]
     dealt = (placed.repartition(tasks, *key) if tasks else placed.hint("rebalance", *key)).sortWithinPartitions(*key, "t", "x", "y")
     tagged = dealt.withColumns({"batch": F.lit(batch), "part": F.lit(name)})
-    tagged.write.mode("append").partitionBy("layer", "batch", "part", "slice_id", "cell_id").parquet(f"{index.dest}/data")
+    # Nothing reads a part before a state names it, so that tasks may commit their files themselves.
+    writer = tagged.write.mode("append").option("mapreduce.fileoutputcommitter.algorithm.version", "2")
+    writer.partitionBy("layer", "batch", "part", "slice_id", "cell_id").parquet(f"{index.dest}/data")
     return [{**p, "partitions": n} for p, n in zip(parts, _list_parts(index, parts))]
 
 
