@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 # ASCII white space, as the contracts define it.
 SPACE_CHARS = " \t\n\x0b\x0c\r"
 SPACES = r"[\x20\x09-\x0D]+"
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -68,14 +69,20 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def durable(df: DataFrame, label: str = "t", files: int | None = None) -> DataFrame:
-    """Writes df to the shared folder and reads it back: cuts lineage, survives lost executors, is computed once.
+    """Writes df to the shared folder and reads it back: cuts lineage, survives lost executors, is computed once. The shuffle
+    files of this one computation go when it ends, by Spark's own setting for that.
 
     files: at most so many tasks compute and write it, for tables of known modest size; small files cost more than they
     hold. It must grow with the table.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    (df.coalesce(files) if files else df).write.parquet(path)
+    before = spark.conf.get(CLEANUP, "false")
+    try:
+        spark.conf.set(CLEANUP, "true")
+        (df.coalesce(files) if files else df.select("*")).write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
     out = spark.read.schema(df.schema).parquet(path)
     out._durable_path = path
     return out
