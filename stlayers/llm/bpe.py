@@ -31,8 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.shipping import ship_package
-from .common import discard, durable, table, text_pieces, trimmed
+from .common import discard, durable, prepare, table, text_pieces, trimmed
 
 LONG, LEAF, PARALLEL = 2000, 1024, 1 << 18
 CACHE_BYTES, ENTRY_BYTES = 64 << 20, 360  # of one generation of the cache; of an entry beside its characters
@@ -281,7 +280,7 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, keep: tuple[
                 yield pa.RecordBatch.from_arrays([*batch.slice(at, len(texts)).columns[: len(keep)], pa.array(n, pa.int64()), *made],
                                                  names=[*keep, "n_tokens", *outputs])
 
-    ship_package(docs.sparkSession)
+    prepare(docs.sparkSession)
     rows = docs.select(*[F.col(f"`{c}`") for c in keep], F.col("text").alias("_bpe_text"))
     types = [f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[: len(keep)]]
     schema = ", ".join([*types, "n_tokens long", *(f"{o} {OUTPUTS[o][0]}" for o in outputs)])
@@ -312,7 +311,8 @@ def _long_words(texts: DataFrame, tokenizer: str | None, parallel: int) -> DataF
                     yield pa.record_batch([batch.column(0).slice(i, 1), batch.column(1).slice(i, 1), pa.array([list(found)], pa.list_(pa.string())),
                                            pa.array([list(found.values())], pa.list_(pa.string()))], names=["t1", "t2", "keys", "words"])
 
-    ship_package(texts.sparkSession)
+    if not texts.limit(1).count():
+        return None
     hashed = texts.select(F.xxhash64("text").alias("t1"), F.xxhash64(F.lit(50), F.col("text")).alias("t2"), "text").dropDuplicates(["t1", "t2"])
     words = durable(hashed.mapInArrow(trimmed(run), "t1 long, t2 long, keys array<string>, words array<string>"), "long-words")
     return words if words.limit(1).count() else None
@@ -372,7 +372,7 @@ def _spread_words(words: DataFrame, tokenizer: str | None, leaf: int, parallel:
 def decode_ids(encoded: DataFrame, tokenizer: str | None = None) -> DataFrame:
     """encoded(doc_id, ids) back to (doc_id, decoded)."""
 
-    ship_package(encoded.sparkSession)
+    prepare(encoded.sparkSession)
     def run(batches):
         enc = encoder(tokenizer or default_tokenizer())
         for batch in batches:

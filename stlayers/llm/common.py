@@ -13,10 +13,13 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.shipping import ship_package
+
 # ASCII white space, as the contracts define it.
 SPACE_CHARS = " \t\n\x0b\x0c\r"
 SPACES = r"[\x20\x09-\x0D]+"
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+RECORDS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -88,6 +91,14 @@ def durable(df: DataFrame, label: str = "t", files: int | None = None) -> DataFr
     return out
 
 
+def prepare(spark: SparkSession) -> None:
+    """Sends the package to Python workers, and makes Arrow batches smaller where the session has Spark's default: documents are
+    long rows, of which each task's two processes hold a batch or more."""
+    ship_package(spark)
+    if spark.conf.get(RECORDS) == "10000":
+        spark.conf.set(RECORDS, "2000")
+
+
 def trimmed(run):
     """An Arrow function that, at the end of its partition, gives the memory it no longer needs back to the system: workers
     live on beside the stages that follow."""

@@ -14,8 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.shipping import ship_package
-from .common import discard, durable
+from .common import discard, durable, prepare
 
 PART = 1 << 19
 
@@ -57,7 +56,7 @@ def connected_components(links: DataFrame, max_rounds: int = 60, part: int = PAR
 
     Nulls and self-links are ignored; repeated links count once; no links give an empty table.
     """
-    ship_package(links.sparkSession)
+    prepare(links.sparkSession)
     links = links.where("a is not null and b is not null and a <> b").select(F.col("a").cast("long").alias("u"), F.col("b").cast("long").alias("v"))
     parts = max(1, -(-links.count() // part))
     edges = durable(links.coalesce(parts).mapInArrow(_contract, "u long, v long"), "edges")

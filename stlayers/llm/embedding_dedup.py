@@ -30,8 +30,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.shipping import ship_package
-from .common import discard, durable, hash_order, table
+from .common import discard, durable, hash_order, prepare, table
 from .components import connected_components
 
 TRAIN, PER_LIST, MAX_LISTS = 20_000, 256, 1024
@@ -202,7 +201,7 @@ def near_copies(vectors: DataFrame, cosine: float = 0.93, recall: float = 1.0) -
 
     recall: the share of pairs at the threshold that the probes must reach; 1 finds every pair.
     """
-    ship_package(vectors.sparkSession)
+    prepare(vectors.sparkSession)
     e = F.col("embedding")
     finite = F.forall(e, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) != float("inf")))
     usable = F.col("vec_id").isNotNull() & F.col("label").isNotNull() & e.isNotNull() & finite & F.exists(e, lambda x: x != 0)

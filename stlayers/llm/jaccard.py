@@ -32,8 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.shipping import ship_package
-from .common import discard, durable, table, text_pieces, trimmed
+from .common import discard, durable, prepare, table, text_pieces, trimmed
 from .components import connected_components
 from .packed import A as _A, B as _B, count_buckets, mix as _mix, shared_tokens
 
@@ -204,7 +203,7 @@ def _sketched(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFra
     """
     if percent <= 50:
         raise ValueError(f"percent must be over 50, not {percent}")
-    ship_package(docs.sparkSession)
+    prepare(docs.sparkSession)
     docs = docs.select("doc_id", F.xxhash64("text").alias("t"), "text")
     members = durable(_sketches(docs, k, percent), "sketches")
     rows = members.count()

@@ -18,8 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.shipping import ship_package
-from .common import durable, hash_order, held_out, table, text_pieces, trimmed
+from .common import durable, hash_order, held_out, prepare, table, text_pieces, trimmed
 
 BUCKETS = 1 << 15
 ORDERS = (1, 2, 3)
@@ -87,7 +86,7 @@ def train(docs: DataFrame, per_language: int = TRAIN_PER_LANGUAGE) -> list[tuple
     keep = F.pmod(hash_order(F.col("doc_id"), 8), F.lit(1 << 30)) < F.least(F.lit(1.0), per_language / F.col("size")) * (1 << 30)
     sample = rows.select("doc_id", "lang", "text").join(F.broadcast(sizes), "lang").where(keep).select("lang", "text")
 
-    ship_package(docs.sparkSession)
+    prepare(docs.sparkSession)
 
     def counts(batches):
         total: dict[str, np.ndarray] = {}
@@ -149,7 +148,7 @@ def merged(a: tuple, b: tuple) -> tuple:
 def identify(docs: DataFrame, groups: list[tuple[list[str], np.ndarray]]) -> DataFrame:
     """(doc_id, held_out, lang_pred, score) for every row of docs."""
     spark = docs.sparkSession
-    ship_package(spark)
+    prepare(spark)
     state = "doc_id long, held_out boolean, lang_pred string, top double, total double"
     rows = docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), F.lit("und").alias("lang_pred"),
                        F.lit(float("-inf")).alias("top"), F.lit(0.0).alias("total"), "text")

@@ -25,8 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.shipping import ship_package
-from .common import durable, table, text_pieces, trimmed
+from .common import durable, prepare, table, text_pieces, trimmed
 
 # The kinds in their order, gazetteers and cue words.
 KINDS = ("email", "ip", "card", "phone", "token")
@@ -168,7 +167,7 @@ def scan(docs: DataFrame) -> DataFrame:
                 [batch.column(0), batch.column(1), pa.array(n_base, pa.int64()), pa.array(spans, pa.list_(pa.list_(pa.int64()))), pa.array(cells, pa.list_(pa.string()))],
                 names=["doc_id", "t", "n_base", "spans", "cells"])
 
-    ship_package(docs.sparkSession)
+    prepare(docs.sparkSession)
     rows = docs.select("doc_id", F.xxhash64("text").alias("t"), "text")
     return rows.mapInArrow(trimmed(run), "doc_id long, t long, n_base long, spans array<array<long>>, cells array<string>")
 
@@ -259,7 +258,7 @@ def mask(docs: DataFrame, spans: DataFrame) -> DataFrame:
     on = docs["doc_id"].eqNullSafe(found["doc_id"]) & (F.xxhash64(docs["text"]) == found["t"])
     joined = docs.join(found, on, "left").select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), F.array_union("base", "added").alias("spans"))
 
-    ship_package(docs.sparkSession)
+    prepare(docs.sparkSession)
     @F.pandas_udf("string")
     def masked(texts, spans):
         import pandas as pd

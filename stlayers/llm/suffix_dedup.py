@@ -28,8 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.shipping import ship_package
-from .common import discard, durable, table, text_pieces, trimmed
+from .common import discard, durable, prepare, table, text_pieces, trimmed
 from .packed import DEALT, bucket_of, by_bucket, cuts_of, dealt, mix, packed_rows, shared_tokens
 
 DEPTH, GRAM = 50, 20
@@ -290,7 +289,7 @@ def _cut(batches, names, types, digests: bool):
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
     """(doc, spans): for each document that loses bytes, the byte ranges [start, stop), which may overlap."""
-    ship_package(docs.sparkSession)
+    prepare(docs.sparkSession)
     texts = docs.where(F.col("doc_id").isNotNull()).select("doc_id", "text")
     sizes = durable(texts.select("doc_id", F.xxhash64("text").alias("a"), F.xxhash64(F.lit(50), F.col("text")).alias("b"), F.octet_length("text").alias("n")), "sizes")
     total = sizes.agg(F.sum("n").cast("long")).first()[0] or 0

@@ -25,8 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.shipping import ship_package
-from .common import durable, hash_order, held_out, table, text_pieces, trimmed
+from .common import durable, hash_order, held_out, prepare, table, text_pieces, trimmed
 
 BUCKETS = 1 << 18
 PREFIXES = (4, 5, 6, 7, 8)
@@ -105,7 +104,7 @@ def _feature_rows(sample: DataFrame, chosen: np.ndarray | None = None) -> DataFr
                 found = [a[(a < len(chosen)) & (chosen[np.minimum(a, len(chosen) - 1)] == f)] for a, f in zip(at, found)]
             yield pa.record_batch([batch.column(0), pa.array([f.tolist() for f in found], pa.list_(pa.int64()))], names=["side", "features"])
 
-    ship_package(sample.sparkSession)
+    prepare(sample.sparkSession)
     return sample.select("side", "text").mapInArrow(trimmed(run), "side string, features array<long>")
 
 
@@ -175,7 +174,7 @@ def score_texts(texts: list[str | None], model: dict | None, cache: dict) -> np.
 
 def _scored(docs: DataFrame, model: dict | None, finish, schema):
     """docs through finish(batch, scores); the model travels as a broadcast of bounded size."""
-    ship_package(docs.sparkSession)
+    prepare(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(model)
     at = docs.columns.index("text")
 
