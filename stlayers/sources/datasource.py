@@ -64,13 +64,13 @@ class IndexReader(DataSourceReader):
                 keep = keep & (ds.field(f"{c}_max") >= (int(lo) if c == "t" else lo))
             if hi < float("inf"):
                 keep = keep & (ds.field(f"{c}_min") <= (int(hi) if c == "t" else hi))
-        out = []
+        out = set()
         for p in state["parts"]:
             if p["layer"] == self.layer and p["partitions"]:
                 table = ds.dataset(f"{base}/manifest/layer={p['layer']}/batch={p['batch']}/part={p['part']}", filesystem=fs, format="parquet")
                 live = keep & ~ds.field("slice_id").isin(p["without"]) if p["without"] else keep
-                out += [Files(r["paths"]) for r in table.to_table(columns=["paths"], filter=live).to_pylist()]
-        return out or [Files([])]
+                out |= {f for r in table.to_table(columns=["paths"], filter=live).to_pylist() for f in r["paths"]}  # small cells share files
+        return [Files([f]) for f in sorted(out)] or [Files([])]
 
     def read(self, partition):
         import pyarrow.parquet as pq
