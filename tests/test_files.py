@@ -4,7 +4,7 @@ from pyspark.sql import functions as F
 
 from stlayers.functions.types import Interval, Rect
 from stlayers.operators import baselines, measures
-from stlayers.operators.index import build_index
+from stlayers.operators.index import append_batch, build_index, compact_layers, open_index
 from stlayers.plans.config import IndexConfig
 from stlayers.plans.sampling import draw_sample, draw_samples
 
@@ -47,3 +47,33 @@ def test_samples_of_all_layers_by_one_scan(spark):
             one = draw_sample(df, ratio, 1 << 30, 42 + rank, 5000, least if rank == 0 else 0, day)
             mine = drawn.where(F.col("rank") == rank).drop("rank")
             assert mine.exceptAll(one).count() == 0 and mine.count() == one.count() > 0
+
+
+def test_layers_are_compacted_in_one_state(spark, tmp_path):
+    df = points(spark, 3000).cache()
+    index = build_index(df.where("id < 1000"), str(tmp_path / "ix"), IndexConfig(block_rows=100, sample_ratio=1.0, resolutions=("day", "week", "month"), spatial="kd"))
+    append_batch(index, df.where("id >= 1000"), 1)
+    before = index.version
+    loaded = compact_layers(index, ("week", "month"), 1.0, 50)
+    assert index.version == before + 1 and loaded["week"] and loaded["month"]
+    append_batch(index, df.where("id >= 2900").withColumn("id", F.col("id") + 100), 2)
+    assert compact_layers(index, ("day",), 1000.0) == {"day": []}
+    again = open_index(spark, index.dest)
+    want = sorted([*range(3000), *range(3000, 3100)])
+    for layer in index.layers:
+        assert sorted(r["id"] for r in again.layer(layer).select("id").collect()) == want
+        sizes = again.manifest.where(F.col("layer") == layer).groupBy("slice_id", "cell_id").agg(F.sum("n_rows").alias("n")).agg(F.sum("n")).first()[0]
+        assert sizes == 3100
+
+
+def test_tiles_and_manifests_are_read_and_written_by_few_jobs(spark, tmp_path):
+    df = points(spark, 2000).cache()
+    df.count()
+    index = build_index(df, str(tmp_path / "ix"), IndexConfig(block_rows=100, sample_ratio=1.0, resolutions=("day", "month"), spatial="kd"))
+    sc = spark.sparkContext
+    sc.setJobGroup("tiles", "tiles")
+    try:
+        index.cells("day")
+        assert len(sc.statusTracker().getJobIdsForGroup("tiles")) == 0  # no job for the columns
+    finally:
+        sc._jsc.clearJobGroup()
